@@ -8,6 +8,7 @@ is turned into a probability on held-out rows, and all texts are scored whole, i
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -157,7 +158,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
     sample = known.where("_y = 0").orderBy(*order).limit(per_class).unionByName(known.where("_y = 1").orderBy(*order).limit(per_class))
     texts = narrow(docs, id_col, text_col).where("_1 is not null").withColumnRenamed("_0", "_id")
     got = texts.join(F.broadcast(sample), F.col("_id") == F.col("_0")).select("_id", "_1", "_y").toArrow()  # sample: 2 * per_class rows at most
-    rows = sorted(zip(got["_id"].to_pylist(), got["_1"].to_pylist(), got["_y"].to_pylist()), key=lambda r: (hash(r[0]) * 2654435761 & 0xFFFFFFFF, r))
+    rows = sorted(zip(got["_id"].to_pylist(), got["_1"].to_pylist(), got["_y"].to_pylist()), key=lambda r: (zlib.crc32(repr(r[0]).encode()), r))
     return fit([r[1] for r in rows], [r[2] for r in rows], {0: counts.get(0, 0), 1: counts.get(1, 0)})
 
 
