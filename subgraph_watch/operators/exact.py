@@ -83,7 +83,7 @@ def verify(candidates: DataFrame, edges: DataFrame, patterns: DataFrame, keys: S
         rows = [tuple(r) for r in own[["src", "dst", "src_label", "dst_label"]].itertuples(index=False)]
         return cand[[contains(wanted[p], rows) for p in cand["pattern_id"]]] if len(cand) else cand
 
-    pairs = candidates.select(*names, "pattern_id")
+    pairs = candidates.select(*names, "pattern_id").toDF(*names, "pattern_id")  # new columns: both sides may come from one frame
     return pairs.groupBy(*names).cogroup(edges.select(*names, "src", "dst", "src_label", "dst_label").groupBy(*names)).applyInPandas(check, pairs.schema)
 
 

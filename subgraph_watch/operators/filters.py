@@ -86,5 +86,5 @@ def subtree(paths: DataFrame, pattern_paths: DataFrame, candidates: DataFrame, k
             kept = [r for r in cand.itertuples(index=False) if all(any(embeds(q, g) for g in have) for q in trees[r.pattern_id])]
         return pd.DataFrame(kept, columns=list(cand.columns))
 
-    pairs = candidates.select(*names, "pattern_id")
+    pairs = candidates.select(*names, "pattern_id").toDF(*names, "pattern_id")  # new columns: both sides may come from one frame
     return pairs.groupBy(*names).cogroup(paths.select(*names, "verts", "labels").groupBy(*names)).applyInPandas(check, pairs.schema)

@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window, functions as F
 
 from ..functions.covers import covers
-from ..session import settle
+from ..session import local, settle
 from .graph import KEYS
 from .signature import AXIS, axes, encode, saturate, to_map
 
@@ -43,7 +43,8 @@ def prepare(pattern_sig: DataFrame, vertices: DataFrame | None = None, order: st
     ``order``: ``demand`` (largest total first), ``rarity`` (fewest patterns share it) or ``vertex_id``.
     Equal signatures of one root label are one row before peaks are taken, or they would remove each other.
     """
-    dictionary = settle(axes(pattern_sig))
+    pattern_sig = local(pattern_sig)
+    dictionary = local(axes(pattern_sig))
     raw = pattern_sig.withColumnRenamed(pattern_key, "pattern_id")
     enc = encode(raw, dictionary, ["pattern_id"])
     maps = to_map(enc, ["pattern_id"]).withColumnRenamed("root", "vid")
@@ -52,7 +53,7 @@ def prepare(pattern_sig: DataFrame, vertices: DataFrame | None = None, order: st
         maps = maps.unionByName(lone.select("pattern_id", "vid", "root_label", F.expr("cast(map() as map<int,bigint>)").alias("sig"), F.lit(0).cast("long").alias("nnz"), F.lit(0).cast("long").alias("total")))
     keyed = maps.withColumn("_k", F.concat_ws("~", "root_label", F.to_json(F.map_entries("sig"))))
     ids = keyed.groupBy("_k").agg(F.first("root_label").alias("root_label"), F.first("sig").alias("sig"), F.first("nnz").alias("nnz"), F.first("total").alias("total"))
-    heads = settle(ids.withColumn("sig_id", F.row_number().over(Window.orderBy("_k"))))
+    heads = local(ids.withColumn("sig_id", F.row_number().over(Window.orderBy("_k"))))
     small = heads.count() <= BROADCAST_SIGNATURES
     member = keyed.join(heads.select("_k", "sig_id"), "_k").groupBy("pattern_id", "sig_id").agg(F.min("vid").alias("vid"))
     full = member.join(heads.select("sig_id", "root_label", "sig", "nnz", "total"), "sig_id")
@@ -62,7 +63,7 @@ def prepare(pattern_sig: DataFrame, vertices: DataFrame | None = None, order: st
     ranked = full.join(beaten, ["pattern_id", "sig_id"], "left").join(shared, "sig_id").withColumn("is_peak", F.col("_b").isNull())
     by = {"demand": [F.col("total").desc(), F.col("nnz").desc(), F.col("vid")], "rarity": [F.col("_shared"), F.col("total").desc(), F.col("vid")], "vertex_id": [F.col("vid")]}[order]
     group = Window.partitionBy("pattern_id")
-    bridge = settle(
+    bridge = local(
         ranked.select(
             "pattern_id", "sig_id", "is_peak",
             F.row_number().over(group.orderBy(F.col("is_peak").desc(), *by)).alias("visit_order"),
@@ -100,21 +101,34 @@ def pairwise(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, keyed: boo
 # --- cover join -------------------------------------------------------------------------------
 
 
-def sorted_axes(p: Patterns) -> DataFrame:
-    """(axis_id, list): the patterns' values on each axis in rising order, non-zero ones only."""
-    return p.entries.groupBy("axis_id").agg(F.sort_array(F.collect_list(F.struct("cnt", "sig_id"))).alias("list"))
+def dense_entries(p: Patterns) -> DataFrame:
+    """Entries of every vector on every axis, zeros too: what the worked example prints."""
+    grid = p.heads.select("sig_id", "root_label", "sig").crossJoin(F.broadcast(p.axes.select("axis_id")))
+    return grid.select("sig_id", "root_label", "axis_id", F.coalesce(F.try_element_at("sig", "axis_id"), F.lit(0)).alias("cnt"))
 
 
-def positions(enc: DataFrame, p: Patterns, keys: Sequence[str] = KEYS) -> DataFrame:
+def dense_stream(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS) -> DataFrame:
+    """The stream's entries on every axis of the patterns, zeros too."""
+    grid = roots(sig, keys).crossJoin(F.broadcast(p.axes.select("axis_id")))
+    return grid.join(fit(sig, p, keys, cap=False), [*keys, "root", "root_label", "axis_id"], "left").withColumn("cnt", F.coalesce("cnt", F.lit(0)))
+
+
+def sorted_axes(p: Patterns, dense: bool = False) -> DataFrame:
+    """(axis_id, list): the patterns' values on each axis in rising order; non-zero ones only, unless ``dense``."""
+    e = dense_entries(p) if dense else p.entries
+    return e.groupBy("axis_id").agg(F.sort_array(F.collect_list(F.struct("cnt", "sig_id"))).alias("list"))
+
+
+def positions(enc: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, dense: bool = False) -> DataFrame:
     """(keys, root, axis_id, position): how many pattern values on the axis the vertex reaches."""
-    return enc.join(p.side(sorted_axes(p)), "axis_id").select(*keys, "root", "axis_id", F.size(F.filter("list", lambda x: x["cnt"] <= F.col("cnt"))).alias("position"))
+    return enc.join(p.side(sorted_axes(p, dense)), "axis_id").select(*keys, "root", "axis_id", F.size(F.filter("list", lambda x: x["cnt"] <= F.col("cnt"))).alias("position"))
 
 
-def hits(enc: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, any_root: bool = False) -> DataFrame:
+def hits(enc: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, dense: bool = False) -> DataFrame:
     """(keys, root, sig_id, hits): on how many of the pattern vector's axes the vertex reaches it; met vectors only."""
-    e = p.entries.select("sig_id", F.col("root_label").alias("_l"), "axis_id", F.col("cnt").alias("_q"))
-    met = enc.join(p.side(e), "axis_id").where(F.col("_q") <= F.col("cnt"))
-    return (met if any_root else met.where(F.col("_l") == F.col("root_label"))).groupBy(*keys, "root", "sig_id").agg(F.count(F.lit(1)).alias("hits"))
+    e = (dense_entries(p) if dense else p.entries).select("sig_id", F.col("root_label").alias("_l"), "axis_id", F.col("cnt").alias("_q"))
+    met = enc.join(p.side(e), "axis_id").where((F.col("_q") <= F.col("cnt")) & (F.col("_l") == F.col("root_label")))
+    return met.groupBy(*keys, "root", "sig_id").agg(F.count(F.lit(1)).alias("hits"))
 
 
 def covered(hit: DataFrame, sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS) -> DataFrame:
@@ -130,11 +144,12 @@ def cover(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, peaks: bool =
     ``dense`` keeps a counter for every vertex and vector, as the worked example prints them;
     ``gate`` first drops vectors that exceed a stream's maximum; ``peaks`` counts peaks only.
     """
-    enc = fit(sig, p, keys)
     if mode == "dense":
-        allpairs = roots(sig, keys).join(p.side(p.heads.select("sig_id", F.col("root_label").alias("_l"), "nnz")), F.col("root_label") == F.col("_l"))
-        counted = allpairs.join(hits(enc, p, keys), [*keys, "root", "sig_id"], "left").where(F.coalesce("hits", F.lit(0)) == F.col("nnz"))
-        return _answer(counted.select(*keys, "sig_id").distinct(), p, keys, peaks)
+        every = p.axes.agg(F.count(F.lit(1)).alias("_all"))
+        full = hits(dense_stream(sig, p, keys), p, keys, dense=True).crossJoin(F.broadcast(every)).where("hits = _all").select(*keys, "sig_id")
+        lone = roots(sig, keys).join(p.side(p.heads.where("nnz = 0").select("sig_id", "root_label")), "root_label").select(*keys, "sig_id")
+        return _answer(full.unionByName(lone).distinct(), p, keys, peaks)
+    enc = fit(sig, p, keys)
     hit = hits(enc, p, keys)
     if gate:
         hit = hit.join(gate_passed(axis_stats(enc, keys), p, keys), [*keys, "sig_id"], "left_semi")

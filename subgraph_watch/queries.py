@@ -10,7 +10,7 @@ from . import oracle as o
 from .operators import baselines, exact, filters, graph, joins, maintain, pathtree, signature, skyline, stream
 from .plans import measures, workload
 from .plans.planner import hub_safe_signatures, signatures
-from .session import settle
+from .session import local, settle
 from .sources import generate, tables
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -34,11 +34,11 @@ def query(sql: str | None = None, name: str | None = None):
 
 
 def basket_patterns(edges: DataFrame) -> DataFrame:
-    return settle(workload.whole_graphs(edges, LEAST, MOST, N_PATTERNS))
+    return local(workload.whole_graphs(edges, LEAST, MOST, N_PATTERNS))
 
 
 def stream_patterns(edges: DataFrame, size: int = P_SIZE, n: int = P_COUNT) -> DataFrame:
-    return settle(workload.extract(edges, size, n, keys=S))
+    return local(workload.extract(edges, size, n, keys=S))
 
 
 def _basket(spark, d):
@@ -491,7 +491,7 @@ def frag3_filter(spark, d):
 
 def _mined(spark: SparkSession, size: int = 4, gamma: float | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
     db = settle(generate.fragment_mix(spark, graphs=60, graph_size=30))
-    p = settle(workload.extract(db, 6, 10))
+    p = local(workload.extract(db, 6, 10))
     index = settle(baselines.mine_fragments(db, size, gamma=gamma))
     return db, p, baselines.fragment_filter(index, baselines.mine_fragments(p, size, support=lambda _: 1), p)
 
@@ -633,7 +633,7 @@ def static_effect_sizes(spark, d):
     s = settle(signatures(e))
     out = None
     for size in (1, 4, 8, 12, 16, 20, 24):
-        p = settle(workload.extract(e, size, 20))
+        p = local(workload.extract(e, size, 20))
         row = _count(joins.cover(s, joins.prepare(signatures(p)), G), ("size", size))
         out = row if out is None else out.unionByName(row)
     return out
@@ -669,12 +669,12 @@ def scale_streams(spark, d):
 def density_cross(spark, d):
     """Similarity graphs of rising density: candidates and the work of both joins."""
     out = None
-    for tau in (0.45, 0.3, 0.15):
+    for tau in (0.2, 0.1, 0.0):
         e = settle(tables.similarity(spark, d, tau))
-        p = joins.prepare(signatures(settle(workload.extract(e, P_SIZE, 10))))
+        p = joins.prepare(signatures(local(workload.extract(e, P_SIZE, 10))))
         s = settle(signatures(e))
         gate = joins.gate_passed(joins.axis_stats(joins.fit(s, p, G), G), p, G)
-        row = joins.cover(s, p, G).agg(F.count(F.lit(1)).alias("candidates")).crossJoin(workload.work(s, p, G).agg(F.sum("encounters").alias("cover_work"))).crossJoin(gate.agg(F.count(F.lit(1)).alias("witness_probes"))).crossJoin(e.agg(F.count(F.lit(1)).alias("n_edges"))).select(F.lit(tau).alias("tau"), "n_edges", "candidates", "cover_work", "witness_probes")
+        row = joins.cover(s, p, G).agg(F.count(F.lit(1)).alias("candidates")).crossJoin(workload.work(s, p, G).agg(F.coalesce(F.sum("encounters"), F.lit(0)).alias("cover_work"))).crossJoin(gate.agg(F.count(F.lit(1)).alias("witness_probes"))).crossJoin(e.agg(F.count(F.lit(1)).alias("n_edges"))).select(F.lit(tau).alias("tau"), "n_edges", "candidates", "cover_work", "witness_probes")
         out = row if out is None else out.unionByName(row)
     return out
 

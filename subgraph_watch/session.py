@@ -26,3 +26,9 @@ def settle(df: DataFrame) -> DataFrame:
     if sc.getCheckpointDir() is None:
         sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="ckpt-"))
     return df.checkpoint(eager=True)
+
+
+def local(df: DataFrame, limit: int = 1_000_000) -> DataFrame:
+    """Pattern-sized data as a local relation, whose size the planner knows; beyond ``limit`` rows a checkpoint."""
+    rows = df.limit(limit + 1).toArrow()
+    return df.sparkSession.createDataFrame(rows, df.schema) if rows.num_rows <= limit else settle(df)
