@@ -12,7 +12,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
-from .common import narrow
+from .common import narrow, unused
 
 #: Bytes of the text that take part in the splitters.
 SPLITTER_BYTES = 64
@@ -47,8 +47,9 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 def keep_first_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` whose identifier ``exact_dedup`` keeps, with all their columns."""
-    kept = exact_dedup(docs, id_col, text_col).select(F.col("doc_id").alias("_kept"))
-    return docs.join(kept, F.col(f"`{id_col}`").eqNullSafe(F.col("_kept")), "left_semi")
+    (mark,) = unused(docs, "_kept")
+    kept = exact_dedup(docs, id_col, text_col).select(F.col("doc_id").alias(mark)).distinct()
+    return docs.join(kept, F.col(f"`{id_col}`").eqNullSafe(F.col(mark)), "left_semi")
 
 
 ORACLE_SQL = r"""

@@ -16,7 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window, functions as F
 
-from .common import narrow, settle
+from .common import narrow, settle, unused
 from .textbatch import mix64, row_words, slabs, span_hash, views
 
 GRAM_WORDS, RUN_WORDS = 20, 40
@@ -178,10 +178,10 @@ def line_dedup(docs: DataFrame, gram_words: int = GRAM_WORDS, run_words: int = R
 
 def _without(docs: DataFrame, runs: DataFrame, id_col: str, text_col: str, drop_emptied: bool) -> DataFrame:
     text = F.col(f"`{text_col}`")
-    mine = runs.select(F.col("doc").alias("__doc"), F.col("runs").alias("__runs")).hint("shuffle_hash")
-    lines = F.split(text, "\n", -1)
-    kept = F.filter(lines, lambda line, k: ~F.exists(F.col("__runs"), lambda r: (k >= r["start"]) & (k < r["end"])))
-    joined = docs.join(mine, F.col(f"`{id_col}`") == F.col("__doc"), "left").withColumn("__text", F.when(F.col("__runs").isNull(), text).otherwise(F.array_join(kept, "\n")))
+    doc, cut, new = unused(docs, "_doc", "_cut", "_new")
+    mine = runs.select(F.col("doc").alias(doc), F.col("runs").alias(cut)).hint("shuffle_hash")
+    kept = F.filter(F.split(text, "\n", -1), lambda line, k: ~F.exists(F.col(cut), lambda r: (k >= r["start"]) & (k < r["end"])))
+    joined = docs.join(mine, F.col(f"`{id_col}`") == F.col(doc), "left").withColumn(new, F.when(F.col(cut).isNull(), text).otherwise(F.array_join(kept, "\n")))
     if drop_emptied:
-        joined = joined.where(F.col("__runs").isNull() | F.col("__text").rlike("[^ \\t\\n\\r\\f]"))
-    return joined.select(*[F.col("__text").alias(text_col) if c == text_col else F.col(f"`{c}`") for c in docs.columns])
+        joined = joined.where(F.col(cut).isNull() | F.col(new).rlike("[^ \\t\\n\\r\\f]"))
+    return joined.select(*[F.col(new).alias(text_col) if c == text_col else F.col(f"`{c}`") for c in docs.columns])

@@ -12,7 +12,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window, functions as F
 
-from .common import narrow, settle
+from .common import narrow, settle, unused
 
 BLOCK_TOKENS, SEATS, SEED, TEMPER = 1024, 256, 17, 0.7
 WORD = "[^ \\t\\n\\r\\f]+"
@@ -92,9 +92,10 @@ def keep_mixed(docs: DataFrame, id_col: str = "doc_id", source_col: str = "sourc
     source and no text is shuffled.
     """
     chosen = mix_sources(docs, id_col=id_col, source_col=source_col, seed=seed, **kw)
-    cut = settle(chosen.groupBy(F.col("source").alias("_s")).agg(F.max(F.struct(order_key(F.col("doc_id"), seed).alias("k"), F.col("doc_id").alias("i"))).alias("_cut")))
+    s, c = unused(docs, "_s", "_cut")
+    cut = settle(chosen.groupBy(F.col("source").alias(s)).agg(F.max(F.struct(order_key(F.col("doc_id"), seed).alias("k"), F.col("doc_id").alias("i"))).alias(c)))
     here = F.struct(order_key(F.col(f"`{id_col}`"), seed).alias("k"), F.col(f"`{id_col}`").alias("i"))
-    cond = (F.coalesce(F.col(f"`{source_col}`").cast("string"), F.lit("")) == F.col("_s")) & F.col(f"`{id_col}`").isNotNull() & (here <= F.col("_cut"))
+    cond = (F.coalesce(F.col(f"`{source_col}`").cast("string"), F.lit("")) == F.col(s)) & F.col(f"`{id_col}`").isNotNull() & (here <= F.col(c))
     return docs.join(F.broadcast(cut), cond, "left_semi")  # one row a source
 
 

@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import narrow, settle
+from .common import narrow, settle, unused
 from .components import components
 from .textbatch import mix64, row_words, slabs, span_hash, views
 
@@ -76,12 +76,15 @@ def _udf(f, result: str, n_args: int = 1):
     return F.arrow_udf(f, result)
 
 
-def signature(text: Column) -> Column:
-    def sign(batches):
+def sign(docs: DataFrame) -> DataFrame:
+    """(id, sig) of the rows (_0, _1) that have words. Rows without go here, not by a filter over the signature: that would be computed twice."""
+
+    def batches_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield signatures(batch)
+            out = pa.record_batch([batch.column(0), signatures(batch.column(1))], names=["id", "sig"])
+            yield out.filter(out.column(1).is_valid())
 
-    return _udf(sign, "binary")(text)
+    return docs.select(F.col("_0").cast("long"), "_1").mapInArrow(batches_of, "id long, sig binary")
 
 
 def agreement(a: Column, b: Column) -> Column:
@@ -150,7 +153,7 @@ def candidate_pairs(signed: DataFrame, region: int = REGION) -> DataFrame:
 def similar_pairs(docs: DataFrame, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(a, b, similarity), a < b: verified pairs, and each document with the first one of an equal signature."""
     d = narrow(docs, id_col, text_col).where("_0 is not null")
-    signed = settle(d.select(F.col("_0").cast("long").alias("id"), signature(F.col("_1")).alias("sig")).where("sig is not null"))
+    signed = settle(sign(d))
     keyed = signed.select("id", F.xxhash64("sig").alias("h1"), F.xxhash64("sig", F.lit(1)).alias("h2"))
     first = settle(keyed.groupBy("h1", "h2").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("n")))
     equal = keyed.join(first.where("n > 1"), ["h1", "h2"]).where("id <> rep").select(F.col("rep").alias("a"), F.col("id").alias("b"), F.lit(1.0).alias("similarity")).distinct()
@@ -181,5 +184,6 @@ def near_dedup(docs: DataFrame, similarity: float = SIMILARITY, id_col: str = "d
 def keep_one_of_near(docs: DataFrame, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Rows of ``docs``, all columns, without those that go in favour of a near copy."""
     groups = settle(near_groups(docs, similarity, id_col, text_col))
-    gone = groups.where("node <> root").select(F.col("node").alias("_gone"))
-    return docs.join(gone, F.col(f"`{id_col}`").cast("long") == F.col("_gone"), "left_anti")
+    (mark,) = unused(docs, "_gone")
+    gone = groups.where("node <> root").select(F.col("node").alias(mark))
+    return docs.join(gone, F.col(f"`{id_col}`").cast("long") == F.col(mark), "left_anti")
