@@ -162,6 +162,12 @@ def watch(changes: DataFrame, p: Patterns, depth: int = 3) -> DataFrame:
     return cols.groupBy("stream_id").transformWithStateInPandas(Monitor(Rules(p), depth), OUTPUT, "Update", "None")
 
 
+def write_events(events: DataFrame, path: str, checkpoint: str, available_now: bool = False):
+    """Start writing the monitor's events, one parquet folder a micro-batch; a batch that runs again replaces its folder."""
+    writer = events.writeStream.outputMode("update").option("checkpointLocation", checkpoint).foreachBatch(lambda df, n: df.write.mode("overwrite").parquet(f"{path}/batch={n}"))
+    return (writer.trigger(availableNow=True) if available_now else writer).start()
+
+
 def from_contacts(contacts: DataFrame, width: str, kind: str = "tumbling", slide: str | None = None, late: str = "0 seconds") -> DataFrame:
     """Distinct contacts (stream_id, ts, u, v, labels) in each window, with its start and end: a tick's edges.
 
