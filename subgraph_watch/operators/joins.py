@@ -138,6 +138,15 @@ def covered(hit: DataFrame, sig: DataFrame, p: Patterns, keys: Sequence[str] = K
     return full.unionByName(empty).distinct()
 
 
+def covered_bitmap(hit: DataFrame, p: Patterns, keys: Sequence[str] = KEYS) -> DataFrame:
+    """(keys, bucket, covered): the covered vectors of each graph as bitmaps, which merge across partitions as they are.
+
+    A bucket holds 32,768 vectors, so a graph has one row for that many.
+    """
+    full = hit.join(p.side(p.heads.select("sig_id", "nnz")), "sig_id").where("hits = nnz")
+    return full.groupBy(*keys, F.bitmap_bucket_number("sig_id").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("sig_id")).alias("covered"))
+
+
 def cover(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, peaks: bool = False, gate: bool = False, mode: str = "sparse") -> DataFrame:
     """Cover join: count hits axis by axis, then ask whether all of a pattern's vectors are covered.
 

@@ -58,6 +58,11 @@ def symbols(sig: DataFrame, p: Patterns, keys: Sequence[str]) -> DataFrame:
     return a.crossJoin(b).crossJoin(c).crossJoin(d).crossJoin(e).crossJoin(f)
 
 
+def approximate_symbols(sig: DataFrame, p: Patterns, keys: Sequence[str]) -> DataFrame:
+    """(L, M): distinct axes and stream vertices by sketches, for sizes at which exact counts are not worth a shuffle."""
+    return sig.agg(F.approx_count_distinct(F.xxhash64("depth", "lab1", "lab2")).alias("L"), F.approx_count_distinct(F.xxhash64(*keys, "root")).alias("M"))
+
+
 def pruning(sig: DataFrame, p: Patterns, keys: Sequence[str]) -> DataFrame:
     """(pairs, after_gate, vectors, peaks): pairs that the gate leaves, and how many vectors are peaks."""
     enc = fit(sig, p, keys)

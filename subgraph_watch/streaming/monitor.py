@@ -168,6 +168,22 @@ def write_events(events: DataFrame, path: str, checkpoint: str, available_now: b
     return (writer.trigger(availableNow=True) if available_now else writer).start()
 
 
+def distinct_changes(changes: DataFrame, late: str = "1 hour") -> DataFrame:
+    """Changes (with event time ``ts``) without those that a feed delivers again within ``late``; later ones are dropped."""
+    return changes.withWatermark("ts", late).dropDuplicatesWithinWatermark(["stream_id", "t", "u", "v", "op"])
+
+
+def lifetimes(born: DataFrame, dead: DataFrame, longest: str = "1 day", late: str = "1 hour") -> DataFrame:
+    """(stream_id, u, v, begins, ends): insertions joined with the deletions that follow within ``longest``, stream with stream.
+
+    Both sides have ``ts``; the watermarks and the time range bound what the join must keep.
+    """
+    b = born.select(F.col("stream_id"), "u", "v", F.col("ts").alias("begins")).withWatermark("begins", late)
+    d = dead.select(F.col("stream_id").alias("d_stream"), F.col("u").alias("d_u"), F.col("v").alias("d_v"), F.col("ts").alias("ends")).withWatermark("ends", late)
+    same = (F.col("stream_id") == F.col("d_stream")) & (F.col("u") == F.col("d_u")) & (F.col("v") == F.col("d_v"))
+    return b.join(d, same & F.expr(f"ends > begins AND ends <= begins + INTERVAL {longest}")).select("stream_id", "u", "v", "begins", "ends")
+
+
 def from_contacts(contacts: DataFrame, width: str, kind: str = "tumbling", slide: str | None = None, late: str = "0 seconds") -> DataFrame:
     """Distinct contacts (stream_id, ts, u, v, labels) in each window, with its start and end: a tick's edges.
 

@@ -182,3 +182,22 @@ def test_watch_and_sql_front(data):
     assert met.count() > 0
     assert choose(GraphFacts(10, 8.0, 9)).join == "cover" and choose(GraphFacts(10, 2.0, 3)).join == "witness"
     assert choose(GraphFacts(10**9, 1e6, 10**7)).projection == "walks"
+
+
+def test_table_function_and_bitmaps(spark, data):
+    graphs, _, e, q = data
+    from subgraph_watch.functions import tree_udtf
+
+    tree_udtf.register(spark)
+    e.groupBy("graph_id").agg(*[F.collect_list(c).alias(c) for c in ("src", "dst", "src_label", "dst_label")]).createOrReplaceTempView("small")
+    got = spark.sql("select graph_id, root, depth, labels from small, lateral expand_paths(src, dst, src_label, dst_label, 3)")
+    want = pathtree.expand(graph.adjacency(e), 3).select("graph_id", "root", "depth", "labels")
+    assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0
+    p = joins.prepare(signatures(q))
+    s = signatures(e)
+    hit = joins.hits(joins.fit(s, p), p)
+    bits = joins.covered_bitmap(hit, p).select("graph_id", F.bitmap_count("covered").alias("n"))
+    plain = joins.covered(hit, s, p).groupBy("graph_id").agg(F.count(F.lit(1)).alias("n"))
+    assert sorted(map(tuple, bits.collect())) == sorted(map(tuple, plain.collect()))
+    near = measures.approximate_symbols(s, p, ["graph_id"]).first()
+    assert near["M"] > 0 and near["L"] > 0

@@ -173,3 +173,23 @@ def test_contacts_in_windows(spark, tmp_path):
         q = monitor.from_contacts(src, "10 minutes", kind, slide).writeStream.format("memory").queryName(f"c_{kind}").outputMode("complete").trigger(availableNow=True).start()
         q.awaitTermination(120)
         assert spark.table(f"c_{kind}").count() == count
+
+
+def test_duplicates_and_lifetimes_in_streams(spark, tmp_path):
+    import datetime as dt
+
+    at = lambda m: dt.datetime(2024, 1, 1, m // 60, m % 60)
+    rows = [(1, 0, "ins", 1, 2, at(0)), (1, 0, "ins", 1, 2, at(1)), (1, 5, "del", 1, 2, at(30)), (1, 6, "ins", 3, 4, at(31))]
+    schema = "stream_id long, t long, op string, u long, v long, ts timestamp"
+    path = str(tmp_path / "ops")
+    spark.createDataFrame(rows, schema).coalesce(1).write.parquet(path)
+    feed = lambda: spark.readStream.schema(schema).parquet(path)
+
+    def run(df, name):
+        q = df.writeStream.format("memory").queryName(name).outputMode("append").trigger(availableNow=True).start()
+        q.awaitTermination(120)
+        return spark.table(name).collect()
+
+    assert len(run(monitor.distinct_changes(feed()), "distinct_ops")) == 3
+    got = run(monitor.lifetimes(feed().where("op = 'ins' and t = 0 and minute(ts) = 0"), feed().where("op = 'del'")), "lives")
+    assert [(r["u"], r["v"], r["begins"], r["ends"]) for r in got] == [(1, 2, at(0), at(30))]
