@@ -16,9 +16,10 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import tiktoken
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .bpe import DEFAULT_TOKENIZER, PRETOKEN, Memo, merged_symbols, pattern, read_ranks
+from .bpe import DEFAULT_TOKENIZER, PRETOKEN, Memo, pattern, read_ranks
 from .common import narrow
 
 CHUNK, OVERLAP = 1 << 15, 1 << 10
@@ -75,25 +76,24 @@ def cut(text: str, chunk: int, overlap: int) -> Iterator[tuple[int, str, bool]]:
         yield start, text[start : start + chunk + (0 if last else overlap)], last
 
 
+#: Pre-tokens whose identifiers a worker keeps; the native merge of another takes about a microsecond.
+CODEC_MEMO = 150_000
+
+
 class Codec:
-    """Encodes pre-tokens to identifiers and back; one for a worker."""
+    """Encodes pre-tokens to identifiers and back; one for a worker. Single pieces are merged natively."""
 
     def __init__(self, ranks: dict[bytes, int], pretoken: str = PRETOKEN) -> None:
-        self.ranks = ranks
         self.find = pattern(pretoken)
-        self.memo = Memo(self.encode_piece)
+        self.merge = tiktoken.Encoding("pieces", pat_str=pretoken, mergeable_ranks=ranks, special_tokens={})._core_bpe.encode_single_piece
+        self.memo = Memo(self.encode_piece, CODEC_MEMO)
         size = max(ranks.values(), default=-1) + 1
         self.bytes_of: list[bytes] = [b""] * size
         for token, rank in ranks.items():
             self.bytes_of[rank] = token
 
     def encode_piece(self, piece: str) -> tuple[int, ...]:
-        raw = piece.encode()
-        whole = self.ranks.get(raw)
-        if whole is not None:
-            return (whole,)
-        starts = merged_symbols(raw, self.ranks)
-        return tuple(self.ranks[raw[a:b]] for a, b in zip(starts, [*starts[1:], len(raw)]))
+        return tuple(self.merge(piece.encode()))
 
     def encode_pieces(self, pieces: list[str]) -> np.ndarray:
         return np.fromiter(chain.from_iterable(map(self.memo.__getitem__, pieces)), np.int32)
