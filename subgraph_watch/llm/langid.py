@@ -18,7 +18,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from .common import narrow
 from .textbatch import segment_sum, slabs, views
@@ -111,16 +111,18 @@ def fit(samples: dict[str, list[str]]) -> LanguageModel:
 
 def train(docs: DataFrame, per_language: int = PER_LANGUAGE, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> LanguageModel:
     """Counts from at most ``per_language`` whole documents of each declared language, those of the lowest identifier hashes."""
-    slim = narrow(docs, id_col, lang_col).where("_0 is not null and _1 is not null")
-    names = [r[0] for r in slim.select(F.col("_1").cast("string").alias("l")).distinct().limit(MAX_LANGUAGES + 1).collect()]
-    if len(names) > MAX_LANGUAGES:
+    slim = narrow(docs, id_col, lang_col).where("_0 is not null and _1 is not null").select("_0", F.col("_1").cast("string").alias("_l"), F.xxhash64("_0", F.lit(9)).alias("_h"))
+    sizes = slim.groupBy("_l").agg(F.count(F.lit(1)).alias("n")).limit(MAX_LANGUAGES + 1).collect()
+    if len(sizes) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} declared languages")
-    if not names:
+    if not sizes:
         return fit({})
-    picked = None
-    for name in sorted(names):
-        part = slim.where(F.col("_1").cast("string") == name).orderBy(F.xxhash64("_0", F.lit(9)), "_0").limit(per_language)
-        picked = part if picked is None else picked.unionByName(part)
+    names = [r["_l"] for r in sizes]
+    # Hashes below the bound are about twice the rows asked for, so only those are ranked.
+    bound = [(r["_l"], -(1 << 63) + min((1 << 64) - 1, (1 << 64) * (2 * per_language + 50) // r["n"])) for r in sizes]
+    few = slim.join(F.broadcast(docs.sparkSession.createDataFrame(bound, "_l string, _top long")), "_l").where("_h <= _top")  # a row a language
+    ranked = few.withColumn("_k", F.row_number().over(Window.partitionBy("_l").orderBy("_h", "_0")))
+    picked = ranked.where(F.col("_k") <= per_language).select("_0", F.col("_l").alias("_1"))
     texts = narrow(docs, id_col, text_col).where("_1 is not null").select(F.col("_0").alias("_id"), F.col("_1").alias("_t"))
     got = texts.join(F.broadcast(picked), F.col("_id") == F.col("_0")).select("_id", F.col("_1").cast("string").alias("l"), "_t").toArrow()  # a bounded sample
     samples: dict[str, list[str]] = {n: [] for n in names}

@@ -15,6 +15,8 @@ from pyspark.sql import DataFrame, Window, functions as F
 from .common import narrow, settle, unused
 
 BLOCK_TOKENS, SEATS, SEED, TEMPER = 1024, 256, 17, 0.7
+#: Sources beyond which the quotas aren't worked out on the driver.
+MAX_SOURCES = 1_000_000
 WORD = "[^ \\t\\n\\r\\f]+"
 
 
@@ -55,16 +57,20 @@ def source_blocks(docs: DataFrame, id_col: str, text_col: str, source_col: str,
 
 
 def plan_mix(blocks: DataFrame, weights: dict[str, float] | None, seats: int, temper: float, block_tokens: int) -> DataFrame:
-    """(source, quota, shards): one row a source. Sources are few; blocks and documents never come here.
+    """(source, quota, shards) of the sources with a quota: ``seats`` rows at most.
 
-    The number of shards is what the scarcest source with a quota can fill, its last shard included.
+    Only a row a source comes to the driver, never blocks or documents. The number of shards is what
+    the scarcest source with a quota can fill, its last shard included.
     """
     spark = blocks.sparkSession
-    rows = blocks.groupBy("source").agg(F.sum("n_tokens").alias("t"), (F.max("block_id") + 1).alias("b")).orderBy("source").collect()
+    rows = blocks.groupBy("source").agg(F.sum("n_tokens").alias("t"), (F.max("block_id") + 1).alias("b")).limit(MAX_SOURCES + 1).collect()
+    if len(rows) > MAX_SOURCES:
+        raise ValueError(f"more than {MAX_SOURCES} sources")
+    rows.sort(key=lambda r: r["source"])
     target = {r["source"]: (float(r["t"]) ** temper if weights is None else float(weights.get(r["source"], 0.0))) for r in rows}
     quotas = apportion(target, seats)
     shards = min((-(-int(r["b"]) // quotas[r["source"]]) for r in rows if quotas[r["source"]]), default=0)
-    return spark.createDataFrame([(s, q, shards) for s, q in quotas.items()], "source string, quota long, shards long")
+    return spark.createDataFrame([(s, q, shards) for s, q in quotas.items() if q], "source string, quota long, shards long")
 
 
 def mix_sources(docs: DataFrame, weights: dict[str, float] | None = None, block_tokens: int = BLOCK_TOKENS, seats: int = SEATS, seed: int = SEED, temper: float = TEMPER, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
@@ -79,7 +85,7 @@ def mix_sources(docs: DataFrame, weights: dict[str, float] | None = None, block_
     blocks = settle(source_blocks(docs, id_col, text_col, source_col, block_tokens, seed))
     plan = plan_mix(blocks, weights, seats, temper, block_tokens)
     return (
-        blocks.join(F.broadcast(plan), "source")  # one row a source
+        blocks.join(F.broadcast(plan), "source")  # as many rows as seats, at most
         .where("block_id < quota * shards")
         .select("doc_id", "source", "n_tokens", "block_id", F.floor(F.col("block_id") / F.col("quota")).cast("long").alias("shard_id"))
     )
@@ -96,7 +102,7 @@ def keep_mixed(docs: DataFrame, id_col: str = "doc_id", source_col: str = "sourc
     cut = settle(chosen.groupBy(F.col("source").alias(s)).agg(F.max(F.struct(order_key(F.col("doc_id"), seed).alias("k"), F.col("doc_id").alias("i"))).alias(c)))
     here = F.struct(order_key(F.col(f"`{id_col}`"), seed).alias("k"), F.col(f"`{id_col}`").alias("i"))
     cond = (F.coalesce(F.col(f"`{source_col}`").cast("string"), F.lit("")) == F.col(s)) & F.col(f"`{id_col}`").isNotNull() & (here <= F.col(c))
-    return docs.join(F.broadcast(cut), cond, "left_semi")  # one row a source
+    return docs.join(F.broadcast(cut), cond, "left_semi")  # as many rows as seats, at most
 
 
 ORACLE_SQL = rf"""
