@@ -15,28 +15,37 @@ from .planner import signatures
 LEVELS = 4
 
 
-def extract(edges: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS, levels: int = LEVELS) -> DataFrame:
-    """``n`` connected sub-patterns of ``size`` edges, as edges with graph_id = pattern number; each has a true host.
+def ranked_edges(edges: DataFrame, seed: int = 1, keys: Sequence[str] = KEYS, levels: int = LEVELS) -> DataFrame:
+    """Edges with their rank from their graph's keyed seed vertex: nearest first, by keyed order within a distance.
 
-    In each graph a keyed vertex is the seed; the edges nearest to it, by keyed order within a
-    distance, make the pattern. Graphs with fewer than ``size`` edges within ``levels`` are passed
-    over; of the others, those with the lowest keys are taken. One plan, whatever the size.
+    Any head of the ranking is connected: an edge's nearer end was reached by an edge before it.
     """
     adj = adjacency(edges, keys)
-    key_cols = ", ".join(keys)
-    start = adj.groupBy(*keys).agg(F.min_by("a", F.struct(keyed(seed, *keys, "a"), "a")).alias("v"))
-    reach = start.withColumn("d", F.lit(0))
+    reach = adj.groupBy(*keys).agg(F.min_by("a", F.struct(keyed(seed, *keys, "a"), "a")).alias("v")).withColumn("d", F.lit(0))
     step = adj.select(*keys, F.col("a").alias("v"), F.col("b").alias("_b"))
     for k in range(levels - 1):
         more = reach.where(F.col("d") == k).join(step, [*keys, "v"]).select(*keys, F.col("_b").alias("v"), F.lit(k + 1).alias("d"))
         reach = reach.unionByName(more).groupBy(*keys, "v").agg(F.min("d").alias("d"))
-    near = edges.join(reach.select(*keys, F.col("v").alias("src"), F.col("d").alias("_d1")), [*keys, "src"], "left").join(reach.select(*keys, F.col("v").alias("dst"), F.col("d").alias("_d2")), [*keys, "dst"], "left")
-    ranked = near.withColumn("_d", F.least("_d1", "_d2")).where("_d is not null").withColumn("_r", F.row_number().over(Window.partitionBy(*keys).orderBy("_d", keyed(seed, "src", "dst"), "src", "dst"))).where(F.col("_r") <= size)
-    full = ranked.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == size)
+    end = lambda c, d: reach.select(*keys, F.col("v").alias(c), F.col("d").alias(d))
+    near = edges.join(end("src", "_d1"), [*keys, "src"], "left").join(end("dst", "_d2"), [*keys, "dst"], "left").withColumn("_d", F.least("_d1", "_d2")).where("_d is not null")
+    return near.select(*edges.columns, F.row_number().over(Window.partitionBy(*keys).orderBy("_d", keyed(seed, "src", "dst"), "src", "dst")).alias("_r"))
+
+
+def take_patterns(ranked: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:
+    """Of the graphs with ``size`` ranked edges, the heads of ``n`` with the lowest keys, numbered from 1."""
+    head = ranked.where(F.col("_r") <= size)
+    full = head.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == size)
     picked = full.withColumn("_k", keyed(seed + 1, *keys)).orderBy("_k", *keys).limit(n)
     numbered = picked.withColumn("_p", F.row_number().over(Window.orderBy("_k", *keys)).cast("long")).select(*keys, "_p")  # n rows
-    assert key_cols
-    return ranked.join(F.broadcast(numbered), list(keys)).select(F.col("_p").alias("graph_id"), "src", "dst", "src_label", "dst_label", "elabel")
+    return head.join(F.broadcast(numbered), list(keys)).select(F.col("_p").alias("graph_id"), "src", "dst", "src_label", "dst_label", "elabel")
+
+
+def extract(edges: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS, levels: int = LEVELS) -> DataFrame:
+    """``n`` connected sub-patterns of ``size`` edges, as edges with graph_id = pattern number; each has a true host.
+
+    Graphs with fewer than ``size`` edges within ``levels`` of their seed vertex are passed over.
+    """
+    return take_patterns(ranked_edges(edges, seed, keys, levels), size, n, seed, keys)
 
 
 def whole_graphs(edges: DataFrame, least: int, most: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:

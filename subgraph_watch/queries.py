@@ -631,9 +631,10 @@ def static_effect_sizes(spark, d):
     """Candidates by pattern size on the basket database."""
     e = settle(tables.basket(spark, d))
     s = settle(signatures(e))
+    ranked = settle(workload.ranked_edges(e))
     out = None
     for size in (1, 4, 8, 12, 16, 20, 24):
-        p = local(workload.extract(e, size, 20))
+        p = local(workload.take_patterns(ranked, size, 20))
         row = _count(joins.cover(s, joins.prepare(signatures(p)), G), ("size", size))
         out = row if out is None else out.unionByName(row)
     return out

@@ -28,7 +28,13 @@ def settle(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def local(df: DataFrame, limit: int = 1_000_000) -> DataFrame:
-    """Pattern-sized data as a local relation, whose size the planner knows; beyond ``limit`` rows a checkpoint."""
+def local(df: DataFrame, limit: int = 1_000_000, single: int = 100_000) -> DataFrame:
+    """Pattern-sized data as a local relation, whose size the planner knows; beyond ``limit`` rows a checkpoint.
+
+    Up to ``single`` rows it is one partition, over which joins, aggregates and windows need no exchange.
+    """
     rows = df.limit(limit + 1).toArrow()
-    return df.sparkSession.createDataFrame(rows, df.schema) if rows.num_rows <= limit else settle(df)
+    if rows.num_rows > limit:
+        return settle(df)
+    out = df.sparkSession.createDataFrame(rows, df.schema)
+    return out.coalesce(1) if rows.num_rows <= single else out

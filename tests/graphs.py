@@ -29,7 +29,7 @@ def rows(graphs):
 
 
 def frame(spark, graphs):
-    return spark.createDataFrame(rows(graphs), EDGE)
+    return spark.createDataFrame(rows(graphs), EDGE).coalesce(1)  # one task: the tests of the queries cover the exchanges
 
 
 def near(graph):

@@ -44,7 +44,7 @@ def states(rows):
 @pytest.fixture(scope="module")
 def log(spark):
     rows = change_rows()
-    return rows, states(rows), spark.createDataFrame(rows, CHANGE).cache()
+    return rows, states(rows), spark.createDataFrame(rows, CHANGE).coalesce(1).cache()
 
 
 def triples(g):
