@@ -124,7 +124,8 @@ def format_conversation(conv, rows: list[dict], schemas: dict[str, dict]) -> tup
 
 def calls_and_results(messages: DataFrame, conv_col: str, turn_col: str, role_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
     """(conv, id, pos, name, arguments, depends_on) and (conv, id, pos, content) of the messages."""
-    m = narrow(messages, conv_col, turn_col, role_col, text_col).select(F.col("_0").alias("conv"), F.col("_1").cast("long").alias("turn"), F.coalesce(F.col("_2").cast("string"), F.lit("unknown")).alias("role"), F.col("_3").alias("text")).distinct()
+    # One exchange by conversation serves the deduplication, the windows and both aggregations.
+    m = narrow(messages, conv_col, turn_col, role_col, text_col).repartition("_0").select(F.col("_0").alias("conv"), F.col("_1").cast("long").alias("turn"), F.coalesce(F.col("_2").cast("string"), F.lit("unknown")).alias("role"), F.col("_3").alias("text")).distinct()
     held = m.withColumn("held", F.when(F.ltrim("text").startswith("{") & F.col("text").contains('"tool_calls"'), F.from_json("text", _CALLS)["tool_calls"]))
     held = held.withColumn("link", F.when(F.col("role") == "tool", F.get_json_object("text", "$.tool_call_id")))
     answer = F.col("role").isin("assistant", "tool") & F.col("held").isNull()
