@@ -23,24 +23,30 @@ def project(paths: DataFrame, keys: Sequence[str] = KEYS, edge_labels: bool = Fa
 def project_last_hop(adj: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
     """The depth-3 signature (simple paths) without enumerating the third hop.
 
-    Two-hop paths are added up by (root, tail, middle label) and meet a histogram of the tail's
-    neighbours; the neighbours that are already on the path, the middle and an adjacent root, are
-    taken off by label. Rows are bounded by vertex pairs times labels instead of by 3-hop paths.
+    Each vertex has one row with the histogram of its neighbours' labels and the neighbours. The
+    two-hop paths of a (root, tail) pair are one row with the middles' labels; it meets the tail's
+    row once and gives all its counts: the second hop, and the third as the tail's histogram for
+    each path, less the neighbours that are already on the path (the middle, and an adjacent root).
+    Rows are bounded by vertex pairs instead of by 3-hop paths.
     """
-    one = adj.groupBy(*keys, F.col("a").alias("root"), F.col("a_label").alias("root_label"), F.lit(1).alias("depth"), F.col("a_label").alias("lab1"), F.col("b_label").alias("lab2")).agg(F.count(F.lit(1)).alias("cnt"))
-    hop = adj.select(*keys, F.col("a").alias("mid"), F.col("b").alias("tail"), F.col("b_label").alias("tail_label"))
-    two = adj.select(*keys, F.col("a").alias("root"), F.col("a_label").alias("root_label"), F.col("b").alias("mid"), F.col("b_label").alias("mid_label")).join(hop, [*keys, "mid"]).where("root <> tail")
-    p2 = two.groupBy(*keys, "root", "root_label", "tail", "tail_label", "mid_label").agg(F.count(F.lit(1)).alias("n"))
-    level2 = p2.groupBy(*keys, "root", "root_label", F.lit(2).alias("depth"), F.col("mid_label").alias("lab1"), F.col("tail_label").alias("lab2")).agg(F.sum("n").alias("cnt"))
-    pairs = p2.groupBy(*keys, "root", "root_label", "tail", "tail_label").agg(F.sum("n").alias("n"))
-    hist = adj.groupBy(*keys, F.col("a").alias("tail"), F.col("b_label").alias("x")).agg(F.count(F.lit(1)).alias("h"))
-    close = adj.select(*keys, F.col("a").alias("root"), F.col("b").alias("tail"))
-    row = [*keys, "root", "root_label", F.col("tail_label").alias("lab1")]
-    gained = pairs.join(hist, [*keys, "tail"]).select(*row, F.col("x").alias("lab2"), (F.col("n") * F.col("h")).alias("cnt"))
-    middle = p2.select(*row, F.col("mid_label").alias("lab2"), (-F.col("n")).alias("cnt"))
-    root = pairs.join(close, [*keys, "root", "tail"], "left_semi").select(*row, F.col("root_label").alias("lab2"), (-F.col("n")).alias("cnt"))
-    level3 = gained.unionByName(middle).unionByName(root).groupBy(*keys, "root", "root_label", F.lit(3).alias("depth"), "lab1", "lab2").agg(F.sum("cnt").alias("cnt")).where("cnt > 0")
-    return one.unionByName(level2).unionByName(level3)
+    step = adj.select(*keys, "a", "b", "a_label", "b_label")
+    by_label = step.groupBy(*keys, "a", "a_label", "b_label").agg(F.count(F.lit(1)).alias("h"), F.collect_list("b").alias("bs"))
+    vertex = by_label.groupBy(*keys, "a", "a_label").agg(F.collect_list(F.struct("b_label", "h")).alias("hist"), F.flatten(F.collect_list("bs")).alias("near"))
+    one = by_label.select(*keys, F.col("a").alias("root"), F.col("a_label").alias("root_label"), F.lit(1).alias("depth"), F.col("a_label").alias("lab1"), F.col("b_label").alias("lab2"), F.col("h").alias("cnt"))
+    # Both hops leave the middle, so the paths of a middle come from its row alone, without a join.
+    out = step.groupBy(*keys, F.col("a").alias("mid"), F.col("a_label").alias("mid_label")).agg(F.collect_list(F.struct("b", "b_label")).alias("ends"))
+    two = out.select(*keys, "mid_label", "ends", F.explode("ends").alias("_x")).select(*keys, "mid_label", F.col("_x.b").alias("root"), F.col("_x.b_label").alias("root_label"), F.explode("ends").alias("_y")).select(*keys, "root", "root_label", F.col("_y.b").alias("tail"), F.col("_y.b_label").alias("tail_label"), "mid_label").where("root <> tail")
+    mids = two.groupBy(*keys, "root", "root_label", "tail", "tail_label", "mid_label").agg(F.count(F.lit(1)).alias("n"))
+    pairs = mids.groupBy(*keys, "root", "root_label", "tail", "tail_label").agg(F.collect_list(F.struct("mid_label", "n")).alias("mids"), F.sum("n").alias("n"))
+    met = pairs.join(vertex.select(*keys, F.col("a").alias("tail"), "hist", "near"), [*keys, "tail"])
+    entry = lambda d, l1, l2, c: F.struct(F.lit(d).alias("depth"), l1.alias("lab1"), l2.alias("lab2"), c.alias("cnt"))
+    tail, n = F.col("tail_label"), F.col("n")
+    second = F.transform("mids", lambda m: entry(2, m["mid_label"], tail, m["n"]))
+    third = F.transform("hist", lambda h: entry(3, tail, h["b_label"], n * h["h"]))
+    middle = F.transform("mids", lambda m: entry(3, tail, m["mid_label"], -m["n"]))
+    back = F.when(F.array_contains("near", F.col("root")), F.array(entry(3, tail, F.col("root_label"), -n))).otherwise(F.array().cast("array<struct<depth:int,lab1:string,lab2:string,cnt:bigint>>"))
+    deep = met.select(*keys, "root", "root_label", F.explode(F.concat(second, third, middle, back)).alias("_e")).groupBy(*keys, "root", "root_label", "_e.depth", "_e.lab1", "_e.lab2").agg(F.sum("_e.cnt").alias("cnt")).where("cnt > 0")
+    return one.unionByName(deep)
 
 
 def project_walks(adj: DataFrame, depth: int = 3, keys: Sequence[str] = KEYS) -> DataFrame:

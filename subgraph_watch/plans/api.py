@@ -25,7 +25,7 @@ class Watch:
     def search(self, edges: DataFrame, keys: Sequence[str] = ("graph_id",)) -> DataFrame:
         """(keys, pattern_id): candidate pairs of a graph database, or of snapshots with keys (stream_id, t)."""
         choice = choose(facts(edges, keys), self.depth) if self.method is None else None
-        how = choice.projection if choice else "last_hop"
+        how = choice.projection if choice else "paths"
         return METHODS[self.method or choice.join](signatures(edges, self.depth, keys, how), self.prepared, keys)
 
     def at(self, changes: DataFrame, t: int) -> DataFrame:

@@ -15,7 +15,7 @@ from ..session import local, session, settle
 from ..sources import generate, tables
 from . import workload
 from .measures import per_tick
-from .planner import signatures
+from .planner import choose, facts, signatures
 
 S = ("stream_id", "t")
 
@@ -33,15 +33,16 @@ def methods(edges: DataFrame, patterns: DataFrame, mined_size: int = 3) -> dict[
     """Each method from edges to candidate pairs; the baselines' indexes are made anew, as on a changing graph they must be."""
     adj, padj = graph.adjacency(edges, S), graph.adjacency(patterns)
     p = joins.prepare(signatures(patterns))
+    how = choose(facts(edges, S)).projection
 
     def mined() -> DataFrame:
         index = baselines.mine_fragments(edges, mined_size, keys=S)
         return baselines.fragment_filter(index, baselines.mine_fragments(patterns, mined_size, support=lambda _: 1), patterns, S)
 
     return {
-        "pairwise": lambda: joins.pairwise(signatures(edges, 3, S), p, S),
-        "cover": lambda: joins.cover(signatures(edges, 3, S), p, S),
-        "witness": lambda: joins.witness(signatures(edges, 3, S), p, S),
+        "pairwise": lambda: joins.pairwise(signatures(edges, 3, S, how), p, S),
+        "cover": lambda: joins.cover(signatures(edges, 3, S, how), p, S),
+        "witness": lambda: joins.witness(signatures(edges, 3, S, how), p, S),
         "path index": lambda: baselines.feature_filter(baselines.path_index(adj, keys=S), baselines.path_index(padj), S, False),
         "fragments of 3": lambda: baselines.feature_filter(baselines.fragments3(adj, S), baselines.fragments3(padj), S, False),
         "mined fragments": mined,

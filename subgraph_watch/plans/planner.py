@@ -12,6 +12,10 @@ from ..operators.pathtree import expand
 from ..operators.signature import project, project_last_hop, project_walks
 
 
+#: Mean degree from which the last-hop form is cheaper than enumerating; on the sparse baskets it took 6.1 s against 5.4 s.
+LAST_HOP_DEGREE = 6.0
+
+
 @dataclass(frozen=True)
 class PlanChoice:
     """``projection``: last_hop, paths or walks; ``join``: cover or witness; ``temporal``: intervals or ticks."""
@@ -38,12 +42,12 @@ def choose(f: GraphFacts, depth: int = 3, rule: str = "simple_vertex", path_budg
     """Walk counts where even pair-wise hops are beyond the budget (a stream may be over-counted); the
     cover join on dense graphs, where an early stop rarely fires, the witness join on sparse ones;
     interval algebra where edges live for long."""
-    exact = "last_hop" if depth == 3 and rule == "simple_vertex" else "paths"
+    exact = "last_hop" if depth == 3 and rule == "simple_vertex" and f.mean_degree >= LAST_HOP_DEGREE else "paths"
     hops = f.edges * max(f.mean_degree, 1.0) ** (depth - 2 if exact == "last_hop" else depth - 1)
     return PlanChoice("walks" if hops > path_budget else exact, "cover" if f.mean_degree >= 4 else "witness", "intervals" if f.mean_life >= 8 else "ticks")
 
 
-def signatures(edges: DataFrame, depth: int = 3, keys: Sequence[str] = KEYS, how: str = "last_hop", rule: str = "simple_vertex", edge_labels: bool = False) -> DataFrame:
+def signatures(edges: DataFrame, depth: int = 3, keys: Sequence[str] = KEYS, how: str = "paths", rule: str = "simple_vertex", edge_labels: bool = False) -> DataFrame:
     adj = adjacency(edges, keys)
     if how == "walks":
         return project_walks(adj, depth, keys)

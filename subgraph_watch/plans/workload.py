@@ -63,9 +63,8 @@ def with_absent_label(patterns: DataFrame) -> DataFrame:
 
 def candidates(edges: DataFrame, patterns: DataFrame, method: str = "cover", depth: int = 3, keys: Sequence[str] = KEYS, rule: str = "simple_vertex", **options) -> DataFrame:
     """(keys, pattern_id) by the signature filter and the named join."""
-    how = "last_hop" if depth == 3 and rule == "simple_vertex" else "paths"
-    p = prepare(signatures(patterns, depth, how=how, rule=rule))
-    return METHODS[method](signatures(edges, depth, keys, how, rule), p, keys, **options)
+    p = prepare(signatures(patterns, depth, rule=rule))
+    return METHODS[method](signatures(edges, depth, keys, rule=rule), p, keys, **options)
 
 
 def depth_sweep(edges: DataFrame, patterns: DataFrame, depths: Sequence[int] = (1, 2, 3, 4), keys: Sequence[str] = KEYS) -> DataFrame:
