@@ -180,7 +180,7 @@ def test_watch_and_sql_front(data):
     assert w.sql(e, "select count(*) c from candidates").first()["c"] == len(want)
     met = w.sql(e, "select distinct s.graph_id, p.sig_id from stream_sig s join pattern_sig p on s.root_label = p.root_label where sig_covers(s.sig, p.sig)")
     assert met.count() > 0
-    assert choose(GraphFacts(10, 8.0, 9)).join == "cover" and choose(GraphFacts(10, 2.0, 3)).join == "witness"
+    assert choose(GraphFacts(10, 8.0, 9)).join == "cover" and choose(GraphFacts(10, 2.0, 3)).projection == "paths"
     assert choose(GraphFacts(10**9, 1e6, 10**7)).projection == "walks"
 
 
