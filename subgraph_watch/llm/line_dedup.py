@@ -1,11 +1,19 @@
-"""Operator 8, line dedup by winnowing over line hashes.
-
-A document is its sequence of line hashes. A gram begins at each line and takes as many lines as
-hold ``GRAM_WORDS`` words. For each line, the least gram among those inside the shortest run of
-lines with ``RUN_WORDS`` words is selected: a run of that many words that two places share has a
-selected gram in both. Places are joined on their selected grams to the gram's first place; the
-match is extended line by line both ways; matched runs of at least ``RUN_WORDS`` words are deleted
-where they come later (by identifier, then line). The first place of a line is never deleted.
+"""Operator 8, line dedup by winnowing over word hashes.
+
+A repeat is a run of ``RUN_WORDS`` words, wherever in a line it begins or ends, that occurs at an
+earlier place (by identifier, then word). All words of all repeats are deleted; the first place of
+a run never is.
+
+A gram begins at each word and has ``GRAM_WORDS`` words. Each run selects the least gram inside it,
+so equal runs select equal grams, and neighbouring runs mostly the same one. Only places whose gram
+occurs more than once are looked at further (a bit table tells the others apart where the texts are
+read again): their runs are grouped by the hash of the whole run, and each but the first of its
+group is deleted. So no pair of places is compared, and a match that
+is too short can't hide another one.
+
+A repeat stays where none of its words begins a line or a sentence, so a period inside one sentence
+isn't a repeat, nor what two versions of one sentence share. Where a repeat takes a single word off the line at its border and is long enough without it, that
+word stays: the neighbours of repeated lines are often equal in one word by chance.
 """
 
 from __future__ import annotations
@@ -13,175 +21,183 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window, functions as F
 
 from .common import narrow, settle, unused
-from .textbatch import mix64, row_words, slabs, span_hash, views
+from .textbatch import mix64, row_words, slabs, span_hash, views, word_spans
 
 GRAM_WORDS, RUN_WORDS = 20, 40
-_STEP = np.uint64(0x9E3779B97F4A7C15)
+_STOPS, _CLOSING = np.frombuffer(b".!?:;", np.uint8), np.frombuffer(b"\"')]", np.uint8)
+#: Bits of the table of repeated grams: eight a gram, within these powers of two. A full table costs shuffle, not results.
+TABLE_BITS = (16, 28)
 _BASE = np.uint64(0xD6E8FEB86659FD93)
 _INVERSE = np.uint64(pow(0xD6E8FEB86659FD93, -1, 1 << 64))
 
 
-def line_table(data: np.ndarray, offsets: np.ndarray, i: int, j: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash of each line, words before each line and in all, first line of each row and the end) of rows [i, j).
+def least_in_windows(values: np.ndarray, width: int) -> np.ndarray:
+    """Place of the least value of each ``width`` neighbours; the rightmost of equal ones."""
+    best, step = np.arange(len(values)), 1
+    while step < width:
+        hop = min(step, width - step)
+        l, r = best[: len(best) - hop], best[hop:]
+        best = np.where(values[l] < values[r], l, r)
+        step += hop
+    return best
 
-    A line's hash is that of its words in order, so blanks don't matter; a line without words has
-    hash 0. A row has one line more than it has line feeds.
+
+def select_runs(words: np.ndarray, bounds: np.ndarray, gram_words: int, run_words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(first run of each selected gram, the gram's hash, start of each run, its hash), rows apart.
+
+    ``words`` are hashes, ``bounds`` the first word of each row and the end. The runs that select a
+    gram at one place are neighbours.
     """
-    buf, s, e, word_bounds = row_words(data, offsets, i, j)
-    words = span_hash(buf, s, e)
-    lo = offsets[i : j + 1] - offsets[i] + np.arange(j - i + 1)  # rows in ``buf``, each with a blank after it
-    is_end = buf == 10
-    is_end[lo[1:] - 1] = True
-    ends = np.flatnonzero(is_end)  # one past the last byte of each line
-    bounds = np.concatenate([[0], np.searchsorted(ends, lo[1:] - 1) + 1])
-    before = np.concatenate([[0], np.searchsorted(s, ends)])
-    count = np.diff(before)
-    full = np.flatnonzero(count)
-    h = np.zeros(len(ends), np.uint64)
-    if len(full):
-        at = np.arange(len(words)) - np.repeat(before[:-1], count)
-        h[full] = mix64(np.add.reduceat(mix64(words + (at.astype(np.uint64) + np.uint64(1)) * _STEP), before[:-1][full])) | np.uint64(1)
-    return h, before, bounds
-
-
-def _range_argmin(values: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
-    """Place of the least value in [first, last] for each pair; the rightmost of equal ones."""
-    best = np.arange(len(values))
-    out = np.zeros(len(first), np.int64)
-    length = last - first + 1
-    level = np.frexp(length.astype(np.float64))[1] - 1
-    step = 1
-    for k in range(int(level.max(initial=-1)) + 1):
-        here = np.flatnonzero(level == k)
-        l, r = best[first[here]], best[last[here] - step + 1]
-        out[here] = np.where(values[l] < values[r], l, r)
-        if step < len(best):
-            l, r = best[:-step], best[step:]
-            best = np.concatenate([np.where(values[l] < values[r], l, r), best[len(best) - step :]])
-        step *= 2
-    return out
-
-
-def select_grams(h: np.ndarray, before: np.ndarray, bounds: np.ndarray, gram_words: int, run_words: int) -> tuple[np.ndarray, np.ndarray]:
-    """(line of each selected gram, its hash), rows apart. Only grams that begin with words are selected."""
-    n = len(h)
-    limit = np.repeat(bounds[1:], np.diff(bounds))  # end of the line's row
-    nonblank = np.flatnonzero(np.diff(before))
-
-    def stops(words: int) -> np.ndarray:
-        """One past the last line of the shortest run of ``words`` words from each line; n + 1 where the row ends first."""
-        stop = np.searchsorted(before, before[:-1] + words)
-        return np.where(stop <= limit, stop, n + 1)
-
-    g_end, r_end = stops(gram_words), stops(run_words)
-    starts = nonblank[g_end[nonblank] <= n]  # lines at which a gram begins
-    if not len(starts):
-        return starts, np.zeros(0, np.uint64)
-    # Hash of the words of lines [a, b) from prefix sums over the lines that have words: polynomial in their order.
-    power, back = (np.concatenate([np.ones(1, np.uint64), np.multiply.accumulate(np.full(len(nonblank), base))]) for base in (_BASE, _INVERSE))
-    prefix = np.concatenate([np.zeros(1, np.uint64), np.cumsum(h[nonblank] * power[:-1])])
-    a, b = np.searchsorted(nonblank, starts), np.searchsorted(nonblank, g_end[starts])
-    # The inverse power takes the place of the gram out of its sum.
-    gram = mix64((prefix[b] - prefix[a]) * back[a] + (b - a).astype(np.uint64))
-    windows = np.flatnonzero(r_end[starts] <= n)
-    if not len(windows):
-        return starts[:0], gram[:0]
-    last = np.searchsorted(g_end[starts], r_end[starts][windows], side="right") - 1
-    chosen = np.unique(_range_argmin(gram, windows, last))
-    return starts[chosen], gram[chosen]
-
-
-def _fingerprints(gram_words: int, run_words: int):
-    """Rows (doc, lines, words, at, gram): a row for each document with a selected gram."""
+    n, none = len(words), np.zeros(0, np.int64)
+    if n < run_words:
+        return none, none.view(np.uint64), none, none.view(np.uint64)
+    power, back = (np.concatenate([np.ones(1, np.uint64), np.multiply.accumulate(np.full(n, base))]) for base in (_BASE, _INVERSE))
+    prefix = np.concatenate([np.zeros(1, np.uint64), np.cumsum(words * power[:-1])])
+
+    def spans(k: int) -> np.ndarray:
+        """Hash of the ``k`` words from each place: polynomial in their order, the place taken out."""
+        return mix64((prefix[k:] - prefix[:-k]) * back[: n + 1 - k] + np.uint64(k))
+
+    gram, run = spans(gram_words), spans(run_words)
+    chosen = least_in_windows(gram, run_words - gram_words + 1)
+    left = np.repeat(bounds[1:], np.diff(bounds))[: len(run)]  # end of the row
+    start = np.flatnonzero(np.arange(len(run)) + run_words <= left)
+    pick = chosen[start]
+    head = np.flatnonzero(np.diff(pick, prepend=-1))
+    return head, gram[pick[head]], start, run[start]
+
+
+def _grams(gram_words: int, run_words: int):
+    """Rows (gram): a row for each place of a selected gram."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            data, offsets = views(batch.column(1))
+            data, offsets = views(batch.column(0))
             for i, j in slabs(offsets):
-                h, before, bounds = line_table(data, offsets, i, j)
-                at, gram = select_grams(h, before, bounds, gram_words, run_words)
-                row = np.searchsorted(bounds, at, side="right") - 1
-                rows = np.unique(row)
-                if not len(rows):
-                    continue
-                n_lines, n_at = np.diff(bounds)[rows], np.bincount(row, minlength=j - i)[rows]
-                take = np.concatenate([np.arange(bounds[r], bounds[r + 1]) for r in rows])
+                buf, s, e, bounds = row_words(data, offsets, i, j)
+                yield pa.record_batch([pa.array(select_runs(span_hash(buf, s, e), bounds, gram_words, run_words)[1].view(np.int64))], names=["gram"])
+
+    return scan
 
-                def lists(values: np.ndarray, sizes: np.ndarray) -> pa.Array:
-                    return pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(values))
 
-                yield pa.record_batch(
-                    [batch.column(0).slice(i, j - i).take(pa.array(rows)), lists(h[take].view(np.int64), n_lines), lists(np.diff(before)[take].astype(np.int32), n_lines), lists((at - bounds[:-1][row]).astype(np.int32), n_at), lists(gram.view(np.int64), n_at)],
-                    names=["doc", "lines", "words", "at", "gram"],
-                )
+def bit_table(grams: DataFrame) -> np.ndarray:
+    """Bits by the head of a gram, set where ``grams`` has one: of all that is distinct, only the table comes to the driver."""
+    power = min(max((8 * grams.count()).bit_length(), TABLE_BITS[0]), TABLE_BITS[1])
+    slot = F.shiftrightunsigned("gram", 64 - power)
+    got = grams.select(slot.alias("s")).selectExpr("shiftright(s, 6) AS w", "shiftleft(1L, int(s & 63)) AS b").groupBy("w").agg(F.bit_or("b").alias("b")).toArrow()
+    table = np.zeros(1 << (power - 6), np.uint64)
+    table[got["w"].to_numpy()] = got["b"].to_numpy().view(np.uint64)
+    return table
 
-    return scan
 
+def is_in(table: np.ndarray, gram: np.ndarray) -> np.ndarray:
+    slot = gram >> np.uint64(64 - (len(table) * 64).bit_length() + 1)
+    return (table[slot >> np.uint64(6)] >> (slot & np.uint64(63))) & np.uint64(1) == 1
 
-def matched_runs(lines: np.ndarray, words: np.ndarray, first: np.ndarray, shift: int, run_words: int) -> list[tuple[int, int]]:
-    """Runs [start, end) of ``lines`` equal to ``first`` ``shift`` lines earlier, of at least ``run_words`` words."""
-    a = max(0, shift)
-    b = min(len(lines), len(first) + shift)
-    if b <= a:
-        return []
-    equal = lines[a:b] == first[a - shift : b - shift]
-    edge = np.flatnonzero(np.diff(np.concatenate([[False], equal, [False]]).view(np.int8)))
-    total = np.concatenate([[0], np.cumsum(words[a:b])])
-    return [(a + int(s), a + int(e)) for s, e in zip(edge[::2], edge[1::2]) if total[e] - total[s] >= run_words]
 
+def _fingerprints(gram_words: int, run_words: int, table):
+    """Rows (doc, version, gram, at, runs): a row for each place of a gram in the broadcast ``table``, with the hashes of the runs from word ``at`` on that select it."""
 
-def _extend(run_words: int):
-    def extend(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            docs, starts, ends = [], [], []
-            cols = [batch.column(k) for k in range(6)]
-            for k in range(batch.num_rows):
-                lines, words, first = (cols[c][k].values.to_numpy() for c in (2, 3, 4))
-                for s, e in matched_runs(lines, words, first, cols[5][k].as_py(), run_words):
-                    docs.append(cols[0][k].as_py())
-                    starts.append(s)
-                    ends.append(e)
-            yield pa.record_batch([pa.array(docs, batch.schema.field(0).type), pa.array(starts, pa.int32()), pa.array(ends, pa.int32())], names=["doc", "start", "end"])
+            data, offsets = views(batch.column(1))
+            for i, j in slabs(offsets):
+                buf, s, e, bounds = row_words(data, offsets, i, j)
+                head, gram, start, run = select_runs(span_hash(buf, s, e), bounds, gram_words, run_words)
+                again = np.flatnonzero(is_in(table.value, gram))
+                if not len(again):
+                    continue
+                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([head, [len(run)]]).astype(np.int32)), pa.array(run.view(np.int64))).take(pa.array(again))
+                head, gram = head[again], gram[again]
+                row = np.searchsorted(bounds, start[head], side="right") - 1
+                doc, version = (batch.column(k).slice(i, j - i).take(pa.array(row)) for k in (0, 2))
+                yield pa.record_batch([doc, version, pa.array(gram.view(np.int64)), pa.array((start[head] - bounds[row]).astype(np.int32)), lists], names=["doc", "version", "gram", "at", "runs"])
 
-    return extend
+    return scan
 
 
 def repeated_runs(docs: DataFrame, gram_words: int = GRAM_WORDS, run_words: int = RUN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc, runs): for each document with repeats, its sorted runs (start, end) of lines to delete."""
+    """(doc, version, runs): for each document with repeats, the first word of each; ``version`` tells texts of one identifier apart."""
     d = narrow(docs, id_col, text_col).where("_0 is not null and _1 is not null")
     id_type = d.schema["_0"].dataType.simpleString()
-    scanned = d.mapInArrow(_fingerprints(gram_words, run_words), f"doc {id_type}, lines array<long>, words array<int>, at array<int>, gram array<long>")
-    # Rows that repeat an identifier are one document: its least text stands for it.
-    table = settle(scanned.groupBy("doc").agg(F.min(F.struct("lines", "words", "at", "gram")).alias("r")).select("doc", "r.*"))
-    places = table.select("doc", F.explode(F.arrays_zip("gram", "at")).alias("p")).select("doc", "p.gram", "p.at")
-    first = places.groupBy("gram").agg(F.min(F.struct("doc", "at")).alias("f"), F.count(F.lit(1)).alias("n")).where("n > 1").select("gram", F.col("f.doc").alias("doc0"), F.col("f.at").alias("at0"))
-    matches = settle(places.join(first, "gram").where("doc <> doc0 or at <> at0").select("doc", "doc0", (F.col("at") - F.col("at0")).alias("shift")).distinct())
-    later = table.select("doc", "lines", "words").join(matches, "doc")
-    both = later.join(table.select(F.col("doc").alias("doc0"), F.col("lines").alias("first")), "doc0").select("doc", "doc0", "lines", "words", "first", "shift")
-    runs = both.mapInArrow(_extend(run_words), f"doc {id_type}, start int, end int")
-    return runs.groupBy("doc").agg(F.sort_array(F.collect_set(F.struct("start", "end"))).alias("runs"))
+    grams = settle(d.select("_1").mapInArrow(_grams(gram_words, run_words), "gram long").groupBy("gram").count().where("count > 1").select("gram"))
+    table = docs.sparkSession.sparkContext.broadcast(bit_table(grams))
+    places = d.select("_0", "_1", F.hash("_1").alias("_2")).mapInArrow(_fingerprints(gram_words, run_words, table), f"doc {id_type}, version int, gram long, at int, runs array<long>")
+    # One exchange by gram serves both windows.
+    again = places.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("gram"))).where("n > 1")
+    each = again.select("doc", "version", "gram", "at", F.posexplode("runs").alias("k", "run")).select("doc", "version", "gram", "run", (F.col("at") + F.col("k")).alias("at"))
+    place = F.struct("doc", "version", "at")
+    first = F.first(place).over(Window.partitionBy("gram", "run").orderBy("doc", "version", "at").rowsBetween(Window.unboundedPreceding, Window.currentRow))
+    later = each.withColumn("f", first).where(F.col("f") != place)
+    return later.groupBy("doc", "version").agg(F.collect_set("at").alias("runs"))
+
+
+def unit_begins(buf: np.ndarray, s: np.ndarray, e: np.ndarray, line: np.ndarray) -> np.ndarray:
+    """Does each word begin a line or a sentence? A sentence ends with a stop, and a closing sign after it or none."""
+    last, before = buf[e - 1], buf[np.maximum(e - 2, 0)]
+    stop = np.isin(last, _STOPS) | (np.isin(last, _CLOSING) & np.isin(before, _STOPS) & (e - s > 1))
+    return np.concatenate([[True], stop[:-1] | (np.diff(line) > 0)])[: len(s)]
+
+
+def without_runs(text: str, runs: np.ndarray, run_words: int) -> str:
+    """``text`` without the words of ``runs``; lines that lose all their words go, other line feeds stay."""
+    raw = text.encode()
+    buf = np.frombuffer(raw, np.uint8)
+    s, e = word_spans(buf)
+    feeds = np.flatnonzero(buf == 10)
+    line = np.searchsorted(feeds, s)
+    gone = np.cumsum(np.bincount(runs, minlength=len(s) + 1) - np.bincount(runs + run_words, minlength=len(s) + 1))[:-1] > 0
+    begins = unit_begins(buf, s, e, line)
+    rim = np.flatnonzero(np.diff(np.concatenate([[False], gone, [False]]).view(np.int8)))
+    for a, b in zip(rim[::2], rim[1::2]):
+        if not begins[a:b].any():
+            gone[a:b] = False
+            continue
+        if b - a > run_words and 0 < a and line[a - 1] == line[a] != line[a + 1]:
+            gone[a], a = False, a + 1
+        if b - a > run_words and b < len(s) and line[b] == line[b - 1] != line[b - 2]:
+            gone[b - 1] = False
+    if not gone.any():
+        return text
+    out, first = [], np.searchsorted(line, np.arange(len(feeds) + 2))
+    for k, (lo, hi) in enumerate(zip([0, *(feeds + 1)], [*feeds, len(raw)])):
+        a, b = first[k], first[k + 1]
+        mine = gone[a:b]
+        if a == b:
+            if not (0 < a < len(s) and gone[a - 1] and gone[a]):
+                out.append(raw[lo:hi])
+        elif not mine.all():
+            edge = np.flatnonzero(np.diff(np.concatenate([[True], mine, [True]]).view(np.int8)))
+            out.append(b" ".join(raw[lo if i == 0 else s[a + i] : hi if a + j == b else e[a + j - 1]] for i, j in zip(edge[::2], edge[1::2])))
+    return b"\n".join(out).decode()
 
 
 def line_dedup(docs: DataFrame, gram_words: int = GRAM_WORDS, run_words: int = RUN_WORDS, id_col: str = "doc_id", text_col: str = "text", drop_emptied: bool = False) -> DataFrame:
-    """``docs``, all columns, with the later repeated runs of lines taken out of the text.
+    """``docs``, all columns, with the later places of repeated runs of words taken out of the text.
 
     Every row stays (a text may become empty), unless ``drop_emptied`` asks that documents whose
     words have all gone go too. Null identifiers, null and empty texts pass unchanged. Rows that
-    repeat an identifier are one document and lose the same lines.
+    repeat an identifier and a text are one document.
     """
-    return _without(docs, settle(repeated_runs(docs, gram_words, run_words, id_col, text_col)), id_col, text_col, drop_emptied)
+    return _without(docs, settle(repeated_runs(docs, gram_words, run_words, id_col, text_col)), run_words, id_col, text_col, drop_emptied)
 
 
-def _without(docs: DataFrame, runs: DataFrame, id_col: str, text_col: str, drop_emptied: bool) -> DataFrame:
+def _without(docs: DataFrame, runs: DataFrame, run_words: int, id_col: str, text_col: str, drop_emptied: bool) -> DataFrame:
     text = F.col(f"`{text_col}`")
-    doc, cut, new = unused(docs, "_doc", "_cut", "_new")
-    mine = runs.select(F.col("doc").alias(doc), F.col("runs").alias(cut)).hint("shuffle_hash")
-    kept = F.filter(F.split(text, "\n", -1), lambda line, k: ~F.exists(F.col(cut), lambda r: (k >= r["start"]) & (k < r["end"])))
-    joined = docs.join(mine, F.col(f"`{id_col}`") == F.col(doc), "left").withColumn(new, F.when(F.col(cut).isNull(), text).otherwise(F.array_join(kept, "\n")))
+    doc, version, cut, new = unused(docs, "_doc", "_version", "_cut", "_new")
+
+    @F.pandas_udf("string")
+    def cleaned(texts: pd.Series, cuts: pd.Series) -> pd.Series:
+        return pd.Series([None if c is None else without_runs(t, np.asarray(c), run_words) for t, c in zip(texts, cuts)], dtype=object)
+
+    mine = runs.select(F.col("doc").alias(doc), F.col("version").alias(version), F.col("runs").alias(cut)).hint("shuffle_hash")
+    # Only texts with repeats travel to Python.
+    joined = docs.join(mine, (F.col(f"`{id_col}`") == F.col(doc)) & (F.hash(text) == F.col(version)), "left").withColumn(new, F.coalesce(cleaned(F.when(F.col(cut).isNotNull(), text), F.col(cut)), text))
     if drop_emptied:
         joined = joined.where(F.col(cut).isNull() | F.col(new).rlike("[^ \\t\\n\\r\\f]"))
     return joined.select(*[F.col(new).alias(text_col) if c == text_col else F.col(f"`{c}`") for c in docs.columns])

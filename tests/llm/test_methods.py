@@ -327,6 +327,22 @@ def test_a_shared_run_is_always_found(spark):
         assert block in got[0] and not any(block in got[d] for d in range(1, 12))
 
 
+def test_passages_that_begin_and_end_inside_lines_go(spark):
+    rng = random.Random(7)
+    word = lambda: "".join(rng.choice("abcdefghijklm") for _ in range(6))
+    passage = [word() for _ in range(55)]
+    texts = {}
+    for d in range(8):
+        lines = [[word() for _ in range(rng.randint(1, 30))] for _ in range(3)]
+        lines[1] += passage[:27]
+        lines[2] = passage[27:] + lines[2]
+        texts[d] = "\n".join(" ".join(x) for x in lines)
+    got = {r["doc_id"]: r["text"] for r in line_dedup.line_dedup(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert got[0] == texts[0]
+    for d in range(1, 8):
+        assert got[d] == "\n".join(" ".join(w for w in x.split() if w not in passage) for x in texts[d].split("\n"))
+
+
 # --- chats --------------------------------------------------------------------------------------
 
 
