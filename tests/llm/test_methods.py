@@ -343,6 +343,34 @@ def test_passages_that_begin_and_end_inside_lines_go(spark):
         assert got[d] == "\n".join(" ".join(w for w in x.split() if w not in passage) for x in texts[d].split("\n"))
 
 
+def naive_runs(texts, run_words):
+    """Words left of each text when every run of ``run_words`` words that occurs earlier goes, by a dictionary of all runs."""
+    first, left = {}, {}
+    for d in sorted(texts):
+        words = texts[d].split()
+        gone = set()
+        for i in range(len(words) - run_words + 1):
+            if first.setdefault(tuple(words[i : i + run_words]), (d, i)) != (d, i):
+                gone |= set(range(i, i + run_words))
+        left[d] = [w for k, w in enumerate(words) if k not in gone]
+    return left
+
+
+def test_stock_lines_of_earlier_documents_hide_no_repeat(spark):
+    rng = random.Random(3)
+    line = lambda n: " ".join("".join(rng.choice("abcdefghijklm") for _ in range(6)) for _ in range(n))
+    for n_lines, size, stock in ((4, 13, 3), (5, 12, 3), (3, 19, 2)):
+        texts = {}
+        for c in range(20):
+            passage = [line(size) for _ in range(n_lines)]
+            at = rng.randint(0, n_lines - stock)
+            for k, held in enumerate((passage[at : at + stock - 1], passage[at + 1 : at + stock], passage, passage)):
+                texts[100 * k + c] = "\n".join([line(rng.randint(2, 9)), *held, line(rng.randint(2, 9))])
+        got = {r["doc_id"]: r["text"] for r in line_dedup.line_dedup(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+        assert {d: t.split() for d, t in got.items()} == naive_runs(texts, 40)
+
+
+
 # --- chats --------------------------------------------------------------------------------------
 
 
