@@ -2,13 +2,16 @@
 
 Calls and results are hash-joined by identifier; a conversation's calls are put in topological order
 of what they depend on; their arguments are validated against the tools' schemas; and the whole is
-serialised as canonical JSON (sorted keys, no blanks, UTF-8, shortest numbers).
+serialised as canonical JSON: keys sorted by code point (of equal ones the last stands), no blanks,
+UTF-8, numbers in their shortest form (whole ones without point or exponent below 10^21, zero
+without sign), and U+FFFD for half of a surrogate pair.
 
 A message may hold calls itself, as a JSON object with ``tool_calls`` (id, name, arguments,
 depends_on), and a message of role ``tool`` the result, as one with ``tool_call_id`` and
 ``content``. In plain conversations each turn that isn't an answer is a call of the tool named like
 its role, with the text as argument, that depends on the call before it; an assistant's turn is the
-result of the latest call before it.
+result of the latest call before it. Made identifiers are the turn, then ``.1``, ``.2`` for further
+messages of the turn, and ``#k`` for calls of a message that have none; they never meet given ones.
 """
 
 from __future__ import annotations
@@ -27,17 +30,63 @@ SCHEMAS = {"user": _TEXT, "system": _TEXT}
 _CALLS = "tool_calls array<struct<id string, name string, arguments string, depends_on array<string>>>"
 _TYPES = {"object": dict, "array": list, "string": str, "boolean": bool, "null": type(None)}
 LINKED = "n_calls int, n_unanswered int, n_invalid int, n_orphans int, n_cyclic int, json string"
+#: Levels of nesting beyond which arguments stay text.
+NESTING = 100
+_quoted = json.encoder.JSONEncoder(ensure_ascii=False).encode
 
 
-def canonical(value) -> str:
-    return json.dumps(value, sort_keys=True, separators=(",", ":"), ensure_ascii=False, allow_nan=False)
+def whole_text(text: str) -> str:
+    """``text`` with surrogate pairs joined and halves of them replaced, so that it can be written as UTF-8."""
+    return text if text.isascii() else text.encode("utf-16-le", "surrogatepass").decode("utf-16-le", "replace")
+
+
+def _number(value: int | float) -> str:
+    if isinstance(value, int):
+        return str(value)
+    if value != value or value in (float("inf"), float("-inf")):
+        raise ValueError("not a finite number")
+    if value.is_integer() and abs(value) < 1e21:
+        return str(int(value))
+    digits, _, power = repr(value).partition("e")
+    return f"{digits}e{power[0]}{power[1:].lstrip('0')}" if power else digits
+
+
+def canonical(value, room: int = NESTING + 20) -> str:
+    """The canonical JSON of ``value``; ValueError where it has none or nests deeper than ``room``."""
+    if room < 0:
+        raise ValueError("too deep")
+    if isinstance(value, str):
+        return _quoted(whole_text(value))
+    if value is None or isinstance(value, bool):
+        return {None: "null", True: "true", False: "false"}[value]
+    if isinstance(value, (int, float)):
+        return _number(value)
+    if isinstance(value, dict):
+        whole = {whole_text(k): v for k, v in value.items()}
+        return "{" + ",".join(f"{_quoted(k)}:{canonical(whole[k], room - 1)}" for k in sorted(whole)) + "}"
+    if isinstance(value, (list, tuple)):
+        return "[" + ",".join(canonical(v, room - 1) for v in value) + "]"
+    return _quoted(str(value))  # identifiers of other types, such as dates
+
+
+def arguments_of(text: str | None):
+    """(arguments, error): the parsed text, or the text itself and why it can't be parsed."""
+    if text is None:
+        return None, None
+    try:
+        value = json.loads(text)
+        canonical(value, NESTING)
+        return value, None
+    except (ValueError, RecursionError) as e:
+        return text, "$: too deep" if isinstance(e, RecursionError) or str(e) == "too deep" else "$: not JSON"
 
 
 def violations(value, schema: dict, path: str = "$") -> list[str]:
     """What in ``value`` breaks ``schema``: type, enum, required, properties, additionalProperties, items and bounds."""
     want = schema.get("type")
     number = isinstance(value, (int, float)) and not isinstance(value, bool)
-    if want and not (number if want == "number" else number and float(value).is_integer() if want == "integer" else isinstance(value, _TYPES[want])):
+    whole = number and (isinstance(value, int) or value.is_integer())
+    if want and not (number if want == "number" else whole if want == "integer" else isinstance(value, _TYPES[want])):
         return [f"{path}: not {want}"]
     bad = []
     if "enum" in schema and value not in schema["enum"]:
@@ -69,9 +118,9 @@ def violations(value, schema: dict, path: str = "$") -> list[str]:
 def topological(calls: list[dict]) -> tuple[list[dict], list[dict]]:
     """(calls after all that they depend on, the earliest place first among the free; calls on or behind a cycle).
 
-    Dependences on calls that aren't there are no obstacle.
+    Dependences on calls that aren't there, and null ones, are no obstacle.
     """
-    at = {c["id"]: k for k, c in enumerate(calls)}
+    at = {c["key"]: k for k, c in enumerate(calls)}
     waits, frees = [0] * len(calls), [[] for _ in calls]
     for k, c in enumerate(calls):
         for d in set(c["depends_on"] or []):
@@ -90,76 +139,86 @@ def topological(calls: list[dict]) -> tuple[list[dict], list[dict]]:
     return order, [calls[k] for k in range(len(calls)) if waits[k]]
 
 
+def _name_of(key: str) -> str:
+    return key[2:]
+
+
 def format_conversation(conv, rows: list[dict], schemas: dict[str, dict]) -> tuple[int, int, int, int, int, str]:
     """Counts and the canonical JSON of one conversation from its linked rows, in order of place."""
-    calls, orphans, invalid, unanswered = [], [], 0, 0
-    for r in rows:
-        if r["name"] is None and r["call_pos"] is None:
-            orphans.append({"content": r["content"], "id": r["id"]})
-        else:
-            calls.append(r)
+    calls = [r for r in rows if r["kind"] == "call"]
     order, cyclic = topological(calls)
-    stuck = {c["id"] for c in cyclic}
+    stuck = {c["key"] for c in cyclic}
+    invalid = unanswered = 0
     out = []
     for c in order + cyclic:
-        try:
-            args = json.loads(c["arguments"]) if c["arguments"] is not None else None
-            errors = violations(args, schemas[c["name"]]) if c["name"] in schemas else ["$: no schema"]
-            canonical(args)
-        except ValueError:
-            args, errors = c["arguments"], ["$: not JSON"]
+        args, wrong = arguments_of(c["arguments"])
+        errors = [wrong] if wrong else violations(args, schemas[c["name"]]) if c["name"] in schemas else ["$: no schema"]
         invalid += bool(errors)
-        unanswered += not c["answered"]
-        entry = {"arguments": args, "depends_on": sorted(set(c["depends_on"] or [])), "id": c["id"], "name": c["name"], "result": c["content"]}
+        results = c["contents"] or []
+        unanswered += not results
+        entry = {"arguments": args, "depends_on": sorted({_name_of(d) for d in c["depends_on"] or [] if d is not None}), "id": _name_of(c["key"]), "name": c["name"], "result": results[0]["content"] if results else None}
+        if len(results) > 1:
+            entry["further_results"] = [r["content"] for r in results[1:]]
         if errors:
             entry["errors"] = errors
-        if c["id"] in stuck:
+        if c["key"] in stuck:
             entry["cyclic"] = True
         out.append(entry)
     body = {"calls": out, "conversation": conv}
-    if orphans:
-        body["orphans"] = orphans
-    return len(calls), unanswered, invalid, len(orphans), len(cyclic), canonical(body)
+    orphans = [{"content": x["content"], "id": _name_of(r["key"])} for r in rows if r["kind"] == "orphan" for x in r["contents"]]
+    again = [{"arguments": arguments_of(r["arguments"])[0], "id": _name_of(r["key"]), "name": r["name"]} for r in rows if r["kind"] == "again"]
+    notes = [{"content": r["arguments"], "id": _name_of(r["key"]), "role": r["name"]} for r in rows if r["kind"] == "note"]
+    body |= {k: v for k, v in (("orphans", orphans), ("repeated_calls", again), ("messages", notes)) if v}
+    return len(calls), unanswered, invalid + len(again), len(orphans), len(cyclic), canonical(body)
+
 
+def calls_and_results(messages: DataFrame, conv_col: str, turn_col: str, role_col: str, text_col: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Calls (conv, pos, k, key, name, arguments, depends_on), results (conv, pos, key, content) and further texts (as calls).
 
-def calls_and_results(messages: DataFrame, conv_col: str, turn_col: str, role_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
-    """(conv, id, pos, name, arguments, depends_on) and (conv, id, pos, content) of the messages."""
-    # One exchange by conversation serves the deduplication, the windows and both aggregations.
-    m = narrow(messages, conv_col, turn_col, role_col, text_col).repartition("_0").select(F.col("_0").alias("conv"), F.col("_1").cast("long").alias("turn"), F.coalesce(F.col("_2").cast("string"), F.lit("unknown")).alias("role"), F.col("_3").alias("text")).distinct()
+    A key is ``x:`` and a given identifier, ``g:`` and a made one, or ``o:`` and that of an answer to nothing.
+    """
+    # One exchange by conversation and one sort serve the deduplication, the windows and both aggregations.
+    m = narrow(messages, conv_col, turn_col, role_col, text_col).repartition("_0").select(F.col("_0").alias("conv"), F.col("_1").cast("long").alias("turn"), F.coalesce(F.col("_2").cast("string"), F.lit("unknown")).alias("role"), F.col("_3").cast("string").alias("text")).distinct()
     held = m.withColumn("held", F.when(F.ltrim("text").startswith("{") & F.col("text").contains('"tool_calls"'), F.from_json("text", _CALLS)["tool_calls"]))
     held = held.withColumn("link", F.when(F.col("role") == "tool", F.get_json_object("text", "$.tool_call_id")))
-    answer = F.col("role").isin("assistant", "tool") & F.col("held").isNull()
-    mark = held.withColumn("own", F.when(~answer & F.col("held").isNull(), F.coalesce(F.col("turn").cast("string"), F.lit("?"))))
-    before = Window.partitionBy("conv").orderBy(F.col("turn").asc_nulls_last(), F.when(F.col("role").isin("assistant", "tool"), 1).otherwise(0), "role", "text")
-    placed = mark.withColumn("prev", F.last("own", ignorenulls=True).over(before.rowsBetween(Window.unboundedPreceding, -1)))
-    plain = placed.where("own is not null").select("conv", F.col("own").alias("id"), "turn", F.lit(0).alias("k"), F.col("role").alias("name"), F.to_json(F.struct("text")).alias("arguments"), F.when(F.col("prev").isNotNull() & (F.col("prev") != F.col("own")), F.array("prev")).alias("depends_on"))
-    inner = placed.where("held is not null").select("conv", "turn", F.posexplode("held").alias("k", "c")).select("conv", F.coalesce("c.id", F.concat(F.lit("?"), F.col("k"))).alias("id"), "turn", "k", "c.name", "c.arguments", "c.depends_on")
-    calls = plain.unionByName(inner)
-    results = placed.where(answer).select("conv", F.coalesce("link", "prev", F.lit("?")).alias("id"), "turn", F.coalesce(F.when(F.col("link").isNotNull(), F.get_json_object("text", "$.content")), "text").alias("content"))
-    return calls, results
+    replies = F.col("role").isin("assistant", "tool")
+    answer = replies & F.col("held").isNull()
+    in_turns = Window.partitionBy("conv").orderBy(F.col("turn").asc_nulls_last())
+    in_order = Window.partitionBy("conv").orderBy(F.col("turn").asc_nulls_last(), F.when(replies, 1).otherwise(0), "role", "text")
+    placed = held.withColumn("pos", F.row_number().over(in_order).cast("long")).withColumn("_j", F.col("pos") - F.rank().over(in_turns))
+    placed = placed.withColumn("label", F.concat(F.coalesce(F.col("turn").cast("string"), F.lit("?")), F.when(F.col("_j") > 0, F.concat(F.lit("."), F.col("_j").cast("string"))).otherwise(F.lit(""))))
+    placed = placed.withColumn("own", F.when(~answer & F.col("held").isNull(), F.concat(F.lit("g:"), "label")))
+    placed = placed.withColumn("prev", F.last("own", ignorenulls=True).over(in_order.rowsBetween(Window.unboundedPreceding, -1)))
+    plain = placed.where("own is not null").select("conv", "pos", F.lit(0).alias("k"), F.col("own").alias("key"), F.col("role").alias("name"), F.to_json(F.struct("text")).alias("arguments"), F.when(F.col("prev").isNotNull(), F.array("prev")).alias("depends_on"))
+    given = lambda c: F.concat(F.lit("x:"), c)
+    inner = placed.where("held is not null").select("conv", "pos", "label", F.posexplode("held").alias("k", "c")).select("conv", "pos", "k", F.coalesce(given(F.col("c.id")), F.concat(F.lit("g:"), "label", F.lit("#"), F.col("k").cast("string"))).alias("key"), "c.name", "c.arguments", F.transform("c.depends_on", given).alias("depends_on"))
+    beside = placed.where("held is not null").select("conv", "pos", F.lit(-1).alias("k"), F.concat(F.lit("g:"), "label").alias("key"), F.col("role").alias("name"), F.get_json_object("text", "$.content").alias("arguments"), F.lit(None).cast("array<string>").alias("depends_on"), "held").where("arguments is not null or size(held) = 0").drop("held")
+    results = placed.where(answer).select("conv", "pos", F.coalesce(given(F.col("link")), F.col("prev"), F.concat(F.lit("o:"), "label")).alias("key"), F.when(F.col("link").isNotNull(), F.get_json_object("text", "$.content")).otherwise(F.col("text")).alias("content"))
+    return plain.unionByName(inner), results, beside
 
 
-def link_calls(calls: DataFrame, results: DataFrame) -> DataFrame:
-    """Calls with the first result of their identifier, and results without a call, hash-joined.
+def link_calls(calls: DataFrame, results: DataFrame, beside: DataFrame) -> DataFrame:
+    """(conv, pos, k, kind, key, name, arguments, depends_on, contents): calls with all results of their key, hash-joined.
 
-    Of calls that repeat an identifier within a conversation, the first stands.
+    ``kind``: ``call``; ``again`` for a call whose key an earlier one has (that one gets the results);
+    ``orphan`` for results without a call; ``note`` for a text beside calls.
     """
-    place = F.struct(F.coalesce("turn", F.lit((1 << 63) - 1)).alias("turn"), F.col("k"), F.struct("name", "arguments", "depends_on").alias("c"))
-    one = calls.groupBy("conv", "id").agg(F.min(place).alias("p")).select("conv", "id", "p.turn", "p.k", "p.c.*")
-    res = results.groupBy(F.col("conv").alias("r_conv"), F.col("id").alias("r_id")).agg(F.min(F.struct(F.coalesce("turn", F.lit((1 << 63) - 1)).alias("turn"), "content")).alias("r"))
-    joined = one.join(res.hint("shuffle_hash"), F.col("conv").eqNullSafe(F.col("r_conv")) & (F.col("id") == F.col("r_id")), "full_outer")
-    return joined.select(
-        F.when(F.col("id").isNull(), F.col("r_conv")).otherwise(F.col("conv")).alias("conv"),
-        F.coalesce("id", "r_id").alias("id"),
-        F.coalesce("turn", "r.turn").alias("pos"),
+    again = F.row_number().over(Window.partitionBy("conv", "key").orderBy("pos", "k")) > 1
+    one = calls.withColumn("again", again).select("conv", "pos", "k", "key", "name", "arguments", "depends_on", "again", F.when(~F.col("again"), F.col("key")).alias("c_key"))
+    res = results.groupBy(F.col("conv").alias("r_conv"), F.col("key").alias("r_key")).agg(F.sort_array(F.collect_list(F.struct("pos", "content"))).alias("contents"))
+    joined = one.join(res.hint("shuffle_hash"), F.col("conv").eqNullSafe(F.col("r_conv")) & (F.col("c_key") == F.col("r_key")), "full_outer")
+    linked = joined.select(
+        F.when(F.col("key").isNull(), F.col("r_conv")).otherwise(F.col("conv")).alias("conv"),
+        F.coalesce("pos", F.col("contents")[0]["pos"]).alias("pos"),
         F.coalesce("k", F.lit(0)).alias("k"),
-        F.col("turn").alias("call_pos"),
+        F.when(F.col("key").isNull(), "orphan").when(F.col("again"), "again").otherwise("call").alias("kind"),
+        F.coalesce("key", "r_key").alias("key"),
         "name",
         "arguments",
         "depends_on",
-        F.col("r.content").alias("content"),
-        F.col("r_id").isNotNull().alias("answered"),
+        "contents",
     )
+    return linked.unionByName(beside.withColumn("kind", F.lit("note")), allowMissingColumns=True)
 
 
 def format_chats(messages: DataFrame, schemas: dict[str, dict] | None = None, conv_col: str = "conv_id", turn_col: str = "turn", role_col: str = "role", text_col: str = "text") -> DataFrame:
@@ -168,7 +227,11 @@ def format_chats(messages: DataFrame, schemas: dict[str, dict] | None = None, co
     Null conversation identifiers form one conversation; null turns come last; a null role is
     ``unknown``; a null text is a missing argument (invalid) or a null result; an empty text breaks
     the default schemas. Repeated rows count once. Calls on a cycle come last, flagged. A tool
-    without a schema is invalid. Empty input gives no rows.
+    without a schema is invalid, and so are arguments that aren't JSON or nest deeper than
+    ``NESTING``, which stay text. No message is lost: a call keeps all its results in order, answers
+    to nothing are ``orphans``, a call that repeats an identifier is among ``repeated_calls``
+    (invalid), and a text beside ``tool_calls``, or a message with an empty list of them, is among
+    ``messages``. Null dependences are left out. Empty input gives no rows.
     """
     rules = SCHEMAS if schemas is None else schemas
     linked = link_calls(*calls_and_results(messages, conv_col, turn_col, role_col, text_col))
@@ -198,5 +261,5 @@ def format_chats(messages: DataFrame, schemas: dict[str, dict] | None = None, co
             done.append((conv, *format_conversation(conv, rows, rules)))
             yield flush()
 
-    ordered = linked.repartition("conv").sortWithinPartitions("conv", "pos", "k", "id")
+    ordered = linked.repartition("conv").sortWithinPartitions("conv", "pos", "k", "key")
     return ordered.mapInArrow(write, f"conv_id {id_type}, {LINKED}")
