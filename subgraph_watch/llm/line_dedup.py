@@ -182,7 +182,7 @@ def repeated_runs(docs: DataFrame, gram_words: int = GRAM_WORDS, run_words: int
     keys = found.select("version", F.explode("open").alias("o")).select(_key_of(F.col("o.cell"), F.col("o.place"), F.col("version")).alias("key"))
     table = docs.sparkSession.sparkContext.broadcast(bit_table(keys))
     opened = d.mapInArrow(_runs(gram_words, run_words, table), f"doc {id_type}, version int, gram long, at int, runs array<long>")
-    each = opened.select("doc", "version", "gram", "at", F.posexplode("runs").alias("k", "run")).select("doc", "version", "gram", "run", F.expr("shiftleft(cast(at + k as bigint), 8) | 1L").alias("place"))
+    each = opened.repartition("gram").select("doc", "version", "gram", "at", F.posexplode("runs").alias("k", "run")).select("doc", "version", "gram", "run", F.expr("shiftleft(cast(at + k as bigint), 8) | 1L").alias("place"))
     later = each.withColumn("r", F.rank().over(Window.partitionBy("gram", "run").orderBy(*place))).where("r > 1")
     cuts = found.select("doc", "version", "cuts").where("size(cuts) > 0").unionByName(later.groupBy("doc", "version").agg(F.collect_set("place").alias("cuts")))
     return cuts.groupBy("doc", "version").agg(F.flatten(F.collect_list("cuts")).alias("cuts"))
