@@ -2,26 +2,48 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 
 def checkpoint_dir(spark: SparkSession) -> str:
-    """The session's shared checkpoint folder; one of our own only where the cluster names none."""
+    """The session's shared checkpoint folder. Only a local master may do without: it gets one of its own, which goes when the driver ends."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         named = spark.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="ckpt-"))
+        if not named:
+            if not (sc.master == "local" or sc.master.startswith("local[")):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+            named = tempfile.mkdtemp(prefix="ckpt-")
+            atexit.register(shutil.rmtree, named, ignore_errors=True)
+        sc.setCheckpointDir(named)
     return sc.getCheckpointDir()
 
 
+def drop_folder(spark: SparkSession, path: str) -> None:
+    """Delete a folder of ours on whatever file system it lies."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
 def settle(df: DataFrame) -> DataFrame:
     """Cut the lineage with a reliable checkpoint, so that a lost executor costs no recomputation."""
     checkpoint_dir(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
+#: Rows up to which a settled table is broadcast.
+BROADCAST_ROWS = 200_000
+
+
+def few(settled: DataFrame) -> DataFrame:
+    """``settled`` with a hint to broadcast it if it has few rows; else the planner joins it as it finds best."""
+    return F.broadcast(settled) if settled.count() <= BROADCAST_ROWS else settled
+
+
 def narrow(docs: DataFrame, *columns: str) -> DataFrame:
     """Only the named columns, renamed ``_0, _1, ...``: further columns can't clash with ours."""
     return docs.select(*[F.col(f"`{c}`").alias(f"_{i}") for i, c in enumerate(columns)])
