@@ -19,7 +19,7 @@ import pyarrow as pa
 import tiktoken
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .bpe import DEFAULT_TOKENIZER, PRETOKEN, Memo, pattern, read_ranks
+from .bpe import DEFAULT_TOKENIZER, PRETOKEN, Memo, merged_symbols, pattern, read_ranks
 from .common import narrow
 
 CHUNK, OVERLAP = 1 << 15, 1 << 10
@@ -46,25 +46,30 @@ def stitch(text: str, chunks: list[list[int]], find) -> list[int]:
     for later in chunks[1:]:
         if not later:
             continue
-        while True:
-            # The first boundary in common: candidates are those of the earlier chunks from the later one's start on.
-            k = bisect_left(true, later[0])
-            at = None
-            for b in true[k:]:
-                j = bisect_left(later, b)
-                if j < len(later) and later[j] == b:
-                    at = b
+        # The first boundary in common: candidates are those of the earlier chunks from the later one's start on.
+        k, j = bisect_left(true, later[0]), 0
+        while k < len(true) and j < len(later) and true[k] != later[j]:
+            if true[k] < later[j]:
+                k += 1
+            else:
+                j += 1
+        if k == len(true) or j == len(later):
+            # None in the overlap: read on from the last sure boundary, one pre-token at a time, until one is met.
+            k, at = len(true), true[-1] if true else 0
+            while at <= later[-1]:
+                m = next(find(text, at), None)
+                if m is None or m.end() >= len(text):
+                    return true + [len(text)] if not true or true[-1] != len(text) else true
+                at = m.end()
+                j = bisect_left(later, at)
+                if j < len(later) and later[j] == at:
                     break
-            if at is not None:
-                true = true[: bisect_left(true, at)] + later[bisect_left(later, at) :]
-                break
-            # None in the overlap: read on from the last sure boundary, one pre-token at a time.
-            m = next(find(text, true[-1] if true else 0), None)
-            if m is None or m.end() >= len(text):
-                return true + [len(text)] if not true or true[-1] != len(text) else true
-            true.append(m.end())
-            if m.end() > later[-1]:
-                break
+                true.append(at)
+                k += 1
+            else:
+                continue
+        del true[k:]
+        true.extend(later[j:])
     return true
 
 
@@ -76,16 +81,24 @@ def cut(text: str, chunk: int, overlap: int) -> Iterator[tuple[int, str, bool]]:
         yield start, text[start : start + chunk + (0 if last else overlap)], last
 
 
-#: Pre-tokens whose identifiers a worker keeps; the native merge of another takes about a microsecond.
+#: Pre-tokens whose identifiers a worker keeps; the merge of another takes a few microseconds.
 CODEC_MEMO = 150_000
+#: Characters from which a pre-token is merged by our own heap, whose time grows with n log n.
+LONG_PIECE = 64
 
 
 class Codec:
-    """Encodes pre-tokens to identifiers and back; one for a worker. Single pieces are merged natively."""
+    """Encodes pre-tokens to identifiers and back; one for a worker.
+
+    Short pre-tokens are merged by the public ``encode_ordinary`` of a byte-pair library over the
+    same ranks and pattern (a pre-token by itself is one pre-token there too), which takes a tenth
+    of the time; long ones by ``merged_symbols``. Both give the same identifiers.
+    """
 
     def __init__(self, ranks: dict[bytes, int], pretoken: str = PRETOKEN) -> None:
         self.find = pattern(pretoken)
-        self.merge = tiktoken.Encoding("pieces", pat_str=pretoken, mergeable_ranks=ranks, special_tokens={})._core_bpe.encode_single_piece
+        self.ranks = ranks
+        self.merge = tiktoken.Encoding("pieces", pat_str=pretoken, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
         self.memo = Memo(self.encode_piece, CODEC_MEMO)
         size = max(ranks.values(), default=-1) + 1
         self.bytes_of: list[bytes] = [b""] * size
@@ -93,7 +106,11 @@ class Codec:
             self.bytes_of[rank] = token
 
     def encode_piece(self, piece: str) -> tuple[int, ...]:
-        return tuple(self.merge(piece.encode()))
+        if len(piece) < LONG_PIECE:
+            return tuple(self.merge(piece))
+        raw = piece.encode()
+        starts = [*merged_symbols(raw, self.ranks), len(raw)]
+        return tuple(self.ranks[raw[a:b]] for a, b in zip(starts, starts[1:]))
 
     def encode_pieces(self, pieces: list[str]) -> np.ndarray:
         return np.fromiter(chain.from_iterable(map(self.memo.__getitem__, pieces)), np.int32)
