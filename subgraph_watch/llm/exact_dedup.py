@@ -5,12 +5,14 @@ each row is compared in full with its neighbours; of equal rows the smallest ide
 
 The splitters are drawn over (first 64 bytes, hash of all bytes) instead of whole texts. They stay
 small whatever the texts are, and a head that many texts share is cut by the hash, so it makes no
-hot partition. The comparison itself is over all bytes, so no hash collision merges two texts.
+hot partition. The comparison itself is over all bytes, so no hash collision merges two texts. The
+sorted rows are read one by one and compared with the group before them, so a text with very many
+copies costs time, not memory.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from .common import narrow, unused
 
@@ -35,14 +37,10 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     head = F.coalesce(F.substring(F.col("_t").cast("binary"), 1, SPLITTER_BYTES), F.lit("").cast("binary"))
     lone = F.when(F.col("_t").isNull(), F.col("_0"))
     keyed = d.select("_0", "_t", head.alias("_head"), F.when(F.col("_t").isNull(), F.xxhash64("_0")).otherwise(F.xxhash64("_t")).alias("_h"), lone.alias("_lone"))
-    group = Window.partitionBy("_head", "_h", "_t", "_lone")
-    return (
-        keyed.repartitionByRange("_head", "_h")
-        .withColumn("_n", F.row_number().over(group.orderBy(F.col("_0").asc_nulls_last())))
-        .withColumn("n_copies", F.count(F.lit(1)).over(group))
-        .where("_n = 1")
-        .select(F.col("_0").alias("doc_id"), "n_copies")
-    )
+    # A least struct can't be kept in a hash table's row, so both halves of the aggregation read the sorted rows one after the other.
+    least = F.min(F.struct(F.col("_0").isNull().alias("none"), F.col("_0").alias("id")))
+    groups = keyed.repartitionByRange("_head", "_h").groupBy("_head", "_h", "_t", "_lone").agg(least.alias("_least"), F.count(F.lit(1)).alias("n_copies"))
+    return groups.select(F.col("_least.id").alias("doc_id"), "n_copies")
 
 
 def keep_first_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
