@@ -18,6 +18,8 @@ from .common import n_bytes, narrow, settle
 
 #: Salts that spread the ranking of one very common size over tasks.
 SALTS = 256
+#: Ranks of a size that meet their plan rows together.
+RANKS = 4096
 
 
 class CapacityTree:
@@ -104,25 +106,39 @@ def pack(histogram: list[tuple[int, int]], capacity: int) -> tuple[list[tuple[in
     return plan, opened
 
 
+def _buckets(plan: DataFrame) -> DataFrame:
+    """A plan row for each ``RANKS`` ranks that it covers. Two explosions, so that no array grows with the number of groups."""
+    wide = RANKS * RANKS
+    first, last = F.col("_from"), F.col("_from") + F.col("_count") - 1
+    cut = lambda width: F.sequence(F.floor(first / width), F.floor(last / width))
+    big = plan.withColumn("_w", F.explode(cut(wide)))
+    low, high = F.greatest(F.floor(first / RANKS), F.col("_w") * RANKS), F.least(F.floor(last / RANKS), F.col("_w") * RANKS + RANKS - 1)
+    return big.withColumn("_bucket", F.explode(F.sequence(low, high))).drop("_w")
+
+
 def pack_groups(groups: DataFrame, capacity: int) -> DataFrame:
-    """(group_id, size) -> (group_id, size, shard_id); ``groups`` has one row a group."""
+    """(group_id, size) -> (group_id, size, shard_id); ``groups`` has one row a group.
+
+    The driver sees one row for each distinct size up to the capacity. Larger groups are counted
+    only; each gets a shard of its own after the others.
+    """
     spark = groups.sparkSession
-    g = groups.select("group_id", "size", F.pmod(F.xxhash64("group_id"), F.lit(SALTS)).alias("_salt"))
-    counts = settle(g.groupBy("size", "_salt").agg(F.count(F.lit(1)).alias("_n")))
-    before = Window.partitionBy("size").orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
+    g = groups.select("group_id", "size", F.least("size", F.lit(capacity + 1)).alias("_class"), F.pmod(F.xxhash64("group_id"), F.lit(SALTS)).alias("_salt"))
+    counts = settle(g.groupBy("_class", "_salt").agg(F.count(F.lit(1)).alias("_n")))
+    before = Window.partitionBy("_class").orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.withColumn("_before", F.coalesce(F.sum("_n").over(before), F.lit(0)))
-    sizes = [(int(r[0]), int(r[1])) for r in counts.groupBy("size").agg(F.sum("_n")).collect()]
-    plan, _ = pack(sizes, capacity)
-    schema = "size long, _rank long, _count long, _shard long, _per long"
-    # One plan row covers many groups; the explosion to one row a group runs in Spark.
-    placed = (
-        spark.createDataFrame(pd.DataFrame(plan, columns=["size", "_rank", "_count", "_shard", "_per"]).astype("int64") if plan else [], schema)
-        .select("size", "_rank", "_shard", "_per", F.explode(F.sequence(F.lit(0), F.col("_count") - 1)).alias("_i"))
-        .select("size", (F.col("_rank") + F.col("_i")).alias("_rank"), (F.col("_shard") + F.floor(F.col("_i") / F.col("_per"))).alias("shard_id"))
-    )
-    within = Window.partitionBy("size", "_salt").orderBy("group_id")
-    ranked = g.withColumn("_k", F.row_number().over(within)).join(offsets.select("size", "_salt", "_before"), ["size", "_salt"]).select("group_id", "size", (F.col("_before") + F.col("_k") - 1).alias("_rank"))
-    return ranked.join(placed, ["size", "_rank"]).select("group_id", "size", "shard_id")
+    got = counts.groupBy("_class").agg(F.sum("_n").alias("n")).toArrow()
+    sizes = dict(zip(got["_class"].to_pylist(), got["n"].to_pylist()))
+    over = sizes.pop(capacity + 1, 0)
+    plan, opened = pack(list(sizes.items()), capacity)
+    if over:
+        plan.append((capacity + 1, 0, over, opened, 1))
+    table = pd.DataFrame(plan, columns=["_class", "_from", "_count", "_shard", "_per"]).astype("int64")
+    placed = _buckets(spark.createDataFrame(table if plan else [], "_class long, _from long, _count long, _shard long, _per long"))
+    within = Window.partitionBy("_class", "_salt").orderBy("group_id")
+    ranked = g.withColumn("_k", F.row_number().over(within)).join(offsets.select("_class", "_salt", "_before"), ["_class", "_salt"]).select("group_id", "size", "_class", (F.col("_before") + F.col("_k") - 1).alias("_rank"))
+    met = ranked.withColumn("_bucket", F.floor(F.col("_rank") / RANKS)).join(placed, ["_class", "_bucket"]).where((F.col("_rank") >= F.col("_from")) & (F.col("_rank") < F.col("_from") + F.col("_count")))
+    return met.select("group_id", "size", (F.col("_shard") + F.floor((F.col("_rank") - F.col("_from")) / F.col("_per"))).alias("shard_id"))
 
 
 def content_group(text: Column, ident: Column) -> Column:
