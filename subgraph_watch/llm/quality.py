@@ -23,6 +23,8 @@ BITS = 16
 FAMILIES = ("byte3", "byte4", "word", "pair")
 #: Labelled rows of each class that the model is fitted on, at most.
 PER_CLASS = 1000
+#: Bytes of a labelled text beyond which the model isn't fitted on it. All texts are scored, whatever their size.
+FIT_BYTES = 1 << 18
 #: A text is kept when it is good with at least this probability.
 THRESHOLD = 0.5
 _C = np.array([0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F], np.uint32)
@@ -151,13 +153,16 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
     """Fit on at most ``per_class`` labelled rows of each class, those of the lowest identifier hashes.
 
     Contradicting labels count as bad; labels without a document, and null labels, are left out.
+    Texts of more than ``FIT_BYTES`` aren't fitted on.
     """
     known = narrow(labels, id_col, label_col).where("_0 is not null and _1 in (0, 1)").groupBy("_0").agg(F.min("_1").cast("int").alias("_y"))
     counts = {r["_y"]: r["count"] for r in known.groupBy("_y").count().collect()}
     order = [F.xxhash64("_0", F.lit(3)), "_0"]
     sample = known.where("_y = 0").orderBy(*order).limit(per_class).unionByName(known.where("_y = 1").orderBy(*order).limit(per_class))
     texts = narrow(docs, id_col, text_col).where("_1 is not null").withColumnRenamed("_0", "_id")
-    got = texts.join(F.broadcast(sample), F.col("_id") == F.col("_0")).select("_id", "_1", "_y").toArrow()  # sample: 2 * per_class rows at most
+    texts = texts.where(F.octet_length("_1") <= FIT_BYTES)
+    # Of rows that repeat an identifier the least text counts, so 2 * per_class rows of FIT_BYTES at most come to the driver.
+    got = texts.join(F.broadcast(sample), F.col("_id") == F.col("_0")).groupBy("_id").agg(F.min("_1").alias("_1"), F.first("_y").alias("_y")).toArrow()
     rows = sorted(zip(got["_id"].to_pylist(), got["_1"].to_pylist(), got["_y"].to_pylist()), key=lambda r: (zlib.crc32(repr(r[0]).encode()), r))
     return fit([r[1] for r in rows], [r[2] for r in rows], {0: counts.get(0, 0), 1: counts.get(1, 0)})
 
