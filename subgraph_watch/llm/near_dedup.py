@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from .common import narrow, settle, unused
 from .components import components
-from .textbatch import mix64, row_words, slabs, span_hash, views
+from .textbatch import as_array, mix64, row_words, slabs, span_hash, views
 
 SHINGLE = 3
 TREES, DEPTH, LEAST_DEPTH = 16, 8, 2
@@ -130,24 +130,43 @@ def region_pairs(keys: np.ndarray, tree: np.ndarray, ids: np.ndarray, region: in
 
 
 def candidate_pairs(signed: DataFrame, region: int = REGION) -> DataFrame:
-    """(a, b), a < b: candidates of the forest over (id, sig)."""
+    """(a, b), a < b: candidates of the forest over (id, sig).
+
+    The sorted orders are cut into tasks. The rows at both sides of a cut meet once more, so all
+    pairs of the uncut orders are there, wherever the cuts lie.
+    """
     minima = F.expr(f"transform(sequence(0, {TREES - 1}), t -> substring(sig, t * {2 * DEPTH} + 1, {2 * DEPTH}))")
     trees = signed.select("id", F.posexplode(minima).alias("tree", "key"))
 
-    def neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = list(batches)
-        if not got:
-            return
-        t = pa.Table.from_batches(got).combine_chunks()
-        data, offsets = views(t["key"])
-        keys = np.frombuffer(data[offsets[0] : offsets[-1]].tobytes(), np.uint16).reshape(-1, DEPTH)
-        a, b = region_pairs(keys, t["tree"].to_numpy(), t["id"].to_numpy(), region)
-        pairs = np.unique(np.stack([a, b], axis=1), axis=0) if len(a) else np.zeros((0, 2), np.int64)
-        pairs = pairs[pairs[:, 0] != pairs[:, 1]]
-        for k in range(0, len(pairs), 1 << 16):
-            yield pa.record_batch([pa.array(pairs[k : k + (1 << 16), c]) for c in (0, 1)], names=["a", "b"])
-
-    return trees.repartitionByRange("tree", "key", "id").sortWithinPartitions("tree", "key", "id").select("tree", "key", "id").mapInArrow(neighbours, "a long, b long").distinct()
+    def neighbours(rims: int):
+        """Rows (a, b, tree, key): pairs, and with ``rims`` so many rows of each end of the stretch, without ``b``."""
+
+        def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            got = list(batches)
+            if not got:
+                return
+            t = pa.Table.from_batches(got).combine_chunks()
+            data, offsets = views(t["key"])
+            keys = np.frombuffer(data[offsets[0] : offsets[-1]].tobytes(), np.uint16).reshape(-1, DEPTH)
+            a, b = region_pairs(keys, t["tree"].to_numpy(), t["id"].to_numpy(), region)
+            pairs = np.unique(np.stack([a, b], axis=1), axis=0) if len(a) else np.zeros((0, 2), np.int64)
+            pairs = pairs[pairs[:, 0] != pairs[:, 1]]
+            for k in range(0, len(pairs), 1 << 16):
+                some = pairs[k : k + (1 << 16)]
+                yield pa.record_batch([pa.array(some[:, 0]), pa.array(some[:, 1]), pa.nulls(len(some), pa.int32()), pa.nulls(len(some), pa.binary())], names=["a", "b", "tree", "key"])
+            n = t.num_rows
+            if rims and n:
+                at = pa.array(np.unique(np.concatenate([np.arange(min(rims, n)), np.arange(max(0, n - rims), n)])))
+                ends = t.take(at)
+                yield pa.record_batch([as_array(ends["id"]), pa.nulls(len(at), pa.int64()), as_array(ends["tree"]).cast(pa.int32()), as_array(ends["key"]).cast(pa.binary())], names=["a", "b", "tree", "key"])
+
+        return find
+
+    form = "a long, b long, tree int, key binary"
+    cut = settle(trees.repartitionByRange("tree", "key", "id").sortWithinPartitions("tree", "key", "id").select("tree", "key", "id").mapInArrow(neighbours(region), form))
+    rims = cut.where("b is null").select("tree", "key", F.col("a").alias("id"))
+    over = rims.repartition("tree").sortWithinPartitions("tree", "key", "id").mapInArrow(neighbours(0), form)
+    return cut.where("b is not null").select("a", "b").unionByName(over.select("a", "b")).distinct()
 
 
 def similar_pairs(docs: DataFrame, similarity: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
