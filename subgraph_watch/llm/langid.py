@@ -6,8 +6,10 @@ shorter context asks; below order 0 every byte costs 8 bits (escape method C, wi
 The text's language is the one with the shortest code.
 
 With frozen counts, a byte's cost depends only on the three bytes before it. The context trees of
-all languages are laid out as one automaton: three look-ups give the longest known context, and one
-more gives the costs in all languages. Whole batches go through at once.
+``BLOCK`` languages are laid out as one automaton: three look-ups give the longest known context,
+one more the longest known string of context and byte, and the cost in each language is that
+string's own plus the escapes down to it. Costs are kept for contexts and for strings that occur,
+not for all contexts with all bytes. Whole batches go through at once.
 """
 
 from __future__ import annotations
@@ -20,41 +22,55 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window, functions as F
 
-from .common import narrow
+from .common import few, narrow, settle
 from .textbatch import segment_sum, slabs, views
 
 ORDER = 3
 #: Documents of each language that the counts are taken from, at most.
 PER_LANGUAGE = 150
-MAX_LANGUAGES = 200
+#: Languages of one automaton.
+BLOCK = 8
 
 
 @dataclass
-class LanguageModel:
-    names: list[str]
+class Automaton:
+    """The context trees of a few languages."""
+
     classes: np.ndarray  # byte -> symbol class; 0 is a byte never seen in training
     steps: np.ndarray  # (contexts of order < 3) * classes -> context
-    costs: np.ndarray  # (contexts * classes, languages): bits
+    known: np.ndarray  # contexts * classes -> longest known string
+    escapes: np.ndarray  # (contexts, languages): bits of all escapes from the context to below order 0
+    costs: np.ndarray  # (strings, languages): bits of the string's last byte, less the escapes of its context
     width: int
 
+    def bits(self, raw: np.ndarray, lo: np.ndarray) -> np.ndarray:
+        """Bits of each of the rows that begin and end at ``lo`` in ``raw``."""
+        rows = len(lo) - 1
+        # Three symbols of class 0 before each row: no known context contains one, so each row begins at the root.
+        place = np.arange(len(raw)) + np.repeat(ORDER * np.arange(1, rows + 1), np.diff(lo))
+        sym = np.zeros(len(raw) + ORDER * rows, np.int32)
+        sym[place] = self.classes[raw]
+        state = self.steps[sym[:-3]]
+        state = self.steps[state * self.width + sym[1:-2]]
+        state = self.steps[state * self.width + sym[2:-1]]
+        state, sym = state[place - ORDER], sym[place]
+        return segment_sum(self.escapes[state] + self.costs[self.known[state * self.width + sym]], lo[:-1], lo[1:])
+
+
+@dataclass
+class LanguageModel:
+    names: list[str]
+    blocks: list[Automaton]
+
     def code_lengths(self, column) -> np.ndarray:
         """Bits of each row in each language; an empty row has 0."""
         data, offsets = views(column)
         out = np.zeros((len(offsets) - 1, len(self.names)))
         for i, j in slabs(offsets, 1 << 18):
-            lo = offsets[i : j + 1] - offsets[i]
             raw = data[offsets[i] : offsets[j]]
-            if not len(raw):
-                continue
-            # Three symbols of class 0 before each row: no known context contains one, so each row begins at the root.
-            place = np.arange(len(raw)) + np.repeat(ORDER * np.arange(1, j - i + 1), np.diff(lo))
-            sym = np.zeros(len(raw) + ORDER * (j - i), np.int32)
-            sym[place] = self.classes[raw]
-            state = self.steps[sym[:-3]]
-            state = self.steps[state * self.width + sym[1:-2]]
-            state = self.steps[state * self.width + sym[2:-1]]
-            bits = self.costs[state * self.width + sym[3:]]
-            out[i:j] = segment_sum(np.take(bits, place - ORDER, axis=0), lo[:-1], lo[1:])
+            if len(raw):
+                lo = offsets[i : j + 1] - offsets[i]
+                out[i:j] = np.concatenate([b.bits(raw, lo) for b in self.blocks], axis=1)
         return out
 
 
@@ -71,61 +87,69 @@ def _grams(texts: list[bytes], n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def fit(samples: dict[str, list[str]]) -> LanguageModel:
-    """Counts of the samples' bytes, laid out as the automaton. Without samples every byte costs 8 bits."""
+    """Counts of the samples' bytes, laid out as automata. Without samples every byte costs 8 bits."""
     names = sorted(samples)
-    texts = {k: [t.encode() for t in samples[k]] for k in names}
-    grams = [[_grams(texts[k], n + 1) for k in names] for n in range(ORDER + 1)]
-    seen = np.unique(np.concatenate([np.zeros(0, np.int64), *[g[0] for g in grams[0]]]))
+    return LanguageModel(names, [_automaton([[t.encode() for t in samples[k]] for k in names[i : i + BLOCK]]) for i in range(0, len(names), BLOCK)])
+
+
+def _automaton(texts: list[list[bytes]]) -> Automaton:
+    none = np.zeros(0, np.int64)
+    grams = [[_grams(t, n + 1) for t in texts] for n in range(ORDER + 1)]
+    seen = np.unique(np.concatenate([none, *[g[0] for g in grams[0]]]))
     classes = np.zeros(256, np.int32)
     classes[seen] = np.arange(1, len(seen) + 1)
     width = len(seen) + 1
-    contexts = [np.unique(np.concatenate([np.zeros(0, np.int64), *[g[0] >> 8 for g in grams[n]]])) if n else np.zeros(1, np.int64) for n in range(ORDER + 1)]
+    contexts = [np.unique(np.concatenate([none, *[g[0] >> 8 for g in grams[n]]])) if n else np.zeros(1, np.int64) for n in range(ORDER + 1)]
+    strings = [np.unique(np.concatenate([none, *[g[0] for g in grams[n]]])) for n in range(ORDER + 1)]
     base = np.cumsum([0] + [len(c) for c in contexts])
+    first = np.cumsum([1] + [len(c) for c in strings])  # string 0: a byte that nothing knows
 
     def find(n: int, codes: np.ndarray) -> np.ndarray:
         return base[n] + np.searchsorted(contexts[n], codes)
 
-    costs = np.full((base[-1], width, max(1, len(names))), 8.0)
-    steps = np.zeros((base[ORDER], width), np.int32)
+    escapes = np.zeros((base[-1], len(texts)))
+    costs = np.full((first[-1], len(texts)), 8.0)
+    steps, known = np.zeros((base[ORDER], width), np.int32), np.zeros((base[-1], width), np.int32)
     for n in range(ORDER + 1):
-        rows = slice(base[n], base[n + 1])
-        shorter = find(n - 1, contexts[n] & ((1 << 8 * (n - 1)) - 1)) if n else None
+        rows, own = slice(base[n], base[n + 1]), slice(first[n], first[n + 1])
+        ctx = find(n, strings[n] >> 8)
         if n:
-            costs[rows] = costs[shorter]
+            shorter = find(n - 1, contexts[n] & ((1 << 8 * (n - 1)) - 1))
+            escapes[rows], known[rows] = escapes[shorter], known[shorter]
+            below = first[n - 1] + np.searchsorted(strings[n - 1], strings[n] & ((1 << 8 * n) - 1))
+            costs[own] = costs[below]
         for k, (codes, counts) in enumerate(grams[n]):
-            if not len(codes):
-                continue
-            ctx = find(n, codes >> 8) if n else np.zeros(len(codes), np.int64)
-            total, kinds = np.bincount(ctx, counts, base[-1]), np.bincount(ctx, minlength=base[-1])
-            own = np.flatnonzero(total)
-            costs[own, :, k] += np.log2((total + kinds)[own] / kinds[own])[:, None]
-            costs[ctx, classes[codes & 255], k] = np.log2((total + kinds)[ctx] / counts)
+            mine = find(n, codes >> 8)
+            total, kinds = np.bincount(mine, counts, base[-1]), np.bincount(mine, minlength=base[-1])
+            used = np.flatnonzero(total)
+            escape = np.zeros(base[-1])
+            escape[used] = np.log2((total + kinds)[used] / kinds[used])
+            escapes[used, k] += escape[used]
+            costs[own, k] += escape[ctx]
+            costs[first[n] + np.searchsorted(strings[n], codes), k] = np.log2((total + kinds)[mine] / counts)
+        known[ctx, classes[strings[n] & 255]] = np.arange(first[n], first[n + 1])
         if n < ORDER:
             if n:
                 steps[rows] = steps[shorter]
             longer = contexts[n + 1]
-            parent = find(n, longer >> 8) if n else np.zeros(len(longer), np.int64)
-            steps[parent, classes[longer & 255]] = find(n + 1, longer)
-    return LanguageModel(names, classes, steps.reshape(-1), costs.reshape(-1, costs.shape[2]).astype(np.float32), width)
+            steps[find(n, longer >> 8), classes[longer & 255]] = find(n + 1, longer)
+    for n in range(ORDER + 1):
+        costs[first[n] : first[n + 1]] -= escapes[find(n, strings[n] >> 8)]
+    return Automaton(classes, steps.reshape(-1), known.reshape(-1), escapes.astype(np.float32), costs.astype(np.float32), width)
 
 
 def train(docs: DataFrame, per_language: int = PER_LANGUAGE, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> LanguageModel:
     """Counts from at most ``per_language`` whole documents of each declared language, those of the lowest identifier hashes."""
     slim = narrow(docs, id_col, lang_col).where("_0 is not null and _1 is not null").select("_0", F.col("_1").cast("string").alias("_l"), F.xxhash64("_0", F.lit(9)).alias("_h"))
-    sizes = slim.groupBy("_l").agg(F.count(F.lit(1)).alias("n")).limit(MAX_LANGUAGES + 1).collect()
-    if len(sizes) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} declared languages")
-    if not sizes:
-        return fit({})
-    names = [r["_l"] for r in sizes]
     # Hashes below the bound are about twice the rows asked for, so only those are ranked.
-    bound = [(r["_l"], -(1 << 63) + min((1 << 64) - 1, (1 << 64) * (2 * per_language + 50) // r["n"])) for r in sizes]
-    few = slim.join(F.broadcast(docs.sparkSession.createDataFrame(bound, "_l string, _top long")), "_l").where("_h <= _top")  # a row a language
-    ranked = few.withColumn("_k", F.row_number().over(Window.partitionBy("_l").orderBy("_h", "_0")))
-    picked = ranked.where(F.col("_k") <= per_language).select("_0", F.col("_l").alias("_1"))
+    reach = F.least(F.lit(2.0**64), F.lit(2.0**64) * F.lit(2 * per_language + 50) / F.col("n"))
+    bound = few(settle(slim.groupBy("_l").agg(F.count(F.lit(1)).alias("n")).select("_l", reach.alias("_top"))))
+    near = slim.join(bound, "_l").where(F.col("_h").cast("double") + F.lit(2.0**63) <= F.col("_top"))
+    ranked = near.withColumn("_k", F.row_number().over(Window.partitionBy("_l").orderBy("_h", "_0")))
+    picked = few(settle(ranked.where(F.col("_k") <= per_language).select("_0", F.col("_l").alias("_1"))))
     texts = narrow(docs, id_col, text_col).where("_1 is not null").select(F.col("_0").alias("_id"), F.col("_1").alias("_t"))
-    got = texts.join(F.broadcast(picked), F.col("_id") == F.col("_0")).select("_id", F.col("_1").cast("string").alias("l"), "_t").toArrow()  # a bounded sample
-    samples: dict[str, list[str]] = {n: [] for n in names}
+    got = texts.join(picked, F.col("_id") == F.col("_0")).select("_id", F.col("_1").alias("l"), "_t").toArrow()  # a bounded sample
+    samples: dict[str, list[str]] = {r["_l"]: [] for r in bound.select("_l").collect()}  # a row a language
     for _, lang, text in sorted(zip(*(got[c].to_pylist() for c in ("_id", "l", "_t"))), key=lambda r: (r[0], r[1], r[2])):
         samples[lang].append(text)
     return fit(samples)

@@ -94,11 +94,23 @@ def span_hash(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndar
     return mix64(out)
 
 
+def _unspaced(buf: np.ndarray) -> np.ndarray:
+    """Bytes that begin a character of a script written without blanks: Thai and Lao, Chinese, Japanese, Korean, and all beyond."""
+    return (buf >= 0xE3) & (buf != 0xEF) | (buf == 0xE0) & np.isin(np.append(buf[1:], 0), np.arange(0xB8, 0xBC, dtype=np.uint8))
+
+
 def word_spans(buf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Starts and ends of the runs of non-blank bytes (blank: space, tab, LF, VT, FF, CR)."""
+    """Starts and ends of the words: runs of non-blank bytes (blank: space, tab, LF, VT, FF, CR), and each single character of a script without blanks."""
     blank = (buf == 32) | ((buf >= 9) & (buf <= 13))
-    edge = np.diff(np.concatenate([[True], blank, [True]]).view(np.int8))
-    return np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
+    if not len(buf) or buf.max() < 0xE0 or not (alone := _unspaced(buf)).any():
+        edge = np.diff(np.concatenate([[True], blank, [True]]).view(np.int8))
+        return np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
+    inner = (buf & 0xC0) == 0x80  # bytes within a character
+    head = np.maximum.accumulate(np.where(inner, 0, np.arange(len(buf))))
+    after = np.concatenate([[False], alone[head][:-1]]) & ~inner  # the character before stands alone
+    gap = np.concatenate([[True], blank[:-1]])
+    begins = ~blank & (gap | alone | after)
+    return np.flatnonzero(begins), np.flatnonzero(np.append(~gap & (blank | begins), not blank[-1]))
 
 
 def row_words(data: np.ndarray, offsets: np.ndarray, i: int, j: int):
