@@ -12,7 +12,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from subgraph_watch.llm import bpe_codec, line_dedup, mixing, near_dedup, quality
-from subgraph_watch.llm.common import checkpoint_dir
+from subgraph_watch.llm.common import checkpoint_dir, drop_folder
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
@@ -51,16 +51,19 @@ STAGES: list[tuple[str, Stage]] = [
     ("bpe_encode", tokenise),
 ]
 
-#: A fitted classifier and an approximate search are beyond SQL; tests hold the run against a brute-force version.
+#: A fitted classifier and an approximate search are beyond SQL; tests/llm/test_pipeline.py holds the run against a brute-force version.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``, each written to the shared checkpoint folder and read again."""
+    """All stages over ``documents``, each written to the shared checkpoint folder, read again, and removed once the next is written."""
     folder = f"{checkpoint_dir(spark)}/pipeline-{uuid.uuid4().hex}"
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs, last = spark.read.parquet(f"{sf_dir}/documents.parquet"), None
     for k, (name, stage) in enumerate(STAGES):
         out = f"{folder}/{k}_{name}"
         stage(spark, docs, sf_dir).write.parquet(out)
         docs = spark.read.parquet(out)
+        if last:
+            drop_folder(spark, last)
+        last = out
     return docs
