@@ -8,7 +8,7 @@ from itertools import permutations
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from ..session import settle
+from ..session import settle, small
 from .graph import KEYS
 from .pathtree import expand
 
@@ -27,10 +27,10 @@ def feature_filter(index: DataFrame, pattern_index: DataFrame, keys: Sequence[st
     """(keys, pattern_id): graphs that have all features of the pattern (``use_counts``: as often)."""
     q = pattern_index.select(F.col(pattern_key).alias("pattern_id"), "feature", F.col("n").alias("_q"))
     need = q.groupBy("pattern_id").agg(F.count(F.lit(1)).alias("_need"))
-    met = index.join(F.broadcast(q), "feature")  # as large as the patterns' features
+    met = index.join(small(q), "feature")
     if use_counts:
         met = met.where("_q <= n")
-    return met.groupBy(*keys, "pattern_id").agg(F.count(F.lit(1)).alias("_n")).join(F.broadcast(need), "pattern_id").where("_n = _need").select(*keys, "pattern_id")
+    return met.groupBy(*keys, "pattern_id").agg(F.count(F.lit(1)).alias("_n")).join(small(need), "pattern_id").where("_n = _need").select(*keys, "pattern_id")
 
 
 def fragments3(adj: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
@@ -167,6 +167,6 @@ def fragment_filter(index: DataFrame, pattern_fragments: DataFrame, patterns: Da
     q = pattern_fragments.select(F.col(pattern_key).alias("pattern_id"), "feature").distinct().join(known, "feature", "left_semi")
     need = q.groupBy("pattern_id").agg(F.count(F.lit(1)).alias("_need"))
     graphs = index.select(*keys).distinct()
-    free = graphs.join(F.broadcast(patterns.select(F.col(pattern_key).alias("pattern_id")).distinct().join(need, "pattern_id", "left_anti")))
-    met = index.select(*keys, "feature").distinct().join(F.broadcast(q), "feature").groupBy(*keys, "pattern_id").agg(F.count(F.lit(1)).alias("_n")).join(F.broadcast(need), "pattern_id").where("_n = _need").select(*keys, "pattern_id")
+    free = graphs.join(small(patterns.select(F.col(pattern_key).alias("pattern_id")).distinct().join(need, "pattern_id", "left_anti")))
+    met = index.select(*keys, "feature").distinct().join(small(q), "feature").groupBy(*keys, "pattern_id").agg(F.count(F.lit(1)).alias("_n")).join(small(need), "pattern_id").where("_n = _need").select(*keys, "pattern_id")
     return met.unionByName(free.select(*keys, "pattern_id"))

@@ -7,6 +7,7 @@ from collections.abc import Sequence
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
+from ..session import small
 from .graph import KEYS
 from .joins import Patterns, fit, roots
 
@@ -19,12 +20,12 @@ def branch(stream_branches: DataFrame, pattern_branches: DataFrame, keys: Sequen
     """
     q = pattern_branches.select(F.col(pattern_key).alias("pattern_id"), F.col("root").alias("vid"), "labels", F.col("n").alias("_q"))
     size = q.groupBy("pattern_id", "vid").agg(F.count(F.lit(1)).alias("_need"))
-    met = stream_branches.join(F.broadcast(q), "labels")  # as large as the patterns' trees
+    met = stream_branches.join(small(q), "labels")
     if counted:
         met = met.where("_q <= n")
-    full = met.groupBy(*keys, "root", "pattern_id", "vid").agg(F.count(F.lit(1)).alias("_n")).join(F.broadcast(size), ["pattern_id", "vid"]).where("_n = _need")
+    full = met.groupBy(*keys, "root", "pattern_id", "vid").agg(F.count(F.lit(1)).alias("_n")).join(small(size), ["pattern_id", "vid"]).where("_n = _need")
     total = size.groupBy("pattern_id").agg(F.count(F.lit(1)).alias("_all"))
-    return full.select(*keys, "pattern_id", "vid").distinct().groupBy(*keys, "pattern_id").agg(F.count(F.lit(1)).alias("_n")).join(F.broadcast(total), "pattern_id").where("_n = _all").select(*keys, "pattern_id")
+    return full.select(*keys, "pattern_id", "vid").distinct().groupBy(*keys, "pattern_id").agg(F.count(F.lit(1)).alias("_n")).join(small(total), "pattern_id").where("_n = _all").select(*keys, "pattern_id")
 
 
 def by_division(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS) -> DataFrame:

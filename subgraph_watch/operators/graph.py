@@ -84,16 +84,22 @@ def expand_vertex_ops(edges: DataFrame, ops: DataFrame, keys: Sequence[str] = KE
 
 
 def components(edges: DataFrame, keys: Sequence[str] = KEYS, most_rounds: int = 64) -> DataFrame:
-    """(keys, vid, component): the least vertex that each vertex reaches. A round doubles nothing but is one join; checkpoints cut the lineage."""
+    """(keys, vid, component): the least vertex that each vertex reaches.
+
+    Each vertex takes the least of its neighbours' components and of its component's own, so the
+    rounds grow with the logarithm of a chain's length at best. Checkpoints cut the lineage. A
+    digest of all rows tells when nothing moves, whatever the size of the identifiers.
+    """
     adj = settle(adjacency(edges, keys).select(*keys, "a", "b"))
     cur = settle(adj.groupBy(*keys, F.col("a").alias("vid")).agg(F.least(F.col("a"), F.min("b")).alias("component")))
-    total = cur.agg(F.sum("component")).first()[0]
+    digest = lambda df: df.agg(F.bit_xor(F.xxhash64(*keys, "vid", "component"))).first()[0]
+    total = digest(cur)
     for _ in range(most_rounds):
         via = adj.join(cur.select(*keys, F.col("vid").alias("b"), "component"), [*keys, "b"]).groupBy(*keys, F.col("a").alias("vid")).agg(F.min("component").alias("_c"))
         hop = cur.join(via, [*keys, "vid"]).select(*keys, "vid", F.least("component", "_c").alias("component"))
         jump = cur.select(*keys, F.col("vid").alias("component"), F.col("component").alias("_c"))
         cur = settle(hop.join(jump, [*keys, "component"]).select(*keys, "vid", F.least("component", "_c").alias("component")))
-        now = cur.agg(F.sum("component")).first()[0]
+        now = digest(cur)
         if now == total:
             return cur
         total = now

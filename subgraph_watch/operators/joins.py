@@ -12,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window, functions as F
 
 from ..functions.covers import covers
-from ..session import local, settle
+from ..session import local, numbered, settle
 from .graph import KEYS
 from .signature import AXIS, axes, encode, saturate, to_map
 
@@ -53,8 +53,8 @@ def prepare(pattern_sig: DataFrame, vertices: DataFrame | None = None, order: st
         maps = maps.unionByName(lone.select("pattern_id", "vid", "root_label", F.expr("cast(map() as map<int,bigint>)").alias("sig"), F.lit(0).cast("long").alias("nnz"), F.lit(0).cast("long").alias("total")))
     keyed = maps.withColumn("_k", F.concat_ws("~", "root_label", F.to_json(F.map_entries("sig"))))
     ids = keyed.groupBy("_k").agg(F.first("root_label").alias("root_label"), F.first("sig").alias("sig"), F.first("nnz").alias("nnz"), F.first("total").alias("total"))
-    heads = local(ids.withColumn("sig_id", F.row_number().over(Window.orderBy("_k"))))
-    small = heads.count() <= BROADCAST_SIGNATURES
+    heads = local(numbered(ids, ["_k"], "sig_id").withColumn("sig_id", F.col("sig_id").cast("int")))
+    few = max(heads.count(), dictionary.count()) <= BROADCAST_SIGNATURES
     member = keyed.join(heads.select("_k", "sig_id"), "_k").groupBy("pattern_id", "sig_id").agg(F.min("vid").alias("vid"))
     full = member.join(heads.select("sig_id", "root_label", "sig", "nnz", "total"), "sig_id")
     above = full.select("pattern_id", F.col("root_label"), F.col("sig_id").alias("_o"), F.col("sig").alias("_os"))
@@ -71,7 +71,7 @@ def prepare(pattern_sig: DataFrame, vertices: DataFrame | None = None, order: st
         )
     )
     entries = heads.select("sig_id", "root_label", F.explode("sig").alias("axis_id", "cnt"))
-    return Patterns(heads.drop("_k"), entries, bridge, dictionary, raw, small)
+    return Patterns(heads.drop("_k"), entries, bridge, dictionary, raw, few)
 
 
 def fit(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, cap: bool = True) -> DataFrame:
@@ -103,13 +103,13 @@ def pairwise(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, keyed: boo
 
 def dense_entries(p: Patterns) -> DataFrame:
     """Entries of every vector on every axis, zeros too: what the worked example prints."""
-    grid = p.heads.select("sig_id", "root_label", "sig").crossJoin(F.broadcast(p.axes.select("axis_id")))
+    grid = p.heads.select("sig_id", "root_label", "sig").crossJoin(p.side(p.axes.select("axis_id")))
     return grid.select("sig_id", "root_label", "axis_id", F.coalesce(F.try_element_at("sig", "axis_id"), F.lit(0)).alias("cnt"))
 
 
 def dense_stream(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS) -> DataFrame:
     """The stream's entries on every axis of the patterns, zeros too."""
-    grid = roots(sig, keys).crossJoin(F.broadcast(p.axes.select("axis_id")))
+    grid = roots(sig, keys).crossJoin(p.side(p.axes.select("axis_id")))
     return grid.join(fit(sig, p, keys, cap=False), [*keys, "root", "root_label", "axis_id"], "left").withColumn("cnt", F.coalesce("cnt", F.lit(0)))
 
 

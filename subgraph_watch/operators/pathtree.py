@@ -1,15 +1,18 @@
 """Path trees: for every vertex, all paths of at most ``depth`` edges that leave it.
 
 One row is one tree node, namely one path from the root. The depth is a plan-time constant, so the
-whole expansion is a single plan of ``depth - 1`` joins on (graph, end of the path).
+whole expansion is a single plan of ``depth - 1`` joins on (graph, end of the path). Each join gives
+the shorter paths again beside the longer ones, so no level is computed twice.
 """
 
 from __future__ import annotations
 
 from collections.abc import Sequence
+from functools import reduce
 
 from pyspark.sql import DataFrame, functions as F
 
+from ..session import small
 from .graph import KEYS
 
 RULES = ("simple_vertex", "simple_edge", "walk")
@@ -24,29 +27,34 @@ def expand(adj: DataFrame, depth: int = 3, rule: str = "simple_vertex", keys: Se
     """
     if rule not in RULES:
         raise ValueError(rule)
-    step = adj.select(*keys, F.col("a").alias("tail"), F.col("b").alias("_b"), F.col("a_label").alias("_al"), F.col("b_label").alias("_bl"), F.col("elabel").alias("_el"))
-    level = adj.select(
+    one = F.struct(F.col("b").alias("b"), F.col("a_label").alias("al"), F.col("b_label").alias("bl"), F.col("elabel").alias("el"))
+    near = adj.groupBy(*keys, F.col("a").alias("tail")).agg(F.collect_list(one).alias("_near"))
+    known = small(prefixes.select("labels").distinct()) if prefixes is not None else None
+    paths = adj.select(
         *keys, F.col("a").alias("root"), F.col("a_label").alias("root_label"), F.lit(1).alias("depth"), F.array("a", "b").alias("verts"), F.col("b").alias("tail"),
         F.col("a_label").alias("prev_label"), F.col("b_label").alias("tail_label"), F.col("elabel"), F.concat_ws(">", "a_label", "b_label").alias("labels"),
     )
-    known = F.broadcast(prefixes.select("labels").distinct()) if prefixes is not None else None  # as large as the patterns
-    levels = []
-    for d in range(1, depth + 1):
-        if d > 1:
-            joined = level.join(step, [*keys, "tail"])
-            if rule == "simple_vertex":
-                joined = joined.where(~F.array_contains("verts", F.col("_b")))
-            elif rule == "simple_edge":
-                used = F.exists(F.sequence(F.lit(1), F.lit(d - 1)), lambda i: ((F.element_at("verts", i) == F.col("tail")) & (F.element_at("verts", i + 1) == F.col("_b"))) | ((F.element_at("verts", i) == F.col("_b")) & (F.element_at("verts", i + 1) == F.col("tail"))))
-                joined = joined.where(~used)
-            level = joined.select(*keys, "root", "root_label", F.lit(d).alias("depth"), F.array_append("verts", F.col("_b")).alias("verts"), F.col("_b").alias("tail"), F.col("_al").alias("prev_label"), F.col("_bl").alias("tail_label"), F.col("_el").alias("elabel"), F.concat_ws(">", "labels", "_bl").alias("labels"))
+    if known is not None:
+        paths = paths.join(known, "labels", "left_semi")
+    itself = F.array(F.lit(None).cast(near.schema["_near"].dataType.elementType))
+    new, stay = F.col("_x.b"), F.col("_x").isNull()
+    for d in range(2, depth + 1):
+        last = F.col("depth") == d - 1
+        met = paths.join(near, [*keys, "tail"], "left").select(*paths.columns, F.explode(F.when(last & F.col("_near").isNotNull(), F.concat(itself, F.col("_near"))).otherwise(itself)).alias("_x"))
+        if rule == "simple_vertex":
+            met = met.where(stay | ~F.array_contains("verts", new))
+        elif rule == "simple_edge":
+            at = lambda i: F.element_at("verts", i)
+            used = [((at(i) == F.col("tail")) & (at(i + 1) == new)) | ((at(i) == new) & (at(i + 1) == F.col("tail"))) for i in range(1, d)]
+            met = met.where(F.when(stay, True).otherwise(~reduce(lambda x, y: x | y, used)))
+        turn = lambda old, fresh: F.when(stay, F.col(old)).otherwise(fresh).alias(old)
+        paths = met.select(
+            *keys, "root", "root_label", turn("depth", F.lit(d)), turn("verts", F.array_append("verts", new)), turn("tail", new),
+            turn("prev_label", F.col("_x.al")), turn("tail_label", F.col("_x.bl")), turn("elabel", F.col("_x.el")), turn("labels", F.concat_ws(">", "labels", "_x.bl")),
+        )
         if known is not None:
-            level = level.join(known, "labels", "left_semi")
-        levels.append(level)
-    out = levels[0]
-    for more in levels[1:]:
-        out = out.unionByName(more)
-    return out
+            paths = paths.join(known, "labels", "left_semi")
+    return paths
 
 
 def branches(paths: DataFrame, keys: Sequence[str] = KEYS, maximal: bool = False) -> DataFrame:

@@ -4,8 +4,9 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import DataFrame, functions as F
 
+from ..session import numbered, small
 from .graph import KEYS
 
 AXIS = ("depth", "lab1", "lab2")
@@ -66,25 +67,24 @@ def project_walks(adj: DataFrame, depth: int = 3, keys: Sequence[str] = KEYS) ->
 
 
 def axes(sig: DataFrame) -> DataFrame:
-    """(axis_id, depth, lab1, lab2): the dictionary. Axes are few: they depend on labels, not on data size."""
-    order = Window.orderBy(*AXIS)
-    return sig.select(*AXIS).distinct().select(F.row_number().over(order).cast("int").alias("axis_id"), *AXIS)
+    """(axis_id, depth, lab1, lab2): the dictionary, numbered from 1 in the order of the columns."""
+    return numbered(sig.select(*AXIS).distinct(), AXIS, "axis_id").select(F.col("axis_id").cast("int").alias("axis_id"), *AXIS)
 
 
 def encode(sig: DataFrame, dictionary: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
     """(keys, root, root_label, axis_id, cnt); axes that the dictionary lacks go, which is pruning when it is the patterns'."""
-    return sig.join(F.broadcast(dictionary), list(AXIS)).select(*keys, "root", "root_label", "axis_id", F.col("cnt").cast("long").alias("cnt"))
+    return sig.join(small(dictionary), list(AXIS)).select(*keys, "root", "root_label", "axis_id", F.col("cnt").cast("long").alias("cnt"))
 
 
 def prune(sig: DataFrame, pattern_sig: DataFrame) -> DataFrame:
     """Only entries on axes that some pattern uses."""
-    return sig.join(F.broadcast(pattern_sig.select(*AXIS).distinct()), list(AXIS), "left_semi")
+    return sig.join(small(pattern_sig.select(*AXIS).distinct()), list(AXIS), "left_semi")
 
 
 def saturate(sig: DataFrame, pattern_sig: DataFrame) -> DataFrame:
     """Counts cut at the largest that any pattern has on the axis: no comparison changes."""
     cap = pattern_sig.groupBy(*AXIS).agg(F.max("cnt").alias("_cap"))
-    return sig.join(F.broadcast(cap), list(AXIS)).withColumn("cnt", F.least("cnt", "_cap")).drop("_cap")
+    return sig.join(small(cap), list(AXIS)).withColumn("cnt", F.least("cnt", "_cap")).drop("_cap")
 
 
 def to_map(enc: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
@@ -95,4 +95,5 @@ def to_map(enc: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
 def to_dense(enc: DataFrame, dictionary: DataFrame, keys: Sequence[str] = KEYS) -> DataFrame:
     """(keys, root, root_label, vec): an array over all axes of the dictionary, 0 where absent."""
     ids = dictionary.agg(F.sort_array(F.collect_list("axis_id")).alias("_ids"))
-    return to_map(enc, keys).crossJoin(F.broadcast(ids)).select(*keys, "root", "root_label", F.transform("_ids", lambda i: F.coalesce(F.try_element_at("sig", i), F.lit(0))).alias("vec"))
+    rows = to_map(enc, keys).crossJoin(F.broadcast(ids))  # one row
+    return rows.select(*keys, "root", "root_label", F.transform("_ids", lambda i: F.coalesce(F.try_element_at("sig", i), F.lit(0))).alias("vec"))

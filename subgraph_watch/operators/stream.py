@@ -50,9 +50,19 @@ def diff(snapshots: DataFrame) -> DataFrame:
     return rows.select("stream_id", "_o.t", "_o.op", F.col("src").alias("u"), F.col("dst").alias("v"), F.col("src_label").alias("u_label"), F.col("dst_label").alias("v_label"), "elabel")
 
 
-def asof(spans: DataFrame, ticks: DataFrame) -> DataFrame:
-    """Edges of every stream at each of the given ticks (stream_id, t)."""
-    return ticks.join(spans, "stream_id").where("valid_from <= t and t < valid_to").select("stream_id", "t", "src", "dst", *_FORM)
+def by_bucket(spans: DataFrame, width: int, last: int, name: str = "_bucket") -> DataFrame:
+    """A row of ``spans`` for each bucket of ``width`` ticks, up to tick ``last``, in which it is valid."""
+    end = F.least(F.col("valid_to") - 1, F.lit(last))
+    return spans.where(F.col("valid_from") <= last).withColumn(name, F.explode(F.sequence(F.floor(F.col("valid_from") / width), F.floor(end / width))))
+
+
+def asof(spans: DataFrame, ticks: DataFrame, width: int = 64) -> DataFrame:
+    """Edges of every stream at each of the given ticks (stream_id, t): a range join over buckets of ``width`` ticks."""
+    last = ticks.agg(F.max("t")).first()[0]
+    if last is None:
+        return ticks.join(spans, "stream_id").where("false").select("stream_id", "t", "src", "dst", *_FORM)
+    asked = ticks.select("stream_id", "t", F.floor(F.col("t") / width).alias("_bucket"))
+    return asked.join(by_bucket(spans, width, int(last)), ["stream_id", "_bucket"]).where("valid_from <= t and t < valid_to").select("stream_id", "t", "src", "dst", *_FORM)
 
 
 def reorder(snapshots: DataFrame, copies: int, seed: int = 7) -> DataFrame:

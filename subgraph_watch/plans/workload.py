@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, Window, functions as F
 from ..functions.keyed import keyed
 from ..operators.graph import KEYS, adjacency
 from ..operators.joins import METHODS, prepare
-from ..session import settle
+from ..session import settle, small
 from .planner import signatures
 
 LEVELS = 4
@@ -37,7 +37,7 @@ def take_patterns(ranked: DataFrame, size: int, n: int, seed: int = 1, keys: Seq
     full = head.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == size)
     picked = full.withColumn("_k", keyed(seed + 1, *keys)).orderBy("_k", *keys).limit(n)
     numbered = picked.withColumn("_p", F.row_number().over(Window.orderBy("_k", *keys)).cast("long")).select(*keys, "_p")  # n rows
-    return head.join(F.broadcast(numbered), list(keys)).select(F.col("_p").alias("graph_id"), "src", "dst", "src_label", "dst_label", "elabel")
+    return head.join(small(numbered), list(keys)).select(F.col("_p").alias("graph_id"), "src", "dst", "src_label", "dst_label", "elabel")
 
 
 def extract(edges: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS, levels: int = LEVELS) -> DataFrame:
@@ -51,14 +51,14 @@ def extract(edges: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[s
 def whole_graphs(edges: DataFrame, least: int, most: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:
     """``n`` whole graphs of ``least`` to ``most`` edges as patterns (graph_id = the graph's own), those of the lowest keys."""
     size = edges.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n").between(least, most))
-    return edges.join(F.broadcast(size.orderBy(keyed(seed, *keys), *keys).limit(n).select(*keys)), list(keys), "left_semi")
+    return edges.join(small(size.orderBy(keyed(seed, *keys), *keys).limit(n).select(*keys)), list(keys), "left_semi")
 
 
 def with_absent_label(patterns: DataFrame) -> DataFrame:
     """Patterns that nothing contains: the lowest vertex of each has a label that no data has."""
     low = patterns.groupBy("graph_id").agg(F.min("src").alias("_v"))
     fix = lambda c: F.when(F.col(c) == F.col("_v"), "~absent~").otherwise(F.col(f"{c}_label")).alias(f"{c}_label")
-    return patterns.join(F.broadcast(low), "graph_id").select("graph_id", "src", "dst", fix("src"), fix("dst"), "elabel")
+    return patterns.join(small(low), "graph_id").select("graph_id", "src", "dst", fix("src"), fix("dst"), "elabel")
 
 
 def candidates(edges: DataFrame, patterns: DataFrame, method: str = "cover", depth: int = 3, keys: Sequence[str] = KEYS, rule: str = "simple_vertex", **options) -> DataFrame:

@@ -315,7 +315,7 @@ def axis_positions(spark, d):
     e, p = _prox(spark, d)
     pr = joins.prepare(signatures(p))
     pos = joins.positions(joins.fit(signatures(e, 3, S), pr, S), pr, S)
-    return pos.join(F.broadcast(pr.axes), "axis_id").select(*S, "root", "depth", "lab1", "lab2", "position")
+    return pos.join(pr.side(pr.axes), "axis_id").select(*S, "root", "depth", "lab1", "lab2", "position")
 
 
 @query(o.with_(_QX, "SELECT stream_id, t, root, hits, count(*) AS vectors FROM (SELECT g.stream_id, g.t, g.root, q.rep, count(*) AS hits FROM gs g JOIN qe q USING (depth, lab1, lab2) WHERE g.root_label = q.root_label AND q.cnt <= g.cnt GROUP BY ALL) GROUP BY ALL"))
@@ -337,7 +337,7 @@ def covered_sets(spark, d):
 def axis_stats(spark, d):
     e, p = _prox(spark, d)
     pr = joins.prepare(signatures(p))
-    return joins.axis_stats(joins.fit(signatures(e, 3, S), pr, S), S).join(F.broadcast(pr.axes), "axis_id").select(*S, "depth", "lab1", "lab2", "mx", "card")
+    return joins.axis_stats(joins.fit(signatures(e, 3, S), pr, S), S).join(pr.side(pr.axes), "axis_id").select(*S, "depth", "lab1", "lab2", "mx", "card")
 
 
 _PEAK = [*P_SIDES(), ("dic", _QX[-4][1]), ("qc", _QX[-3][1]), ("qu", "SELECT graph_id, root_label, code, min(root) AS root FROM qc GROUP BY ALL"), ("nn", "SELECT graph_id, root, count(*) AS nnz FROM qs GROUP BY ALL"), ("dom", "SELECT x.graph_id, x.root AS low, y.root AS high, count(*) AS c FROM qs x JOIN qs y ON x.graph_id = y.graph_id AND x.root_label = y.root_label AND x.depth = y.depth AND x.lab1 = y.lab1 AND x.lab2 = y.lab2 AND y.cnt >= x.cnt GROUP BY ALL"), ("cd", "SELECT graph_id, root, code FROM qc")]

@@ -35,14 +35,14 @@ def basket(spark: SparkSession, sf_dir: str) -> DataFrame:
     items = items.join(region, F.col("l_suppkey") == F.col("s_suppkey"))
     own = orders.join(t("customer").select("c_custkey", "c_mktsegment"), F.col("o_custkey") == F.col("c_custkey"))
 
-    def edge(df, a, b, al, bl):
-        return df.select(F.col("o_orderkey").alias("graph_id"), F.expr(a).alias("src"), F.expr(b).alias("dst"), F.expr(al).alias("src_label"), F.expr(bl).alias("dst_label"))
-
-    both = edge(own, "c_custkey * 8", "o_orderkey * 8 + 1", "c_mktsegment", "o_orderpriority")
-    both = both.unionByName(edge(items, "o_orderkey * 8 + 1", "l_partkey * 8 + 2", "o_orderpriority", "p_type"))
-    both = both.unionByName(edge(items, "l_partkey * 8 + 2", "l_suppkey * 8 + 3", "p_type", "'SUPP'"))
-    both = both.unionByName(edge(items, "l_suppkey * 8 + 3", "CAST(r_regionkey AS BIGINT) * 8 + 4", "'SUPP'", "r_name"))
-    return canonicalize(both)
+    edge = lambda a, b, al, bl: F.struct(F.expr(a).alias("src"), F.expr(b).alias("dst"), F.expr(al).alias("src_label"), F.expr(bl).alias("dst_label"))
+    each = F.array(
+        edge("o_orderkey * 8 + 1", "l_partkey * 8 + 2", "o_orderpriority", "p_type"),
+        edge("l_partkey * 8 + 2", "l_suppkey * 8 + 3", "p_type", "'SUPP'"),
+        edge("l_suppkey * 8 + 3", "CAST(r_regionkey AS BIGINT) * 8 + 4", "'SUPP'", "r_name"),
+    )
+    of = lambda df, edges: df.select(F.col("o_orderkey").alias("graph_id"), F.explode(edges).alias("_e")).select("graph_id", "_e.*")
+    return canonicalize(of(own, F.array(edge("c_custkey * 8", "o_orderkey * 8 + 1", "c_mktsegment", "o_orderpriority"))).unionByName(of(items, each)))
 
 
 def tick_width(spark: SparkSession, sf_dir: str) -> DataFrame:
