@@ -12,6 +12,7 @@ from .plans import measures, workload
 from .plans.planner import hub_safe_signatures, signatures
 from .session import local, settle
 from .sources import generate, tables
+from .streaming import monitor
 
 Query = Callable[[SparkSession, str], DataFrame]
 G, S = ("graph_id",), ("stream_id", "t")
@@ -536,7 +537,7 @@ def sig_refresh(spark, d):
 
 
 @query(P_CAND)
-def cand_cover_incremental(spark, d):
+def cand_cover_moved(spark, d):
     """Every tick's hit counters from those of the tick before and the moved entries only, then the answer.
 
     Over all ticks at once: the moves of a vertex's entries are differences to its last tick, and
@@ -556,6 +557,18 @@ def cand_cover_incremental(spark, d):
     return joins._answer(joins.covered(hit, sig, pr, S), pr, S, peaks=False)
 
 
+for _method in ("cover", "witness"):
+
+    def _replayed(spark, d, method=_method):
+        """Counters kept up tick by tick: a tick computes only what its changes touch, no other tick's signatures are built."""
+        e, p = _prox(spark, d)
+        spans = monitor.replay(stream.diff(e), joins.prepare(signatures(p)), 3, method)
+        last = e.agg(F.max("t")).first()[0] or 0
+        return spans.select("stream_id", F.explode(F.sequence("valid_from", F.least(F.col("valid_to") - 1, F.lit(last)))).alias("t"), "pattern_id")
+
+    query(P_CAND, f"cand_{_method}_incremental")(_replayed)
+
+
 # --- experiments and measures -------------------------------------------------------------------
 
 

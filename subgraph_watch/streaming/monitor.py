@@ -1,165 +1,159 @@
 """The streaming monitor: a feed of changes in, candidate pairs that begin or end out, tick by tick.
 
-State lives per stream in the state store: the edges, and each vertex's signature. A tick's changes
-are applied together; only roots within ``depth`` - 1 edges of a change are projected again.
+State lives per stream in the state store, one entry a vertex: neighbours, places on the lists of
+pattern values, hits; and the counters that follow from them. A tick reads and writes only the
+vertices within ``depth`` - 1 edges of a change, and asks only patterns whose counters moved.
 """
 
 from __future__ import annotations
 
 import json
-from collections import defaultdict
-from collections.abc import Iterator
+from collections.abc import Iterator, MutableMapping
 
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
-from pyspark.sql.types import LongType, StringType, StructField, StructType
+from pyspark.sql.types import IntegerType, LongType, StringType, StructField, StructType
 
 from ..operators.joins import Patterns
+from .counters import METHODS, Rules, Store, Stream
 
-OUTPUT = StructType([StructField("stream_id", LongType()), StructField("t", LongType()), StructField("pattern_id", LongType()), StructField("op", StringType())])
-
-
-def tree_counts(near: dict[int, set[int]], label: dict[int, str], root: int, depth: int) -> dict[str, int]:
-    """Axis -> number of simple paths of at most ``depth`` edges from ``root`` that end with it."""
-    out: dict[str, int] = defaultdict(int)
-    walk = [(root,)]
-    for d in range(1, depth + 1):
-        longer = []
-        for path in walk:
-            for b in near.get(path[-1], ()):
-                if b not in path:
-                    out[f"{d}|{label[path[-1]]}|{label[b]}"] += 1
-                    longer.append((*path, b))
-        walk = longer
-    return dict(out)
-
-
-class Rules:
-    """The prepared patterns as plain values: pattern-sized, so they travel with the task."""
-
-    def __init__(self, p: Patterns) -> None:
-        axis = {r["axis_id"]: f"{r['depth']}|{r['lab1']}|{r['lab2']}" for r in p.axes.collect()}
-        self.heads = {r["sig_id"]: (r["root_label"], {axis[a]: int(c) for a, c in r["sig"].items()}) for r in p.heads.collect()}
-        self.patterns: dict[int, list[int]] = defaultdict(list)
-        for r in p.bridge.where("is_peak").orderBy("pattern_id", "visit_order").collect():
-            self.patterns[int(r["pattern_id"])].append(r["sig_id"])
-
-    def candidates(self, sigs: dict[int, tuple[str, dict[str, int]]]) -> set[int]:
-        """Patterns all of whose peak vectors some vertex covers; a pattern ends at its first uncovered one."""
-        by_label: dict[str, list[dict[str, int]]] = defaultdict(list)
-        for lab, s in sigs.values():
-            by_label[lab].append(s)
-        known: dict[int, bool] = {}
-
-        def is_covered(sig_id: int) -> bool:
-            if sig_id not in known:
-                lab, need = self.heads[sig_id]
-                known[sig_id] = any(all(s.get(a, 0) >= c for a, c in need.items()) for s in by_label.get(lab, ()))
-            return known[sig_id]
-
-        return {pid for pid, sig_ids in self.patterns.items() if all(map(is_covered, sig_ids))}
-
-
-class StreamState:
-    """One stream's graph and signatures in memory for the length of a batch."""
-
-    def __init__(self, depth: int) -> None:
-        self.depth = depth
-        self.edges: set[tuple[int, int]] = set()
-        self.near: dict[int, set[int]] = defaultdict(set)
-        self.label: dict[int, str] = {}
-        self.sigs: dict[int, tuple[str, dict[str, int]]] = {}
-
-    def link(self, u: int, v: int, lu: str, lv: str) -> None:
-        self.edges.add((min(u, v), max(u, v)))
-        self.near[u].add(v)
-        self.near[v].add(u)
-        self.label[u], self.label[v] = lu, lv
-
-    def _around(self, ends: set[int]) -> set[int]:
-        seen, edge = set(ends), set(ends)
-        for _ in range(self.depth - 1):
-            edge = {w for v in edge for w in self.near.get(v, ())} - seen
-            seen |= edge
-        return seen
-
-    def apply(self, ops: list[tuple[str, int, int, str, str]]) -> set[int]:
-        """One tick: deletions, then insertions; gives the roots projected again (as reached in the old or the new graph)."""
-        ends, gone, new = set(), [], []
-        for op, u, v, lu, lv in ops:
-            (gone if op == "del" else new).append((u, v, lu, lv))
-        dead = {(min(u, v), max(u, v)) for u, v, *_ in gone} & self.edges
-        born = {(min(u, v), max(u, v)): (u, v, lu, lv) for u, v, lu, lv in new if u != v}
-        real = (dead - born.keys()) | (born.keys() - self.edges)
-        ends = {v for e in real for v in e}
-        touched = self._around(ends)
-        for a, b in dead:
-            self.edges.discard((a, b))
-            self.near[a].discard(b)
-            self.near[b].discard(a)
-        for u, v, lu, lv in born.values():
-            self.link(u, v, lu, lv)
-        touched |= self._around(ends)
-        for r in touched:
-            if self.near.get(r):
-                self.sigs[r] = (self.label[r], tree_counts(self.near, self.label, r, self.depth))
-            else:
-                self.sigs.pop(r, None)
-        return touched
+#: ``part`` counts the micro-batches that brought changes of the tick: later parts correct earlier ones.
+OUTPUT = StructType([StructField("stream_id", LongType()), StructField("t", LongType()), StructField("part", IntegerType()), StructField("pattern_id", LongType()), StructField("op", StringType())])
+
+
+class StateMap(MutableMapping):
+    """A state store's map, read on demand and written back by ``save``: only what is touched travels."""
+
+    def __init__(self, state, encode, decode) -> None:
+        self.state, self.encode, self.decode = state, encode, decode
+        self.held: dict = {}
+        self.moved: set = set()
+
+    def _load(self, key):
+        if key not in self.held:
+            self.held[key] = self.decode(self.state.getValue((key,))[0]) if self.state.containsKey((key,)) else None
+        return self.held[key]
+
+    def __getitem__(self, key):
+        value = self._load(key)
+        if value is None:
+            raise KeyError(key)
+        return value
+
+    def __setitem__(self, key, value) -> None:
+        self.held[key] = value
+        self.moved.add(key)
+
+    def __delitem__(self, key) -> None:
+        self.held[key] = None
+        self.moved.add(key)
+
+    def __iter__(self):
+        raise TypeError("not to be read as a whole")
+
+    def __len__(self) -> int:
+        raise TypeError("not to be read as a whole")
+
+    def save(self) -> None:
+        for key in self.moved:
+            value = self.held[key]
+            if value is not None:
+                self.state.updateValue((key,), (self.encode(value),))
+            elif self.state.containsKey((key,)):
+                self.state.removeKey((key,))
+
+
+def _numbers(d: dict) -> dict:
+    return {int(k): v for k, v in d.items()}
+
+
+def _vertex(text: str) -> list:
+    label, near, places, hits = json.loads(text)
+    return [label, _numbers(near), _numbers(places), _numbers(hits)]
+
+
+def _list(text: str) -> tuple:
+    at, who = json.loads(text)
+    return _numbers(at), tuple(who)
 
 
 class Monitor(StatefulProcessor):
-    def __init__(self, rules: Rules, depth: int) -> None:
-        self.rules, self.depth = rules, depth
+    def __init__(self, rules: Rules, depth: int, method: str) -> None:
+        self.rules, self.depth, self.method = rules, depth, method
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.edge_state = handle.getMapState("edges", "u long, v long", "lu string, lv string")
-        self.sig_state = handle.getMapState("sigs", "vid long", "label string, axes string")
-        self.last = handle.getValueState("last", "t long, found string")
+        maps = {name: handle.getMapState(name, f"k {key}", "v string") for name, key in (("vertices", "long"), ("coverers", "long"), ("covered", "long"), ("lists", "long"), ("labels", "string"))}
+        self.maps = maps
+        self.last = handle.getValueState("last", "t long, part int, found string, kept string")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
-        g = StreamState(self.depth)
-        for (u, v), (lu, lv) in self.edge_state.iterator():
-            g.link(u, v, lu, lv)
-        for (vid,), (lab, sig) in self.sig_state.iterator():
-            g.sigs[vid] = (lab, json.loads(sig))
-        done = self.last.get() if self.last.exists() else None
-        last_t, found = (done[0], set(json.loads(done[1]))) if done else (None, set())
-        before, touched, out = set(g.edges), set(), []
-        batch = pd.concat(list(rows)).drop_duplicates()
-        for t, ops in batch.groupby("t", sort=True):
-            if last_t is not None and t <= last_t:
+        number = (str, int)
+        forms = {"vertices": (json.dumps, _vertex), "coverers": number, "covered": number, "lists": (json.dumps, _list), "labels": number}
+        maps = {name: StateMap(state, *forms[name]) for name, state in self.maps.items()}
+        last_t, part, found, kept = None, 0, [], []
+        if self.last.exists():
+            last_t, part, found, kept = self.last.get()
+            found, kept = json.loads(found), json.loads(kept)
+        stream = Stream(self.rules, self.depth, Store(**maps), self.method, found)
+        born = {tuple(e) for e in kept}
+        out = []
+        for t, ops in pd.concat(list(rows)).drop_duplicates().groupby("t", sort=True):
+            if last_t is not None and t < last_t:
                 continue  # the tick is closed
-            touched |= g.apply([(r.op, int(r.u), int(r.v), r.u_label, r.v_label) for r in ops.itertuples(index=False)])
-            now = self.rules.candidates(g.sigs)
-            out += [(int(key[0]), int(t), p, "enter") for p in sorted(now - found)] + [(int(key[0]), int(t), p, "leave") for p in sorted(found - now)]
-            last_t, found = int(t), now
-        for e in before - g.edges:
-            self.edge_state.removeKey(e)
-        for e in g.edges - before:
-            self.edge_state.updateValue(e, (g.label[e[0]], g.label[e[1]]))
-        for r in touched:
-            if r in g.sigs:
-                self.sig_state.updateValue((r,), (g.sigs[r][0], json.dumps(g.sigs[r][1])))
-            elif self.sig_state.containsKey((r,)):
-                self.sig_state.removeKey((r,))
+            if t != last_t:
+                part, born = 0, set()
+            else:
+                part += 1
+            born |= stream.apply([(r.op, int(r.u), int(r.v), r.u_label, r.v_label) for r in ops.itertuples(index=False)], born)
+            begins, ends = stream.close()
+            out += [(int(key[0]), int(t), part, p, "enter") for p in sorted(begins)] + [(int(key[0]), int(t), part, p, "leave") for p in sorted(ends)]
+            last_t = int(t)
+        for m in maps.values():
+            m.save()
         if last_t is not None:
-            self.last.update((last_t, json.dumps(sorted(found))))
-        yield pd.DataFrame(out, columns=["stream_id", "t", "pattern_id", "op"])
+            self.last.update((last_t, part, json.dumps(sorted(stream.found)), json.dumps(sorted(born))))
+        yield pd.DataFrame(out, columns=OUTPUT.names)
 
     def close(self) -> None:
         pass
 
 
-def watch(changes: DataFrame, p: Patterns, depth: int = 3) -> DataFrame:
-    """A streaming frame (stream_id, t, pattern_id, op 'enter' | 'leave') of a streaming frame of changes.
+def watch(changes: DataFrame, p: Patterns, depth: int = 3, method: str = "cover") -> DataFrame:
+    """A streaming frame (stream_id, t, part, pattern_id, op 'enter' | 'leave') of a streaming frame of changes.
 
-    A tick is closed once a later one of its stream has been processed; changes of closed ticks are
-    dropped. Needs the RocksDB state store provider.
+    A tick is open until a later one of its stream comes: its changes may be spread over
+    micro-batches, in any order, and each ``part`` says what they alter. Changes of closed ticks are
+    dropped. ``method``: ``cover`` keeps hit and cover counters, ``witness`` axis maxima and the
+    vertices on each axis. Needs the RocksDB state store provider.
     """
+    if method not in METHODS:
+        raise ValueError(method)
+    cols = changes.select("stream_id", "t", "op", "u", "v", "u_label", "v_label")
+    return cols.groupBy("stream_id").transformWithStateInPandas(Monitor(Rules(p), depth, method), OUTPUT, "Update", "None")
+
+
+def replay(changes: DataFrame, p: Patterns, depth: int = 3, method: str = "cover") -> DataFrame:
+    """(stream_id, pattern_id, valid_from, valid_to): the monitor over a finished change log, each stream from its first tick to its last.
+
+    Nothing is computed for a tick but what its changes touch.
+    """
+    from ..model import FOREVER
+
+    rules = Rules(p)
+
+    def run(key, rows: pd.DataFrame) -> pd.DataFrame:
+        stream, since, out = Stream(rules, depth, method=method), {}, []
+        for t, ops in rows.sort_values("t", kind="stable").groupby("t", sort=True):
+            stream.apply([(r.op, int(r.u), int(r.v), r.u_label, r.v_label) for r in ops.itertuples(index=False)])
+            begins, ends = stream.close()
+            out += [(key[0], pid, since.pop(pid), int(t)) for pid in sorted(ends)]
+            since |= dict.fromkeys(begins, int(t))
+        out += [(key[0], pid, t, FOREVER) for pid, t in sorted(since.items())]
+        return pd.DataFrame(out, columns=["stream_id", "pattern_id", "valid_from", "valid_to"])
+
     cols = changes.select("stream_id", "t", "op", "u", "v", "u_label", "v_label")
-    return cols.groupBy("stream_id").transformWithStateInPandas(Monitor(Rules(p), depth), OUTPUT, "Update", "None")
+    return cols.groupBy("stream_id").applyInPandas(run, "stream_id long, pattern_id long, valid_from long, valid_to long")
 
 
 def write_events(events: DataFrame, path: str, checkpoint: str, available_now: bool = False):

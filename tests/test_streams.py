@@ -135,30 +135,68 @@ def test_coin_flip_keeps_its_density(spark):
         assert abs(n / (6 * 66 * 60) - on / (on + off)) < 0.08
 
 
-def run_monitor(spark, path, p, ckpt):
-    q = monitor.write_events(monitor.watch(files.change_stream(spark, path, files_per_batch=1), p), f"{ckpt}-out", ckpt, available_now=True)
-    q.awaitTermination(240)
-    return [tuple(r) for r in spark.read.parquet(f"{ckpt}-out").select("stream_id", "t", "pattern_id", "op").collect()]
+def test_replay_equals_recomputation(spark, log):
+    _, st, df = log
+    p = joins.prepare(signatures(gr.frame(spark, PATTERNS)))
+    for method in ("cover", "witness"):
+        spans = monitor.replay(df, p, method=method).collect()
+        got = {(s, t, r["pattern_id"]) for r in spans for s, t in st if r["stream_id"] == s and r["valid_from"] <= t < r["valid_to"]}
+        assert got == wanted(st), method
 
 
-def test_streaming_monitor_equals_the_batch_form(spark, log, tmp_path):
-    rows, st, df = log
+def test_cover_counters_from_moved_entries(spark, log):
+    _, st, df = log
     p = joins.prepare(signatures(gr.frame(spark, PATTERNS)))
-    path, ckpt = str(tmp_path / "in"), str(tmp_path / "ckpt")
-    half = TICKS // 2
-    df.where(f"t < {half}").coalesce(1).write.parquet(path)
-    run_monitor(spark, path, p, ckpt)
-    # The second half comes after a restart, with duplicates and with late changes of closed ticks.
-    df.where(f"t >= {half}").unionByName(df.where(f"t >= {half}")).unionByName(spark.createDataFrame([(1, 0, "ins", 90, 91, "A", "B", "-")], CHANGE)).coalesce(1).write.mode("append").parquet(path)
-    events = run_monitor(spark, path, p, ckpt)
-    on, got = set(), set()
+    count = lambda s: joins.hits(joins.fit(s, p, K, cap=False), p, K)
+    old = settle(stream.snapshot(df, 6))
+    sig = settle(signatures(old, 3, K))
+    state = maintain.cover_state(count(sig), p, K)
+    on = {(s, q) for s, t, q in wanted(st) if t == 6}
+    for t in (7, 8):
+        new = settle(stream.snapshot(df, t))
+        sig, moved = maintain.refresh(old, new, sig, 3, K)
+        sig = settle(sig.select(*K, "root", "root_label", "depth", "lab1", "lab2", "cnt"))
+        state, events = maintain.cover_incremental(state, moved, p, K)
+        for r in events.collect():
+            (on.add if r["op"] == "enter" else on.remove)((r["stream_id"], r["pattern_id"]))
+        assert on == {(s, q) for s, t2, q in wanted(st) if t2 == t}
+        old = new
+    fresh = maintain.cover_state(count(sig), p, K)
+    for name, cols in (("hits", ["stream_id", "root", "sig_id", "hits"]), ("coverers", ["stream_id", "sig_id", "coverers"]), ("covered", ["stream_id", "pattern_id", "covered"])):
+        assert sorted(map(tuple, getattr(state, name).select(*cols).collect())) == sorted(map(tuple, getattr(fresh, name).select(*cols).collect())), name
+
+
+def run_monitor(spark, path, p, ckpt, method="cover"):
+    q = monitor.write_events(monitor.watch(files.change_stream(spark, path, files_per_batch=1), p, method=method), f"{ckpt}-out", ckpt, available_now=True)
+    q.awaitTermination(240)
+    return [tuple(r) for r in spark.read.parquet(f"{ckpt}-out").select("stream_id", "t", "part", "pattern_id", "op").collect()]
+
+
+def seen(events):
+    got = set()
     for s in (1, 2):
         on = set()
         for t in range(TICKS):
-            for _, _, pid, op in [e for e in events if e[0] == s and e[1] == t]:
+            for *_, pid, op in sorted(e for e in events if e[0] == s and e[1] == t):
                 (on.add if op == "enter" else on.discard)(pid)
             got |= {(s, t, pid) for pid in on}
-    assert got == wanted(st)
+    return got
+
+
+@pytest.mark.parametrize("method", ["cover", "witness"])
+def test_streaming_monitor_equals_the_batch_form(spark, log, tmp_path, method):
+    rows, st, df = log
+    p = joins.prepare(signatures(gr.frame(spark, PATTERNS)))
+    path, ckpt = str(tmp_path / "in"), str(tmp_path / "ckpt")
+    half = TICKS // 2
+    df.where(f"t < {half}").coalesce(1).write.parquet(path)
+    run_monitor(spark, path, p, ckpt, method)
+    # After a restart tick ``half`` comes in two batches, insertions first; then the rest, with duplicates and late changes of closed ticks.
+    for part in (df.where(f"t = {half} and op = 'ins'"), df.where(f"t = {half} and op = 'del'")):
+        part.coalesce(1).write.mode("append").parquet(path)
+        run_monitor(spark, path, p, ckpt, method)
+    df.where(f"t > {half}").unionByName(df.where(f"t > {half}")).unionByName(spark.createDataFrame([(1, 0, "ins", 90, 91, "A", "B", "-")], CHANGE)).coalesce(1).write.mode("append").parquet(path)
+    assert seen(run_monitor(spark, path, p, ckpt, method)) == wanted(st)
 
 
 def test_contacts_in_windows(spark, tmp_path):
