@@ -68,25 +68,51 @@ def test_shards_are_the_packing_of_the_groups(docs):
 # --- mixing -------------------------------------------------------------------------------------
 
 
-def test_apportionment():
-    assert mixing.apportion({"a": 53.0, "b": 24.0, "c": 23.0}, 7) == {"a": 3, "b": 2, "c": 2}
-    assert mixing.apportion({"a": 1.0, "b": 1.0, "c": 0.0}, 3) == {"a": 2, "b": 1, "c": 0}
+def seats_by_quotients(weight, supply, percent):
+    """The seats of each source, taken one by one."""
+    have = {s: w for s, w in weight.items() if w > 0}
+    total = max(sum(supply[s] for s in have) * percent // 100, len(have))
+    seats = sorted(((-math.inf if k == 0 else -w / (2 * k + 1)), s) for s, w in have.items() for k in range(supply[s]))
+    return Counter(s for _, s in seats[:total])
+
+
+def test_quotas_equal_seats_taken_one_by_one(spark):
     rng = random.Random(1)
-    for _ in range(50):
-        w = {str(k): rng.random() for k in range(rng.randint(1, 8))}
-        q = mixing.apportion(w, 100)
-        assert sum(q.values()) == 100 and all(abs(q[k] - 100 * w[k] / sum(w.values())) <= 2 for k in w)
+    for n, percent in ((1, 50), (7, 80), (40, 30), (200, 1), (30, 100)):
+        supply = {f"s{k:03}": rng.choice([1, 1, 2, 5, 50, 400]) for k in range(n)}
+        weight = {s: rng.choice([0.0, 1.0, 1.0, b**0.7, rng.random() * 100]) for s, b in supply.items()}
+        df = spark.createDataFrame([(s, supply[s], weight[s]) for s in supply], "source string, supply long, weight double")
+        got = {r["source"]: r["quota"] for r in mixing.quotas(df, percent).collect()}
+        assert got == seats_by_quotients(weight, supply, percent)
+
+
+def test_no_source_vanishes_or_stops_another(spark):
+    rows = [(k, "w " * 200, "hot") for k in range(2000)] + [(10_000 + k, "w " * 60, f"tiny{k}") for k in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = mixing.mix_sources(docs, block_tokens=100, seats=64).toPandas()
+    assert got.source.nunique() == 301
+    hot = got[got.source == "hot"].n_tokens.sum() / 400_000
+    assert 0.7 < hot < 0.85
 
 
 @HAVE
 def test_mixture_meets_its_weights(docs):
-    weights = {f"src{k}": 1.0 + k % 3 for k in range(20)}
-    got = mixing.mix_sources(docs, weights, block_tokens=200, seats=40).toPandas()
-    full = got[got.shard_id < got.shard_id.max()]
-    blocks = full.groupby(["shard_id", "source"]).block_id.nunique()
-    quota = mixing.apportion(weights, 40)
-    assert all(n <= quota[s] for (_, s), n in blocks.items())
-    assert not got.duplicated(["doc_id"]).any()
+    weights = {f"src{k}": 1.0 + k % 3 for k in range(19)}
+    got = mixing.mix_sources(docs, weights, block_tokens=50, seats=40, percent=30).toPandas()
+    assert set(got.source) == set(weights) and not got.duplicated(["doc_id"]).any()
+    supply = docs.where("source in ('" + "','".join(weights) + "')").toPandas()
+    words = supply.assign(n=supply.text.str.split().str.len()).groupby("source").n.sum()
+    quota = seats_by_quotients(weights, {s: -(-int(words[s]) // 50) for s in weights}, 30)
+    shards = -(-sum(quota.values()) // 40)
+    taken = got.groupby("source").block_id.max()
+    assert all(taken[s] < quota[s] for s in weights)
+    for s, mine in got.groupby("source"):  # after j shards, the quota's share, rounded
+        for b, shard in zip(mine.block_id, mine.shard_id):
+            assert round_half_up(quota[s] * shard, shards) <= b < round_half_up(quota[s] * (shard + 1), shards)
+
+
+def round_half_up(a, b):
+    return (2 * a + b) // (2 * b)
 
 
 # --- byte-pair encoding -------------------------------------------------------------------------
@@ -115,18 +141,41 @@ def test_heap_merging_equals_repeated_least_pair():
 
 @RANKS
 @HAVE
-def test_counts_and_identifiers_equal_those_of_a_known_encoder(docs):
-    tiktoken = pytest.importorskip("tiktoken")
+def test_counts_and_identifiers_equal_naive_merging(docs):
     ranks = bpe.read_ranks()
-    enc = tiktoken.Encoding("own", pat_str=bpe.PRETOKEN, mergeable_ranks=ranks, special_tokens={})
     text = {r["doc_id"]: r["text"] for r in docs.collect()}
-    want = {k: enc.encode_ordinary(t) for k, t in text.items()}
+    memo = bpe.Memo(lambda piece: [ranks[x] for x in naive_merge(piece.encode(), ranks)])
+    want = {k: [i for piece in bpe.pattern().findall(t) for i in memo[piece]] for k, t in text.items()}
     assert {r["doc_id"]: r["n_tokens"] for r in token_count.count_tokens(docs).collect()} == {k: len(v) for k, v in want.items()}
     for chunk, overlap in ((bpe_codec.CHUNK, bpe_codec.OVERLAP), (300, 40), (64, 4)):
         got = bpe_codec.encode_documents(docs, chunk=chunk, overlap=overlap).collect()
         assert {r["doc_id"]: r["token_ids"] for r in got} == want and all(r["round_trip"] for r in got)
 
 
+@RANKS
+def test_pieces_of_any_length_equal_naive_merging():
+    ranks = bpe.read_ranks()
+    codec = bpe_codec.Codec(ranks)
+    for piece in ("a", " the", "x" * 63, "x" * 64, "ab" * 200, "é" * 90, "   ", "\n\n\n", "'s", "日本語" * 40, "!?" * 70):
+        assert list(codec.encode_piece(piece)) == [ranks[x] for x in naive_merge(piece.encode(), ranks)], piece
+
+
+def test_stitching_is_linear():
+    import time
+
+    find = bpe.pattern().finditer
+    text = "word and 12 more, " * 400_000
+
+    def seconds(t):
+        chunks = [bpe_codec.sure_boundaries(part, start, last, find) for start, part, last in bpe_codec.cut(t, 1 << 15, 1 << 10)]
+        began = time.perf_counter()
+        marks = bpe_codec.stitch(t, chunks, find)
+        assert len(marks) > len(t) / 6
+        return time.perf_counter() - began
+
+    assert seconds(text) < 12 * seconds(text[: len(text) // 4]) + 0.5
+
+
 def test_stitching_finds_all_pretokens():
     find = bpe.pattern().finditer
     rng = random.Random(6)
@@ -141,6 +190,51 @@ def test_stitching_finds_all_pretokens():
 # --- quality and language -----------------------------------------------------------------------
 
 
+def naive_probability(model, text):
+    """The model's probability gram by gram."""
+    mask = (1 << 32) - 1
+    raw = (text or "").encode()
+    sums, counts = [0.0] * 4, [0] * 4
+
+    def add(family, bucket):
+        sums[family] += float(model.weights[family][bucket])
+        counts[family] += 1
+
+    c = [0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F]
+    for family, n in ((0, 3), (1, 4)):
+        for i in range(len(raw) - n + 1):
+            h = raw[i] * c[0] & mask
+            for k in range(1, n):
+                h ^= (raw[i + k] * c[k] + (h >> 7)) & mask
+            add(family, (h * c[2] & mask) >> (32 - quality.BITS))
+    m64 = (1 << 64) - 1
+    mix = lambda h: (g := ((h ^ (h >> 31)) * 0xBF58476D1CE4E5B9) & m64) ^ (g >> 29)
+    hashes = []
+    for w in raw.split():
+        h = sum((b + 1) * pow(0x9E3779B97F4A7C15, k, 1 << 64) for k, b in enumerate(w)) + len(w) * 0x9E3779B97F4A7C15
+        hashes.append(mix(h & m64))
+        add(2, hashes[-1] >> (64 - quality.BITS))
+    for a, b in zip(hashes, hashes[1:]):
+        add(3, 0 if a == b else mix((a * 0x9E3779B97F4A7C15 + b) & m64) >> (64 - quality.BITS))
+    if not hashes:
+        return 0.0
+    z = model.bias + sum(s / n for s, n in zip(sums, counts) if n)
+    return 1 / (1 + math.exp(-max(-50, min(50, model.slope * z + model.shift))))
+
+
+@HAVE
+def test_quality_query_against_brute_force(spark, docs):
+    from subgraph_watch.llm import queries
+
+    labels = spark.read.parquet(f"{D}/labels.parquet")
+    model = quality.train(docs, labels)
+    some = {r["doc_id"]: r["text"] for r in docs.collect()}
+    want = {k: naive_probability(model, t) for k, t in some.items()}
+    got = {r["doc_id"]: r["p_good"] for r in queries.op3_quality_rules(spark, D).collect()}
+    assert set(got) == {k for k, p in want.items() if p >= quality.THRESHOLD}
+    assert all(abs(p - want[k]) < 1e-4 for k, p in got.items())
+
+
 @HAVE
 def test_quality_on_held_out_rows(spark):
     d = "/root/testdata/sf0.01" if os.path.isdir("/root/testdata/sf0.01") else D
@@ -186,8 +280,10 @@ def naive_code_length(text, samples):
     return bits
 
 
-def test_code_lengths_are_exact():
-    samples = {"a": ["abracadabra cadabra", "banana"], "b": ["xyzzy plugh", "the quick brown fox"]}
+@pytest.mark.parametrize("more", [0, 19])
+def test_code_lengths_are_exact(more):
+    samples = {"a": ["abracadabra cadabra", "banana"], "b": ["xyzzy plugh", "the quick brown fox"], "none": []}
+    samples |= {f"c{k}": [f"language number {k} says {chr(97 + k) * 9}"] for k in range(more)}
     model = langid.fit(samples)
     texts = ["abra", "banana fox", "", "q", "zzzz é", "the banana plugh"]
     got = model.code_lengths(pa.array(texts))
@@ -230,6 +326,33 @@ def test_near_groups_against_brute_force(spark):
     assert all(j > 0.3 for j in best.values())
 
 
+def test_cuts_of_the_sorted_orders_lose_no_pairs(spark):
+    rng = random.Random(11)
+    base = ["".join(rng.choice("abcdefgh") for _ in range(5)) for _ in range(80)]
+    rows = []
+    for k in range(120):
+        words = list(base)
+        for _ in range(rng.randint(0, 12)):
+            words[rng.randrange(80)] = f"w{rng.randrange(1000)}"
+        rows.append((k, " ".join(words)))
+    signed = near_dedup.sign(spark.createDataFrame(rows, "_0 long, _1 string")).cache()
+    sig = {r["id"]: np.frombuffer(r["sig"], np.uint16) for r in signed.collect()}
+    order = sorted((t, v[8 * t : 8 * t + 8].tobytes(), k) for k, v in sig.items() for t in range(near_dedup.TREES))
+    a, b = near_dedup.region_pairs(np.stack([np.frombuffer(k, np.uint16) for _, k, _ in order]), np.array([t for t, *_ in order]), np.array([k for *_, k in order]))
+    uncut = {(x, y) for x, y in zip(a.tolist(), b.tolist()) if x != y}
+    old = spark.conf.get("spark.sql.shuffle.partitions")
+    got = {}
+    try:
+        for n in (1, 16, 50):
+            spark.conf.set("spark.sql.shuffle.partitions", str(n))
+            spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+            got[n] = {(r["a"], r["b"]) for r in near_dedup.candidate_pairs(signed).collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", old)
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "true")
+    assert uncut and all(uncut <= pairs for pairs in got.values())
+
+
 def test_region_pairs_cover_small_regions_and_link_large_ones():
     keys = np.zeros((100, near_dedup.DEPTH), np.uint16)
     keys[:, 3] = np.repeat(np.arange(20), 5)
@@ -343,6 +466,41 @@ def test_passages_that_begin_and_end_inside_lines_go(spark):
         assert got[d] == "\n".join(" ".join(w for w in x.split() if w not in passage) for x in texts[d].split("\n"))
 
 
+def test_texts_that_share_an_identifier_are_told_apart(spark):
+    rng = random.Random(21)
+    line = lambda n: " ".join("".join(rng.choice("abcdefghijklm") for _ in range(6)) for _ in range(n)) + "."
+    passage = "\n".join(line(15) for _ in range(4))
+    rows = [(1, passage)]
+    for k in range(20):
+        rows += [(10 + k, line(12) + "\n" + passage), (10 + k, "\n".join(line(13) for _ in range(6)))]
+    got = sorted((r["doc_id"], r["text"]) for r in line_dedup.line_dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == sorted((d, t.replace("\n" + passage, "")) for d, t in rows)
+
+
+def test_copies_with_edits_against_all_runs(spark):
+    """Groups of copies with edits, copies of parts, equal rows and repeats within a text, in the kernels and in Spark."""
+    rng = random.Random(31)
+    word = lambda: "".join(rng.choice("abcdefg") for _ in range(rng.randint(2, 6)))
+    line = lambda: " ".join(word() for _ in range(rng.randint(3, 9))) + "."
+    bases = [[line() for _ in range(rng.randint(8, 30))] for _ in range(6)]
+    texts = {}
+    for d in range(60):
+        lines = list(rng.choice(bases))
+        for _ in range(rng.randint(0, 3)):
+            lines[rng.randrange(len(lines))] = line()
+        lo = rng.randint(0, 3)
+        lines = lines[lo : len(lines) - rng.randint(0, 3)] + ([line()] if d % 2 else []) + (lines[:9] if d % 7 == 0 else [])
+        texts[d] = "\n".join(lines)
+    rows = list(texts.items()) + [(5, texts[5]), (9, texts[9])]
+    found = line_dedup.repeated_runs(spark.createDataFrame(rows, "doc_id long, text string"), 8, 16).collect()
+    cut = {d: set() for d in texts}
+    for r in found:
+        for c in r["cuts"]:
+            cut[r["doc"]] |= set(range(c >> 8, (c >> 8) + (c & 255) - 1 + 16))
+    left = {d: [w for k, w in enumerate(t.split()) if k not in cut[d]] for d, t in texts.items()}
+    assert left == naive_runs(texts, 16)
+
+
 def naive_runs(texts, run_words):
     """Words left of each text when every run of ``run_words`` words that occurs earlier goes, by a dictionary of all runs."""
     first, left = {}, {}
@@ -393,6 +551,50 @@ def test_linking_explicit_calls(spark):
         assert r["json"] == chat.canonical(json.loads(r["json"]))
 
 
+MESSAGE = "conv_id long, turn long, role string, text string"
+
+
+def chats(spark, rows, schema=None):
+    return {r["conv_id"]: (r, json.loads(r["json"])) for r in chat.format_chats(spark.createDataFrame(rows, MESSAGE), schema).collect()}
+
+
+def test_hard_arguments(spark):
+    call = lambda args, **kw: json.dumps({"tool_calls": [{"id": "a", "name": "t", "arguments": args, **kw}]})
+    deep = "[" * 5000 + "]" * 5000
+    rows = [
+        (1, 0, "assistant", '{"tool_calls": [{"id": "a", "name": "t", "arguments": "1", "depends_on": [null, "z"]}, null]}'),
+        (2, 0, "assistant", '{"tool_calls": [{"id": "a", "name": "t", "arguments": "\\"x\\\\ud800y\\""}]}'),
+        (3, 0, "assistant", call(deep)), (4, 0, "assistant", call("1" + "0" * 400)), (5, 0, "assistant", call("[1, 1.0, -0.0, 1e2, 1e-7, 1e400]")),
+        (6, 0, "assistant", call('{"b": [1, 1.0, -0.0, 1e2, 1e-7, 0.1, 1e21, 123456789012345678901], "a": "é"}')), (7, 0, "assistant", call("NaN")), (8, 0, "assistant", call('[' * 90 + '1' + ']' * 90)),
+    ]
+    got = chats(spark, rows, {"t": {"type": ["integer"][0]}})
+    assert got[1][1]["calls"][0]["depends_on"] == ["z"] and got[1][0]["n_calls"] == 2
+    assert got[2][1]["calls"][0]["arguments"] == "x\ufffdy"
+    assert got[3][1]["calls"][0]["errors"] == ["$: too deep"] and got[3][1]["calls"][0]["arguments"] == deep
+    assert got[4][0]["n_invalid"] == 0 and got[5][1]["calls"][0]["errors"] == ["$: not JSON"] and got[7][0]["n_invalid"] == 1
+    assert '"arguments":{"a":"é","b":[1,1,0,100,1e-7,0.1,1e+21,123456789012345678901]}' in got[6][0]["json"]
+    assert got[8][1]["calls"][0]["errors"] == ["$: not integer"]
+
+
+def test_no_message_is_lost(spark):
+    hold = lambda **kw: json.dumps(kw)
+    rows = [
+        (1, 0, "user", "q"), (1, 1, "assistant", "first"), (1, 2, "assistant", "second"),
+        (2, 0, "assistant", "early"), (2, 1, "assistant", "early too"), (2, 2, "user", "q"),
+        (3, 0, "user", "one"), (3, 0, "user", "two"), (3, None, "user", None), (3, None, "user", "x"),
+        (4, 0, "assistant", hold(content="let me see", tool_calls=[{"name": "t", "arguments": "1"}])), (4, 1, "assistant", hold(content="again", tool_calls=[{"name": "t", "arguments": "2"}])), (4, 2, "assistant", hold(tool_calls=[])),
+        (5, 0, "assistant", hold(tool_calls=[{"id": "a", "name": "t", "arguments": "1"}, {"id": "a", "name": "t", "arguments": "2"}])), (5, 1, "tool", hold(tool_call_id="a", content="r1")), (5, 2, "tool", hold(tool_call_id="a", content="r2")),
+    ]
+    got = chats(spark, rows)
+    assert got[1][1]["calls"][0]["result"] == "first" and got[1][1]["calls"][0]["further_results"] == ["second"]
+    assert [o["content"] for o in got[2][1]["orphans"]] == ["early", "early too"] and got[2][0]["n_orphans"] == 2
+    assert [c["arguments"].get("text") for c in got[3][1]["calls"]] == ["one", "two", None, "x"] and len({c["id"] for c in got[3][1]["calls"]}) == 4
+    assert [c["arguments"] for c in got[4][1]["calls"]] == [1, 2] and [m["content"] for m in got[4][1]["messages"]] == ["let me see", "again", None]
+    assert got[5][1]["calls"][0]["further_results"] == ["r2"] and [c["arguments"] for c in got[5][1]["repeated_calls"]] == [2]
+    text = "".join(r["json"] for r, _ in got.values())
+    assert all(t in text for t in ("first", "second", "early too", "let me see", "again", "r1", "r2"))
+
+
 @HAVE
 def test_chats_against_brute_force(spark):
     conv = spark.read.parquet(f"{D}/conversations.parquet")
@@ -400,12 +602,16 @@ def test_chats_against_brute_force(spark):
     for r in conv.collect():
         by[r["conv_id"]].append((r["turn"], r["role"], r["text"]))
     for r in chat.format_chats(conv).collect():
-        calls, prev = [], None
+        calls, last = [], None
         for turn, role, text in sorted(by[r["conv_id"]]):
             if role == "assistant":
-                if prev is not None and calls[-1]["result"] is None:
-                    calls[-1]["result"] = text
+                if last is None:
+                    continue
+                if last["result"] is None:
+                    last["result"] = text
+                else:
+                    last.setdefault("further_results", []).append(text)
             else:
-                calls.append({"arguments": {"text": text}, "depends_on": [prev] if prev else [], "id": str(turn), "name": role, "result": None})
-                prev = str(turn)
+                last = {"arguments": {"text": text}, "depends_on": [last["id"]] if last else [], "id": str(turn), "name": role, "result": None}
+                calls.append(last)
         assert json.loads(r["json"])["calls"] == calls
