@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, Window, functions as F
 
 from ..functions.covers import covers
 from ..session import local, numbered, settle
+from .early import early_stop
 from .graph import KEYS
 from .signature import AXIS, axes, encode, saturate, to_map
 
@@ -197,13 +198,22 @@ def witness_naive(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS) -> Da
     return graphs.join(p.side(p.bridge.select("pattern_id", "sig_id"))).join(have, [*keys, "sig_id"], "left_anti").select(*keys, "pattern_id", "sig_id")
 
 
-def witness(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, peaks: bool = True, gate: bool = True, pick: str = "min_card", waves: int = 3) -> DataFrame:
+def witness(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, peaks: bool = True, gate: bool = True, pick: str = "min_card", engine: str = "grouped", waves: int = 3) -> DataFrame:
     """Witness join: a pair dies with the first pattern vector that nothing covers.
 
-    The gate kills pairs by axis maxima. A wave then tests one vector of each pair still alive, in
-    visiting order, against the vertices on one axis only; pairs without a cover die. After
-    ``waves`` waves the rest of the vectors is tested at once, so the plan stays bounded.
+    ``grouped`` brings each graph to one task, where pairs stop early (``early.py``); ``waves`` is for
+    graphs too large for a task, or patterns too many to broadcast: its rounds are joins.
     """
+    if engine == "grouped" and p.small:
+        lone = roots(sig, keys) if p.heads.where("nnz = 0").limit(1).count() else None
+        return early_stop(fit(sig, p, keys), p, keys, peaks, gate, pick == "min_card", lone)
+    return witness_waves(sig, p, keys, peaks, gate, pick, waves)
+
+
+def witness_waves(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, peaks: bool = True, gate: bool = True, pick: str = "min_card", waves: int = 3) -> DataFrame:
+    """The witness join by joins. A wave tests one vector of each pair still alive, in visiting order,
+    against the vertices on one axis only; after ``waves`` waves the rest is tested at once, so the
+    plan stays bounded. Whole signatures are looked up only of vertices that reach the asked value."""
     enc = settle(fit(sig, p, keys))
     b = p.bridge.where("is_peak") if peaks else p.bridge
     need = "n_peaks" if peaks else "n_sigs"
@@ -215,14 +225,17 @@ def witness(sig: DataFrame, p: Patterns, keys: Sequence[str] = KEYS, peaks: bool
     open_ = passed.unionByName(empty).join(p.side(b.select("sig_id", "pattern_id", "visit_order", need)), "sig_id")
     full = Window.partitionBy(*keys, "pattern_id")
     open_ = settle(open_.withColumn("_n", F.count(F.lit(1)).over(full)).where(F.col("_n") == F.col(need)).select(*keys, "pattern_id", "sig_id", "best_axis", "visit_order"))
-    vec = to_map(enc, keys).select(*keys, "root", "root_label", F.col("sig").alias("have"))
     head = p.heads.select("sig_id", F.col("root_label").alias("_l"), F.col("sig").alias("need"))
 
     def tested(part: DataFrame) -> DataFrame:
         """(keys, sig_id) of ``part`` that a vertex covers."""
         ask = part.where("best_axis is not null").select(*keys, "sig_id", F.col("best_axis").alias("axis_id")).distinct().join(p.side(head), "sig_id")
         level = ask.join(enc.select(*keys, "axis_id", "root", "root_label", "cnt"), [*keys, "axis_id"]).where((F.col("_l") == F.col("root_label")) & (F.col("cnt") >= F.try_element_at("need", "axis_id")))
-        yes = level.select(*keys, "root", "sig_id", "need").join(vec, [*keys, "root"]).where(covers(F.col("have"), F.col("need"))).select(*keys, "sig_id").distinct()
+        asked = level.select(*keys, "root", "sig_id", "need")
+        # Only entries of vertices that were reached are put together.
+        mine = enc.join(asked.select(*keys, "root").distinct(), [*keys, "root"], "left_semi")
+        vec = to_map(mine, keys).select(*keys, "root", F.col("sig").alias("have"))
+        yes = asked.join(vec, [*keys, "root"]).where(covers(F.col("have"), F.col("need"))).select(*keys, "sig_id").distinct()
         return yes.unionByName(part.where("best_axis is null").select(*keys, "sig_id").distinct())
 
     alive = open_.select(*keys, "pattern_id").distinct()

@@ -280,6 +280,7 @@ _METHODS: dict[str, Callable] = {
     "cover_peaks_gate": lambda s, p, keys: joins.cover(s, p, keys, peaks=True, gate=True),
     "division": filters.by_division,
     "witness": joins.witness,
+    "witness_waves": joins.witness_waves,
     "witness_no_peaks": lambda s, p, keys: joins.witness(s, p, keys, peaks=False),
     "witness_no_gate": lambda s, p, keys: joins.witness(s, p, keys, gate=False),
     "witness_any_axis": lambda s, p, keys: joins.witness(s, p, keys, pick="first"),
