@@ -5,6 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator, Sequence
 from itertools import permutations
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
@@ -19,7 +20,7 @@ def path_index(adj: DataFrame, max_len: int = 4, keys: Sequence[str] = KEYS, buc
     ``buckets`` hashes them: a collision only adds counts on the stream's side, so it stays sound.
     """
     p = expand(adj, max_len, keys=keys)
-    feature = F.col("labels") if buckets is None else F.pmod(F.xxhash64("labels"), F.lit(buckets)).cast("string")
+    feature = F.col("labels") if buckets is None else (F.conv(F.substring(F.md5(F.col("labels").cast("binary")), 1, 8), 16, 10).cast("long") % F.lit(buckets)).cast("string")
     return p.groupBy(*keys, feature.alias("feature")).agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -158,6 +159,31 @@ def mine_fragments(edges: DataFrame, max_size: int = 10, share: float = 0.1, key
     return found.distinct()
 
 
+def pattern_fragments(patterns: DataFrame, index: DataFrame, pattern_key: str = "graph_id") -> DataFrame:
+    """(pattern key, feature, n): the connected fragments of the patterns, up to the index's largest, that ``index`` has."""
+    known = {r["feature"] for r in small(index.select("feature").distinct()).collect()}
+
+    def parts(key, rows: pd.DataFrame) -> pd.DataFrame:
+        edges = [tuple(r) for r in rows[["src", "dst", "src_label", "dst_label"]].itertuples(index=False)]
+        found, level, seen = set(), {frozenset([k]) for k in range(len(edges))}, set()
+        while level:
+            grown = set()
+            for some in level:
+                mine = [edges[k] for k in some]
+                code = canonical_code([(a, b) for a, b, *_ in mine], {v: x for a, b, la, lb in mine for v, x in ((a, la), (b, lb))})
+                if code in known:
+                    found.add(code)
+                ends = {v for a, b, *_ in mine for v in (a, b)}
+                if len(some) < largest:
+                    grown |= {some | {k} for k, e in enumerate(edges) if k not in some and (e[0] in ends or e[1] in ends)}
+            seen |= level
+            level = grown - seen
+        return pd.DataFrame({pattern_key: [key[0]] * len(found), "feature": sorted(found), "n": [1] * len(found)})
+
+    largest = max((f.rpartition(";")[2].count(",") + 1 for f in known), default=1)
+    return patterns.select(pattern_key, "src", "dst", "src_label", "dst_label").groupBy(pattern_key).applyInPandas(parts, f"{pattern_key} {patterns.schema[pattern_key].dataType.simpleString()}, feature string, n long")
+
+
 def fragment_filter(index: DataFrame, pattern_fragments: DataFrame, patterns: DataFrame, keys: Sequence[str] = KEYS, pattern_key: str = "graph_id") -> DataFrame:
     """(keys, pattern_id): graphs that have every indexed fragment that the pattern has.
 

@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window, functions as F
 
+from ..functions.keyed import keyed
 from ..model import FOREVER
 
 PAIR = ("stream_id", "src", "dst")
@@ -67,8 +68,11 @@ def asof(spans: DataFrame, ticks: DataFrame, width: int = 64) -> DataFrame:
 
 def reorder(snapshots: DataFrame, copies: int, seed: int = 7) -> DataFrame:
     """``copies`` streams that have one series' snapshots (t, edges) in keyed random orders."""
-    from ..functions.keyed import keyed
+    return reordered(snapshots, copies, seed).join(snapshots, "t").drop("t").withColumnRenamed("_new", "t")
 
+
+def reordered(snapshots: DataFrame, copies: int, seed: int = 7) -> DataFrame:
+    """(t, stream_id, _new): where each of the series' ticks stands in each copy."""
     ticks = snapshots.select("t").distinct().crossJoin(snapshots.sparkSession.range(copies).withColumnRenamed("id", "stream_id"))
     w = Window.partitionBy("stream_id").orderBy(keyed(seed, "stream_id", "t"), "t")
-    return ticks.withColumn("_new", F.row_number().over(w).cast("long") - 1).join(snapshots, "t").drop("t").withColumnRenamed("_new", "t")
+    return ticks.withColumn("_new", F.row_number().over(w).cast("long") - 1)

@@ -8,6 +8,7 @@ from __future__ import annotations
 from collections.abc import Sequence
 
 from .functions.keyed import keyed_sql, uniform_sql
+from .sources.generate import poisson_table
 from .sources.tables import EVENTS_PER_TICK, SPAN_SECONDS, STREAMS
 
 ENDS = "src, dst, src_label, dst_label, elabel"
@@ -80,9 +81,9 @@ def whole(edges: str, least: int, most: int, n: int, seed: int = 1) -> list[Part
     return [("pk", f"SELECT graph_id FROM {edges} GROUP BY graph_id HAVING count(*) BETWEEN {least} AND {most} ORDER BY {keyed_sql(seed, 'graph_id')}, graph_id LIMIT {n}"), ("pe", f"SELECT * FROM {edges} SEMI JOIN pk USING (graph_id)")]
 
 
-def extracted(edges: str, a: str, keys: Sequence[str], size: int, n: int, seed: int = 1, levels: int = 4) -> list[Part]:
-    """Parts ending in pe: the patterns that ``workload.extract`` takes."""
-    ks = k(keys)
+def extracted(edges: str, a: str, keys: Sequence[str], size: int, n: int, seed: int = 1, levels: int | None = None) -> list[Part]:
+    """Parts ending in pe: the patterns that ``workload.extract`` takes. The head of ``size`` edges lies within as many hops of its seed; ``levels``: fewer are enough."""
+    ks, levels = k(keys), levels or max(2, size)
     parts = [("x0", f"SELECT {ks}, arg_min(a, struct_pack(h := {keyed_sql(seed, *keys, 'a')}, i := a)) AS v, 0 AS d FROM {a} GROUP BY {ks}")]
     for i in range(1, levels):
         parts.append((f"x{i}", f"SELECT {ks}, v, min(d) AS d FROM (SELECT * FROM x{i - 1} UNION ALL SELECT {k(keys, 'r')}, s.b, {i} FROM x{i - 1} r JOIN {a} s ON {on(keys, 'r', 's')} AND s.a = r.v WHERE r.d = {i - 1}) GROUP BY {ks}, v"))
@@ -91,6 +92,7 @@ def extracted(edges: str, a: str, keys: Sequence[str], size: int, n: int, seed:
         ("xr", f"SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY {ks} ORDER BY d, {keyed_sql(seed, 'src', 'dst')}, src, dst) AS r FROM xn WHERE d IS NOT NULL) WHERE r <= {size}"),
         ("xp", f"SELECT {ks}, row_number() OVER (ORDER BY h, {ks}) AS p FROM (SELECT {ks}, {keyed_sql(seed + 1, *keys)} AS h FROM xr GROUP BY {ks} HAVING count(*) = {size} ORDER BY h, {ks} LIMIT {n})"),
         ("pe", f"SELECT p AS graph_id, {ENDS} FROM xr JOIN xp USING ({ks})"),
+        ("per", f"SELECT p AS pattern_id, r, {ENDS} FROM xr JOIN xp USING ({ks})"),
     ]
     return parts
 
@@ -151,9 +153,70 @@ def coin_flip(streams: int, vertices: int, ticks: int, p_on: int, p_off: int, la
     ]
 
 
+def hex_number(expr: str, digits: int) -> str:
+    """The first hexadecimal digits of an md5 as a number."""
+    return f"CAST('0x' || substr(md5({expr}), 1, {digits}) AS BIGINT)"
+
+
+def link() -> list[Part]:
+    """Parts lk and e: pages and the targets of their links."""
+    return [
+        ("lk", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) AS target FROM pages"),
+        ("e", f"SELECT DISTINCT graph_id, least(x, y) AS src, greatest(x, y) AS dst, CASE WHEN x < y THEN xl ELSE yl END AS src_label, CASE WHEN x < y THEN yl ELSE xl END AS dst_label, '-' AS elabel FROM (SELECT {hex_number('host', 15)} AS graph_id, {hex_number("'page ' || page_id", 15)} AS x, {hex_number('target', 15)} AS y, regexp_extract(host, '\\.([a-z]+)$', 1) AS xl, 'to-' || substr(regexp_replace(target, '^[a-z]+://', ''), 1, 1) AS yl FROM lk WHERE host <> '') WHERE x <> y"),
+    ]
+
+
+def similarity(tau: float, bucket_vectors: int) -> list[Part]:
+    norm = lambda v: f"sqrt(list_sum(list_transform({v}, lambda x: CAST(x AS DOUBLE) * x)))"
+    return [
+        ("sb", f"SELECT greatest(16, count(*) // {bucket_vectors}) AS n FROM embeddings"),
+        ("sv", f"SELECT vec_id % n AS graph_id, vec_id, embedding, CAST(label AS VARCHAR) AS label, {norm('embedding')} AS nrm FROM embeddings, sb"),
+        ("e", f"SELECT a.graph_id, a.vec_id AS src, b.vec_id AS dst, a.label AS src_label, b.label AS dst_label, '-' AS elabel FROM sv a JOIN sv b ON a.graph_id = b.graph_id AND a.vec_id < b.vec_id WHERE list_sum(list_transform(list_zip(a.embedding, b.embedding), lambda x: CAST(x[1] AS DOUBLE) * CAST(x[2] AS DOUBLE))) >= {tau} * a.nrm * b.nrm"),
+    ]
+
+
+def fragment_mix(graphs: int = 100, fragments: int = 20, fragment_size: int = 10, graph_size: int = 50, labels: int = 4, edge_labels: int = 1, seed: int = 5) -> list[Part]:
+    """Parts ending in e: ``generate.fragment_mix``."""
+    poisson = lambda s, mean, key: f"len(list_filter({poisson_table(mean)}, lambda c: c <= {uniform_sql(s, key)}))"
+    kind = lambda f, i: f"'V' || (({keyed_sql(seed + 5, f, i)}) % {labels})"
+    return [
+        ("fv", f"SELECT f, unnest(range(1, n + 1)) AS i FROM (SELECT f, greatest(1, {poisson(seed, fragment_size, 'f')}) AS n FROM range({fragments}) r(f))"),
+        ("fe", f"SELECT f, ({keyed_sql(seed + 1, 'f', 'i')}) % i AS p, i AS q FROM fv WHERE ({keyed_sql(seed + 1, 'f', 'i')}) % i <> i UNION SELECT f, ({keyed_sql(seed + 2, 'f', 'i')}) % (i - 1), i FROM fv WHERE i % 5 = 4"),
+        ("fs", f"SELECT graph_id, slot, ({keyed_sql(seed + 4, 'graph_id', 'slot')}) % {fragments} AS f FROM (SELECT graph_id, unnest(range(m)) AS slot FROM (SELECT graph_id, greatest(1, CAST(ceil({poisson(seed + 3, graph_size, 'graph_id')} / CAST({fragment_size + 2} AS DOUBLE)) AS BIGINT)) AS m FROM range({graphs}) r(graph_id)))"),
+        ("fr", f"SELECT graph_id, slot * 1000 + p AS x, slot * 1000 + q AS y, {kind('f', 'p')} AS xl, {kind('f', 'q')} AS yl, 'e' || (({keyed_sql(seed + 6, 'f', 'p', 'q')}) % {edge_labels}) AS elabel FROM fs JOIN fe USING (f) UNION ALL SELECT s.graph_id, 0, s.slot * 1000, {kind('z.f', '0')}, {kind('s.f', '0')}, 'e0' FROM fs s JOIN fs z ON z.graph_id = s.graph_id AND z.slot = 0 WHERE s.slot > 0"),
+        ("e", "SELECT DISTINCT graph_id, least(x, y) AS src, greatest(x, y) AS dst, CASE WHEN x <= y THEN xl ELSE yl END AS src_label, CASE WHEN x <= y THEN yl ELSE xl END AS dst_label, elabel FROM fr WHERE x <> y"),
+    ]
+
+
+def fragment_streams(graphs: int, ticks: int, p_on: int, p_off: int, graph_size: int, labels: int = 4, seed: int = 5) -> list[Part]:
+    """Parts fb (the base graphs) and e (the snapshots of the streams): ``generate.fragment_streams``."""
+    base = [(n if n != "e" else "fb", b) for n, b in fragment_mix(graphs, graph_size=graph_size, labels=labels, seed=seed)]
+    return [
+        *base,
+        ("fo", "SELECT DISTINCT graph_id, src AS vid, src_label AS label FROM fb UNION SELECT graph_id, dst, dst_label FROM fb"),
+        ("fw", f"SELECT * FROM fo UNION ALL SELECT graph_id, vid, 'V' || (({keyed_sql(seed + 7, 'graph_id', 'vid')}) % {labels}) FROM (SELECT graph_id, 1000000 + unnest(range(1, n // 2 + 1)) AS vid FROM (SELECT graph_id, count(*) AS n FROM fo GROUP BY 1))"),
+        ("fp", "SELECT a.graph_id, a.vid AS src, b.vid AS dst, a.label AS src_label, b.label AS dst_label, CASE WHEN fb.src IS NULL THEN 0 ELSE 1 END AS b0 FROM fw a JOIN fw b ON a.graph_id = b.graph_id AND a.vid < b.vid LEFT JOIN fb ON fb.graph_id = a.graph_id AND fb.src = a.vid AND fb.dst = b.vid"),
+        ("fg", f"SELECT *, {uniform_sql(seed + 8, 'graph_id', 'src', 'dst', 't')} AS u FROM fp, range({ticks}) x(t)"),
+        ("fc", f"SELECT *, last_value(CASE WHEN t = 0 THEN b0 WHEN u < {p_on} THEN 1 WHEN u >= {10000 - p_off} THEN 0 END IGNORE NULLS) OVER (PARTITION BY graph_id, src, dst ORDER BY t ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS s FROM fg"),
+        ("e", "SELECT graph_id AS stream_id, t, src, dst, src_label, dst_label, 'e0' AS elabel FROM fc WHERE s = 1"),
+    ]
+
+
+def embedded(keys: Sequence[str], size: int) -> list[Part]:
+    """Parts ending in ex: pairs of cand whose graph really has the pattern, edge by edge in the order ``r`` of per (each touches an earlier one)."""
+    ks = k(keys, "g")
+    parts = [("m1", f"SELECT {ks}, p.pattern_id, [p.src, p.dst] AS pv, [g.a, g.b] AS gv FROM ga g JOIN per p ON p.r = 1 AND p.src_label = g.a_label AND p.dst_label = g.b_label SEMI JOIN cand c ON {on(keys, 'c', 'g')} AND c.pattern_id = p.pattern_id")]
+    end = lambda v, x: f"CASE WHEN list_contains(m.pv, p.{v}) THEN m.gv[list_position(m.pv, p.{v})] = g.{x} ELSE NOT list_contains(m.gv, g.{x}) END"
+    for i in range(2, size + 1):
+        pv = "CASE WHEN NOT list_contains(m.pv, p.src) THEN list_append(m.pv, p.src) WHEN NOT list_contains(m.pv, p.dst) THEN list_append(m.pv, p.dst) ELSE m.pv END"
+        gv = "CASE WHEN NOT list_contains(m.pv, p.src) THEN list_append(m.gv, g.a) WHEN NOT list_contains(m.pv, p.dst) THEN list_append(m.gv, g.b) ELSE m.gv END"
+        parts.append((f"m{i}", f"SELECT DISTINCT {ks}, m.pattern_id, {pv} AS pv, {gv} AS gv FROM m{i - 1} m JOIN per p ON p.pattern_id = m.pattern_id AND p.r = {i} JOIN ga g ON {on(keys, 'g', 'm')} AND p.src_label = g.a_label AND p.dst_label = g.b_label WHERE {end('src', 'a')} AND {end('dst', 'b')}"))
+    return [*parts, ("ex", f"SELECT DISTINCT {k(keys)}, pattern_id FROM m{size}")]
+
+
 def word_edges(table: str, ident: str, out: str) -> list[Part]:
     return [
-        (f"{out}w", f"SELECT {ident} AS graph_id, list_filter(regexp_split_to_array(lower(text), '[^a-z]+'), lambda x: len(x) > 0) AS w FROM {table}"),
+        (f"{out}w", f"SELECT {ident} AS graph_id, list_filter(regexp_split_to_array(lower(text), '[^\\p{{L}}]+'), lambda x: len(x) > 0) AS w FROM {table}"),
         (f"{out}p", f"SELECT graph_id, unnest(list_zip(w[1:len(w) - 1], w[2:len(w)])) AS p FROM {out}w WHERE len(w) > 1"),
         (out, f"SELECT DISTINCT graph_id, least(p[1], p[2]) AS x, greatest(p[1], p[2]) AS y FROM {out}p WHERE p[1] <> p[2]"),
     ]

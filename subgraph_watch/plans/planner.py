@@ -38,13 +38,13 @@ def facts(edges: DataFrame, keys: Sequence[str] = KEYS) -> GraphFacts:
     return GraphFacts(int(d[0] or 0) // 2, float(d[1] or 0), int(d[2] or 0))
 
 
-def choose(f: GraphFacts, depth: int = 3, rule: str = "simple_vertex", path_budget: float = 1e12) -> PlanChoice:
-    """Walk counts where even pair-wise hops are beyond the budget (a stream may be over-counted); the
+def choose(f: GraphFacts, depth: int = 3, rule: str = "simple_vertex", path_budget: float | None = None) -> PlanChoice:
+    """Exact counts, unless a budget is given and even pair-wise hops are beyond it: then walk counts (a stream may be over-counted). The
     cover join, which was fastest on sparse and dense streams alike (the witness join is there by
     name); interval algebra where edges live for long."""
     exact = "last_hop" if depth == 3 and rule == "simple_vertex" and f.mean_degree >= LAST_HOP_DEGREE else "paths"
     hops = f.edges * max(f.mean_degree, 1.0) ** (depth - 2 if exact == "last_hop" else depth - 1)
-    return PlanChoice("walks" if hops > path_budget else exact, "cover", "intervals" if f.mean_life >= 8 else "ticks")
+    return PlanChoice("walks" if path_budget is not None and hops > path_budget else exact, "cover", "intervals" if f.mean_life >= 8 else "ticks")
 
 
 def signatures(edges: DataFrame, depth: int = 3, keys: Sequence[str] = KEYS, how: str = "paths", rule: str = "simple_vertex", edge_labels: bool = False) -> DataFrame:

@@ -4,48 +4,66 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window, functions as F
 
 from ..functions.keyed import keyed
 from ..operators.graph import KEYS, adjacency
 from ..operators.joins import METHODS, prepare
-from ..session import settle, small
+from ..session import local, settle, small
 from .planner import signatures
 
-LEVELS = 4
+def _head(size: int, n_keys: int):
+    """The ``size`` edges of a graph that are nearest to its seed vertex, by keyed order within a distance; nothing if the vertex reaches fewer.
 
-
-def ranked_edges(edges: DataFrame, seed: int = 1, keys: Sequence[str] = KEYS, levels: int = LEVELS) -> DataFrame:
-    """Edges with their rank from their graph's keyed seed vertex: nearest first, by keyed order within a distance.
-
-    Any head of the ranking is connected: an edge's nearer end was reached by an edge before it.
+    Any head is connected: an edge's nearer end was reached by an edge before it.
     """
-    adj = adjacency(edges, keys)
-    reach = adj.groupBy(*keys).agg(F.min_by("a", F.struct(keyed(seed, *keys, "a"), "a")).alias("v")).withColumn("d", F.lit(0))
-    step = adj.select(*keys, F.col("a").alias("v"), F.col("b").alias("_b"))
-    for k in range(levels - 1):
-        more = reach.where(F.col("d") == k).join(step, [*keys, "v"]).select(*keys, F.col("_b").alias("v"), F.lit(k + 1).alias("d"))
-        reach = reach.unionByName(more).groupBy(*keys, "v").agg(F.min("d").alias("d"))
-    end = lambda c, d: reach.select(*keys, F.col("v").alias(c), F.col("d").alias(d))
-    near = edges.join(end("src", "_d1"), [*keys, "src"], "left").join(end("dst", "_d2"), [*keys, "dst"], "left").withColumn("_d", F.least("_d1", "_d2")).where("_d is not null")
-    return near.select(*edges.columns, F.row_number().over(Window.partitionBy(*keys).orderBy("_d", keyed(seed, "src", "dst"), "src", "dst")).alias("_r"))
-
-
-def take_patterns(ranked: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:
-    """Of the graphs with ``size`` ranked edges, the heads of ``n`` with the lowest keys, numbered from 1."""
-    head = ranked.where(F.col("_r") <= size)
-    full = head.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == size)
-    picked = full.withColumn("_k", keyed(seed + 1, *keys)).orderBy("_k", *keys).limit(n)
-    numbered = picked.withColumn("_p", F.row_number().over(Window.orderBy("_k", *keys)).cast("long")).select(*keys, "_p")  # n rows
-    return head.join(small(numbered), list(keys)).select(F.col("_p").alias("graph_id"), "src", "dst", "src_label", "dst_label", "elabel")
-
-
-def extract(edges: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS, levels: int = LEVELS) -> DataFrame:
-    """``n`` connected sub-patterns of ``size`` edges, as edges with graph_id = pattern number; each has a true host.
-
-    Graphs with fewer than ``size`` edges within ``levels`` of their seed vertex are passed over.
+
+    def head(key, g: pd.DataFrame) -> pd.DataFrame:
+        near: dict = {}
+        for s, d in zip(g["src"], g["dst"]):
+            near.setdefault(s, []).append(d)
+            near.setdefault(d, []).append(s)
+        ends = pd.concat([g[["_s", "src"]].set_axis(["k", "v"], axis=1), g[["_d", "dst"]].set_axis(["k", "v"], axis=1)])
+        seed = ends.sort_values(["k", "v"])["v"].iloc[0]
+        dist, rim = {seed: 0}, [seed]
+        while rim:
+            reached = []
+            for v in rim:
+                for w in near[v]:
+                    if w not in dist:
+                        dist[w] = dist[v] + 1
+                        reached.append(w)
+            rim = reached
+        at = np.minimum(g["src"].map(dist), g["dst"].map(dist))
+        g = g.assign(_at=at).dropna(subset=["_at"]).sort_values(["_at", "_e", "src", "dst"]).head(size)
+        return g[list(g.columns[: n_keys + 5])] if len(g) == size else g.iloc[:0, : n_keys + 5]
+
+    return head
+
+
+def extract(edges: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:
+    """``n`` connected sub-patterns of ``size`` edges, as edges with graph_id = pattern number from 1; each has a true host.
+
+    Of the graphs whose keyed seed vertex reaches ``size`` edges, those of the lowest keys give the
+    edges nearest to it. Graphs are looked at in that order, in growing portions, until ``n`` are
+    found or none is left; so only a few graphs are ever searched.
     """
-    return take_patterns(ranked_edges(edges, seed, keys, levels), size, n, seed, keys)
+    sizes = edges.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") >= size).select(*keys, keyed(seed + 1, *keys).alias("_k"))
+    row = ["src", "dst", "src_label", "dst_label", "elabel"]
+    schema = ", ".join(f"{c} {edges.schema[c].dataType.simpleString()}" for c in [*keys, *row])
+    portion = 4 * n
+    while True:
+        some = small(sizes.orderBy("_k", *keys).limit(portion), portion)
+        mine = edges.join(some.select(*keys), list(keys), "left_semi").select(*keys, *row, keyed(seed, *keys, "src").alias("_s"), keyed(seed, *keys, "dst").alias("_d"), keyed(seed, "src", "dst").alias("_e"))
+        heads = local(mine.groupBy(*keys).applyInPandas(_head(size, len(keys)), schema), portion * size)
+        full = heads.select(*keys).distinct()
+        if full.count() >= n or some.count() < portion:
+            break
+        portion *= 8
+    numbered = full.withColumn("_k", keyed(seed + 1, *keys)).withColumn("_p", F.row_number().over(Window.orderBy("_k", *keys)).cast("long")).where(F.col("_p") <= n)
+    return heads.join(numbered.select(*keys, "_p"), list(keys)).select(F.col("_p").alias("graph_id"), *row)
 
 
 def whole_graphs(edges: DataFrame, least: int, most: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from . import oracle as o
 from .operators import baselines, exact, filters, graph, joins, maintain, pathtree, signature, skyline, stream
+from .operators.early import early_stop_trace
 from .plans import measures, workload
 from .plans.planner import hub_safe_signatures, signatures
 from .session import local, settle
@@ -16,7 +17,7 @@ from .streaming import monitor
 
 Query = Callable[[SparkSession, str], DataFrame]
 G, S = ("graph_id",), ("stream_id", "t")
-N_PATTERNS, LEAST, MOST, P_SIZE, P_COUNT = 20, 4, 7, 4, 25
+B_SIZE, B_COUNT, P_SIZE, P_COUNT = 5, 40, 4, 25
 COIN = dict(streams=10, vertices=12, ticks=20, p_on=generate.DENSE[0], p_off=generate.DENSE[1], labels=4, seed=11)
 COIN_SPARSE = COIN | dict(p_on=generate.SPARSE[0], p_off=generate.SPARSE[1])
 
@@ -34,8 +35,8 @@ def query(sql: str | None = None, name: str | None = None):
     return add
 
 
-def basket_patterns(edges: DataFrame) -> DataFrame:
-    return local(workload.whole_graphs(edges, LEAST, MOST, N_PATTERNS))
+def basket_patterns(edges: DataFrame, size: int = B_SIZE, n: int = B_COUNT) -> DataFrame:
+    return local(workload.extract(edges, size, n))
 
 
 def stream_patterns(edges: DataFrame, size: int = P_SIZE, n: int = P_COUNT) -> DataFrame:
@@ -52,7 +53,7 @@ def _prox(spark, d):
     return e, stream_patterns(e)
 
 
-B_SIDES = lambda depth=3, rule="simple_vertex": o.sides(o.BASKET, o.whole("e", LEAST, MOST, N_PATTERNS), G, depth, rule)
+B_SIDES = lambda depth=3, rule="simple_vertex", size=B_SIZE, n=B_COUNT: o.sides(o.BASKET, o.extracted("e", "ga", G, size, n, levels=min(size, 8)), G, depth, rule)
 P_SIDES = lambda depth=3, rule="simple_vertex", size=P_SIZE, n=P_COUNT: o.sides(o.PROXIMITY, o.extracted("e", "ga", S, size, n), S, depth, rule)
 C_SIDES = lambda coin=COIN, depth=3: o.sides(o.coin_flip(**coin), o.extracted("e", "ga", S, P_SIZE, 10), S, depth)
 B_CAND = o.with_([*B_SIDES(), *o.division(G)], "SELECT graph_id, pattern_id FROM cand")
@@ -165,7 +166,7 @@ def similarity_density(spark, d):
     return tables.similarity(spark, d, 0.3).groupBy("graph_id").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query()
+@query(o.with_([*o.link(), ("ga", o.adj("e", G))], _STATS.format(ks="graph_id")))
 def link_stats(spark, d):
     return graph.stats(tables.link(spark, d))
 
@@ -180,12 +181,26 @@ def coinflip_sparse(spark, d):
     return generate.coin_flip(spark, **COIN_SPARSE)
 
 
-@query()
+@query(o.with_(o.fragment_mix(), f"SELECT graph_id, {o.ENDS} FROM e"))
 def fragment_mix(spark, d):
     return generate.fragment_mix(spark)
 
 
-@query()
+#: Streams grown from base graphs, small enough for a test; ``generate.fragment_streams`` has the full size by default.
+GROWN = dict(graphs=8, ticks=6, graph_size=14)
+GROWN_DENSE, GROWN_SPARSE = (GROWN | dict(zip(("p_on", "p_off"), c)) for c in (generate.DENSE, generate.SPARSE))
+GROWN_SIDES = lambda kind, depth=3: o.sides(o.fragment_streams(**kind), [("pe", "SELECT * FROM fb")], S, depth)
+
+
+@query(o.with_(o.fragment_streams(**GROWN_SPARSE), f"SELECT stream_id, t, {o.ENDS} FROM e"))
+def fragment_streams(spark, d):
+    return generate.fragment_streams(spark, **GROWN_SPARSE)[1]
+
+
+_ORDER = [*o.PROXIMITY, ("one", f"SELECT DISTINCT t, {o.ENDS} FROM e"), ("po", f"SELECT t, s.i AS stream_id, row_number() OVER (PARTITION BY s.i ORDER BY {o.keyed_sql(7, 's.i', 't')}, t) - 1 AS n FROM (SELECT DISTINCT t FROM one), range({tables.STREAMS}) s(i)")]
+
+
+@query(o.with_(_ORDER, f"SELECT stream_id, n AS t, {o.ENDS} FROM po JOIN one USING (t)"))
 def stream_reorder(spark, d):
     return stream.reorder(tables.proximity(spark, d).drop("stream_id").distinct(), tables.STREAMS)
 
@@ -382,7 +397,7 @@ def cand_subtree(spark, d):
     return filters.subtree(pathtree.expand(graph.adjacency(mine), 3), pathtree.expand(graph.adjacency(p), 3), cand)
 
 
-@query()
+@query(o.with_([*B_SIDES(), *o.division(G), *o.embedded(G, B_SIZE)], "SELECT graph_id, pattern_id FROM ex"))
 def exact_verified(spark, d):
     """The candidates of the basket search that really contain their pattern."""
     e, p = _basket(spark, d)
@@ -469,7 +484,10 @@ for _counted in (False, True):
     query(o.with_([*_PATHS4, *o.feature_division(S, _counted)], "SELECT stream_id, t, pattern_id FROM cand"), "path_index_filter" if _counted else "path_index_presence")(_path_filter)
 
 
-@query()
+_HASHED = lambda p, ident: f"SELECT {ident}, CAST({o.hex_number('labels', 8)} % 4096 AS VARCHAR) AS feature, count(*) AS n FROM {p} GROUP BY ALL"
+
+
+@query(o.with_([*P_SIDES(4), ("gf", _HASHED("gp", "stream_id, t")), ("qf", _HASHED("qp", "graph_id AS pattern_id")), *o.feature_division(S, True)], "SELECT stream_id, t, pattern_id FROM cand"))
 def path_index_hashed(spark, d):
     e, p = _prox(spark, d)
     index = lambda x, keys: baselines.path_index(graph.adjacency(x, keys), keys=keys, buckets=4096)
@@ -491,22 +509,22 @@ def frag3_filter(spark, d):
     return baselines.feature_filter(index(e, S), index(p, G), S, False)
 
 
-def _mined(spark: SparkSession, size: int = 4, gamma: float | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
-    db = settle(generate.fragment_mix(spark, graphs=60, graph_size=30))
-    p = local(workload.extract(db, 6, 10))
-    index = settle(baselines.mine_fragments(db, size, gamma=gamma))
-    return db, p, baselines.fragment_filter(index, baselines.mine_fragments(p, size, support=lambda _: 1), p)
+def _mined(spark, d, gamma: float | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The basket database mined to 10 edges with a support that rises to a tenth of it, and 40 patterns of 8 edges."""
+    db, _ = _basket(spark, d)
+    p = basket_patterns(db, 8)
+    index = settle(baselines.mine_fragments(db, gamma=gamma))
+    return index, p, baselines.fragment_filter(index, baselines.pattern_fragments(p, index), p)
 
 
 @query()
 def fragmined_filter(spark, d):
-    """The mined index is costly by design; it runs on the generated database."""
-    return _mined(spark)[2]
+    return _mined(spark, d)[2]
 
 
 @query()
 def fragmined_discriminative(spark, d):
-    return _mined(spark, gamma=1.1)[2]
+    return _mined(spark, d, gamma=2.0)[2]
 
 
 # --- change ------------------------------------------------------------------------------------
@@ -628,28 +646,47 @@ def stream_effect(spark, d):
     return _effect(*_prox(spark, d), S)
 
 
-@query(_effect_sql(lambda n: C_SIDES(COIN, n), S))
-def stream_effect_dense(spark, d):
-    e = settle(generate.coin_flip(spark, **COIN))
-    return _effect(e, stream_patterns(e, n=10), S)
+for _kind, _coins in (("dense", GROWN_DENSE), ("sparse", GROWN_SPARSE)):
 
+    def _grown_effect(spark, d, kind=_coins):
+        """Candidates of each method on streams grown from base graphs, which are the patterns."""
+        base, e = generate.fragment_streams(spark, **kind)
+        return _effect(settle(e), local(base), S)
 
-@query(_effect_sql(lambda n: C_SIDES(COIN_SPARSE, n), S))
-def stream_effect_sparse(spark, d):
-    e = settle(generate.coin_flip(spark, **COIN_SPARSE))
-    return _effect(e, stream_patterns(e, n=10), S)
+    query(_effect_sql(lambda n, kind=_coins: GROWN_SIDES(kind, n), S), f"stream_effect_{_kind}")(_grown_effect)
 
 
-@query()
+#: A generated database and patterns of the same generator with smaller graphs; ``static_synthetic`` in plans/experiments.py has the full size.
+MIXED, MIXED_PATTERNS = dict(graphs=100, graph_size=50), dict(graphs=25, graph_size=8)
+_MIX_PATTERNS = [(n if n == "pe" else f"q{n}", b.replace("FROM fv", "FROM qfv").replace("FROM fs ", "FROM qfs ").replace("JOIN fs ", "JOIN qfs ").replace("JOIN fe ", "JOIN qfe ").replace("FROM fr ", "FROM qfr ")) for n, b in [("pe" if n == "e" else n, b) for n, b in o.fragment_mix(**MIXED_PATTERNS)]]
+
+
+@query(_effect_sql(lambda n: o.sides(o.fragment_mix(**MIXED), _MIX_PATTERNS, G, n), G))
+def static_effect_synthetic(spark, d):
+    """Candidates of each method on a generated database of shared fragments."""
+    return _effect(settle(generate.fragment_mix(spark, **MIXED)), local(generate.fragment_mix(spark, **MIXED_PATTERNS)), G)
+
+
+@query(o.with_([*[(n if n != "e" else "e_all", b) for n, b in o.PROXIMITY], ("e", f"SELECT DISTINCT 0 AS stream_id, t, {o.ENDS} FROM e_all"), ("po", _ORDER[-1][1].replace("FROM one", "FROM e")), *P_SIDES()[len(o.PROXIMITY) :], *o.division(S)], "SELECT po.stream_id, n AS t, pattern_id FROM po JOIN cand USING (t)"))
+def cand_reordered(spark, d):
+    """The contact series in 25 random orders. An answer doesn't depend on where its snapshot stands, so each is searched once."""
+    one = settle(tables.proximity(spark, d).drop("stream_id").distinct().select(F.lit(0).cast("long").alias("stream_id"), "t", "src", "dst", "src_label", "dst_label", "elabel"))
+    found = joins.cover(signatures(one, 3, S), joins.prepare(signatures(stream_patterns(one))), S)
+    ticks = stream.reordered(one, tables.STREAMS)
+    return ticks.join(found.select("t", "pattern_id"), "t").select("stream_id", F.col("_new").alias("t"), "pattern_id")
+
+
+SIZES = (1, 4, 8, 12, 16, 20, 24)
+
+
+@query(" UNION ALL ".join(f"SELECT {n} AS size, c AS candidates FROM ({o.with_([*B_SIDES(size=n, n=20), *o.division(G)], 'SELECT count(*) AS c FROM cand')})" for n in SIZES))
 def static_effect_sizes(spark, d):
     """Candidates by pattern size on the basket database."""
     e = settle(tables.basket(spark, d))
     s = settle(signatures(e))
-    ranked = settle(workload.ranked_edges(e))
     out = None
-    for size in (1, 4, 8, 12, 16, 20, 24):
-        p = local(workload.take_patterns(ranked, size, 20))
-        row = _count(joins.cover(s, joins.prepare(signatures(p)), G), ("size", size))
+    for size in SIZES:
+        row = _count(joins.cover(s, joins.prepare(signatures(basket_patterns(e, size, 20))), G), ("size", size))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -680,28 +717,51 @@ def scale_streams(spark, d):
     return workload.scale(*_prox(spark, d), (5, 15, 25), "streams", S)
 
 
-@query()
+TAUS = (0.2, 0.1, 0.0)
+
+
+def _density_sql(tau: float) -> str:
+    parts = [*o.sides(o.similarity(tau, tables.BUCKET_VECTORS), o.extracted("e", "ga", G, P_SIZE, 10), G), *_QX[-4:], *o.division(G)]
+    parts += [("mx", "SELECT graph_id, depth, lab1, lab2, max(cnt) AS mx FROM gs GROUP BY ALL"), ("nn", "SELECT rep, count(*) AS nnz FROM qe GROUP BY 1"), ("ok", "SELECT m.graph_id, q.rep FROM mx m JOIN qe q USING (depth, lab1, lab2) JOIN nn ON nn.rep = q.rep WHERE m.mx >= q.cnt GROUP BY m.graph_id, q.rep, nnz HAVING count(*) = nnz")]
+    return f"SELECT CAST({tau} AS DOUBLE) AS tau, * FROM ({o.with_(parts, f'SELECT (SELECT count(*) FROM e) AS n_edges, (SELECT count(*) FROM cand) AS candidates, ({_WORK}) AS cover_work, (SELECT count(*) FROM ok) AS witness_probes')})"
+
+
+@query(" UNION ALL ".join(map(_density_sql, TAUS)))
 def density_cross(spark, d):
     """Similarity graphs of rising density: candidates and the work of both joins."""
     out = None
-    for tau in (0.2, 0.1, 0.0):
+    for tau in TAUS:
         e = settle(tables.similarity(spark, d, tau))
         p = joins.prepare(signatures(local(workload.extract(e, P_SIZE, 10))))
         s = settle(signatures(e))
         gate = joins.gate_passed(joins.axis_stats(joins.fit(s, p, G), G), p, G)
-        row = joins.cover(s, p, G).agg(F.count(F.lit(1)).alias("candidates")).crossJoin(workload.work(s, p, G).agg(F.coalesce(F.sum("encounters"), F.lit(0)).alias("cover_work"))).crossJoin(gate.agg(F.count(F.lit(1)).alias("witness_probes"))).crossJoin(e.agg(F.count(F.lit(1)).alias("n_edges"))).select(F.lit(tau).alias("tau"), "n_edges", "candidates", "cover_work", "witness_probes")
+        one = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+        row = one(e, "n_edges").crossJoin(one(joins.cover(s, p, G), "candidates")).crossJoin(workload.work(s, p, G).agg(F.coalesce(F.sum("encounters"), F.lit(0)).alias("cover_work"))).crossJoin(one(gate, "witness_probes")).select(F.lit(tau).alias("tau"), "*")
         out = row if out is None else out.unionByName(row)
     return out
 
 
+TRAFFIC = {
+    "fan-in": [(1, i, "SUPP", "ECONOMY") for i in range(2, 6)],
+    "chain": [(1, 2, "SUPP", "STANDARD"), (2, 3, "STANDARD", "SUPP"), (3, 4, "SUPP", "PROMO")],
+    "cycle": [(1, 2, "SUPP", "ECONOMY"), (2, 3, "ECONOMY", "SUPP"), (3, 4, "SUPP", "STANDARD"), (1, 4, "SUPP", "STANDARD")],
+}
+
+
 def _traffic(spark: SparkSession) -> DataFrame:
     """Fan-in, chain and cycle over suppliers and parts."""
-    star = [(1, 1, i, "SUPP", "ECONOMY", "-") for i in range(2, 6)]
-    rows = [*star, (2, 1, 2, "SUPP", "STANDARD", "-"), (2, 2, 3, "STANDARD", "SUPP", "-"), (2, 3, 4, "SUPP", "PROMO", "-")]
+    rows = [(i, a, b, al, bl, "-") for i, es in enumerate(TRAFFIC.values(), 1) for a, b, al, bl in es]
     return spark.createDataFrame(rows, "graph_id long, src long, dst long, src_label string, dst_label string, elabel string")
 
 
-@query()
+_TRAFFIC_VALUES = ", ".join(f"({i}, {a}, {b}, '{al}', '{bl}', '-')" for i, es in enumerate(TRAFFIC.values(), 1) for a, b, al, bl in es)
+_TRAFFIC_SQL = o.sides(
+    [*o.SHIPPING, ("was", "SELECT *, coalesce(lag(op) OVER (PARTITION BY stream_id, src, dst ORDER BY t), 'del') AS was FROM ct"), ("turns", "SELECT *, lead(t) OVER (PARTITION BY stream_id, src, dst ORDER BY t) AS until FROM was WHERE op <> was"), ("e", "SELECT stream_id, unnest(range(t, until)) AS t, src, dst, src_label, dst_label, '-' AS elabel FROM turns WHERE op = 'ins'")],
+    [("pe", f"SELECT CAST(g AS BIGINT) AS graph_id, s AS src, t AS dst, sl AS src_label, tl AS dst_label, x AS elabel FROM (VALUES {_TRAFFIC_VALUES}) v(g, s, t, sl, tl, x)")], S, 2,
+)
+
+
+@query(o.with_([*_TRAFFIC_SQL, *o.division(S), ("isl", "SELECT *, t - row_number() OVER (PARTITION BY stream_id, pattern_id ORDER BY t) AS g FROM cand")], "SELECT stream_id, pattern_id, min(t) AS valid_from, max(t) + 1 AS valid_to FROM isl GROUP BY stream_id, pattern_id, g"))
 def traffic_watch(spark, d):
     """Hand-made attack-like patterns over the shipping streams, all ticks."""
     p = joins.prepare(signatures(_traffic(spark), 2))
@@ -714,10 +774,10 @@ def measure_ratio(spark, d):
     return measures.candidate_share(joins.cover(signatures(e, 3, S), joins.prepare(signatures(p)), S), e, p, S)
 
 
-@query(o.with_(_QX, f"SELECT (SELECT count(*) FROM dic) AS axes, (SELECT count(*) FROM qd) AS vectors, (SELECT count(*) FROM (SELECT DISTINCT stream_id, t, root FROM gs)) AS stream_vertices, (SELECT count(*) FROM qe) AS list_entries, (SELECT count(*) FROM gs SEMI JOIN dic USING (depth, lab1, lab2)) AS stream_entries, (SELECT count(*) FROM (SELECT DISTINCT g.stream_id, g.t, g.root, q.rep FROM gs g JOIN qe q USING (depth, lab1, lab2) WHERE g.root_label = q.root_label AND q.cnt <= g.cnt)) AS met"))
+@query(o.with_(_QX, f"SELECT *, list_entries + stream_entries + met AS compact, (axes + vectors) * stream_vertices AS dense FROM (SELECT (SELECT count(*) FROM dic) AS axes, (SELECT count(*) FROM qd) AS vectors, (SELECT count(*) FROM (SELECT DISTINCT stream_id, t, root FROM gs)) AS stream_vertices, (SELECT count(*) FROM qe) AS list_entries, (SELECT count(*) FROM gs SEMI JOIN dic USING (depth, lab1, lab2)) AS stream_entries, (SELECT count(*) FROM (SELECT DISTINCT g.stream_id, g.t, g.root, q.rep FROM gs g JOIN qe q USING (depth, lab1, lab2) WHERE g.root_label = q.root_label AND q.cnt <= g.cnt)) AS met)"))
 def measure_space(spark, d):
     e, p = _prox(spark, d)
-    return measures.space(settle(signatures(e, 3, S)), joins.prepare(signatures(p)), S).drop("compact", "dense")
+    return measures.space(settle(signatures(e, 3, S)), joins.prepare(signatures(p)), S)
 
 
 @query(o.with_(_QX, "SELECT g.stream_id, g.t, count(*) AS encounters FROM gs g JOIN qe q USING (depth, lab1, lab2) WHERE g.root_label = q.root_label AND q.cnt <= g.cnt GROUP BY ALL"))
@@ -726,18 +786,34 @@ def measure_work(spark, d):
     return workload.work(signatures(e, 3, S), joins.prepare(signatures(p)), S)
 
 
-@query()
+_GATE = [("nn", "SELECT rep, count(*) AS nnz FROM qe GROUP BY 1"), ("ax", "SELECT stream_id, t, depth, lab1, lab2, max(cnt) AS mx, count(*) AS card FROM gs GROUP BY ALL"), ("ok", "SELECT a.stream_id, a.t, q.rep, min(card) AS card FROM ax a JOIN qe q USING (depth, lab1, lab2) JOIN nn ON nn.rep = q.rep WHERE a.mx >= q.cnt GROUP BY a.stream_id, a.t, q.rep, nnz HAVING count(*) = nnz")]
+_SYMBOLS = "SELECT (SELECT count(*) FROM (SELECT DISTINCT depth, lab1, lab2 FROM gs)) AS L, (SELECT round(avg(c), 6) FROM (SELECT count(*) AS c FROM gs SEMI JOIN dic USING (depth, lab1, lab2) GROUP BY stream_id, t, root)) AS Lbar, (SELECT count(*) FROM (SELECT DISTINCT graph_id, root_label, code FROM qc)) AS N, (SELECT round(avg(c), 6) FROM (SELECT count(DISTINCT q.rep) AS c FROM gs g JOIN qe q USING (depth, lab1, lab2) WHERE g.root_label = q.root_label AND q.cnt <= g.cnt GROUP BY g.stream_id, g.t, g.root)) AS Nbar, (SELECT count(*) FROM (SELECT DISTINCT stream_id, t, root FROM gs)) AS M, (SELECT round(avg(card), 6) FROM ok) AS Mbar"
+
+
+@query(o.with_([*_QX, *_GATE], _SYMBOLS))
 def measure_symbols(spark, d):
     e, p = _prox(spark, d)
     return measures.symbols(settle(signatures(e, 3, S)), joins.prepare(signatures(p)), S)
 
 
-@query()
+_PEAK_SIGS = [("pk", "SELECT u.graph_id, u.root_label, u.code FROM qu u WHERE NOT EXISTS (SELECT 1 FROM dom JOIN nnr ON nnr.graph_id = dom.graph_id AND nnr.root = dom.low JOIN cd h ON h.graph_id = dom.graph_id AND h.root = dom.high WHERE dom.graph_id = u.graph_id AND dom.low = u.root AND dom.c = nnr.nnz AND h.code <> u.code)"), ("pr", "SELECT graph_id, rep FROM pk JOIN qd USING (root_label, code)"), ("np", "SELECT graph_id, count(*) AS n FROM pr GROUP BY 1")]
+_PRUNING = [*[(n if n != "nn" else "nnr", b) for n, b in _PEAK], *_QX, *_GATE, *_PEAK_SIGS, ("gatep", "SELECT stream_id, t, pr.graph_id FROM ok JOIN pr USING (rep) JOIN np ON np.graph_id = pr.graph_id GROUP BY stream_id, t, pr.graph_id, n HAVING count(*) = n")]
+
+
+@query(o.with_(_PRUNING, "SELECT (SELECT count(*) FROM (SELECT DISTINCT stream_id, t FROM gs)) * (SELECT count(DISTINCT graph_id) FROM qc) AS pairs, (SELECT count(*) FROM gatep) AS after_gate, (SELECT count(*) FROM qu) AS vectors, (SELECT count(*) FROM pk) AS peaks"))
 def measure_pruning(spark, d):
     e, p = _prox(spark, d)
     return measures.pruning(settle(signatures(e, 3, S)), joins.prepare(signatures(p)), S)
 
 
+@query()
+def measure_waves(spark, d):
+    """The witness join round by round: pairs alive, vectors asked, vertices compared, pairs ended."""
+    e, p = _prox(spark, d)
+    pr = joins.prepare(signatures(p))
+    return early_stop_trace(joins.fit(signatures(e, 3, S), pr, S), pr, S)
+
+
 @query(o.with_([*o.BASKET, ("ga", o.adj("e", G)), *o.paths("gp", "ga", G, 4)], "SELECT count(DISTINCT labels) AS features, count(*) AS postings FROM (SELECT DISTINCT graph_id, labels FROM gp)"))
 def measure_index_size(spark, d):
     return measures.index_size(baselines.path_index(graph.adjacency(tables.basket(spark, d))))

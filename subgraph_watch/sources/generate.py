@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from ..functions.keyed import keyed, uniform
-from ..operators.graph import canonicalize
+from ..operators.graph import canonicalize, vertices_of
 
 DENSE, SPARSE = (2000, 1500), (1000, 3000)
 
@@ -28,15 +30,18 @@ def coin_flip(spark: SparkSession, streams: int = 10, vertices: int = 12, ticks:
 
 def _poisson(seed: int, mean: int, *keys: str) -> F.Column:
     """Poisson number by the inverse of its distribution function, tabulated as a plan-time constant."""
-    import math
+    x = uniform(seed, *keys)
+    return F.size(F.filter(F.array(*[F.lit(c) for c in poisson_table(mean)]), lambda c: c <= x))
 
+
+def poisson_table(mean: int) -> list[int]:
+    """Ten thousand times the distribution function at 0, 1, 2, ..."""
     p, total, table = math.exp(-mean), 0.0, []
     for k in range(4 * mean + 20):
         total += p
         table.append(int(total * 10000))
         p *= mean / (k + 1)
-    x = uniform(seed, *keys)
-    return F.size(F.filter(F.array(*[F.lit(c) for c in table]), lambda c: c <= x))
+    return table
 
 
 def fragment_mix(spark: SparkSession, graphs: int = 100, fragments: int = 20, fragment_size: int = 10, graph_size: int = 50, labels: int = 4, edge_labels: int = 1, seed: int = 5) -> DataFrame:
@@ -63,3 +68,26 @@ def _k(seed: int, *keys: str) -> str:
     from ..functions.keyed import keyed_sql
 
     return keyed_sql(seed, *keys)
+
+
+def fragment_streams(spark: SparkSession, graphs: int = 70, ticks: int = 1000, p_on: int = 2000, p_off: int = 1500, fragments: int = 20, fragment_size: int = 10, graph_size: int = 40, labels: int = 4, seed: int = 5) -> tuple[DataFrame, DataFrame]:
+    """(patterns, snapshots): base graphs of shared fragments, and a stream grown from each.
+
+    A stream has the base graph's vertices and half as many more with random labels. Every pair of
+    them appears and vanishes by coins from tick 1 on; at tick 0 it has the base graph's edges.
+    """
+    base = fragment_mix(spark, graphs, fragments, fragment_size, graph_size, labels, 1, seed)
+    low = lambda c: F.col(c).cast("long")
+    own = vertices_of(base).select("graph_id", low("vid").alias("vid"), "label")
+    n = own.groupBy("graph_id").agg(F.count(F.lit(1)).alias("n"))
+    more = n.select("graph_id", F.explode(F.sequence(F.lit(1), F.expr("n div 2"))).alias("i")).where("i >= 1").select("graph_id", (F.lit(1_000_000) + F.col("i")).cast("long").alias("vid"))
+    every = own.unionByName(more.withColumn("label", F.concat(F.lit("V"), (keyed(seed + 7, "graph_id", "vid") % labels).cast("string"))))
+    end = lambda c: every.select("graph_id", F.col("vid").alias(c), F.col("label").alias(f"{c}_label"))
+    pairs = end("src").join(end("dst"), "graph_id").where("src < dst")
+    start = pairs.join(base.select("graph_id", "src", "dst", F.lit(1).alias("_b")), ["graph_id", "src", "dst"], "left").withColumn("_b", F.coalesce("_b", F.lit(0)))
+    grid = start.crossJoin(spark.range(ticks).select(F.col("id").alias("t")))
+    x = uniform(seed + 8, "graph_id", "src", "dst", "t")
+    coin = F.when(F.col("t") == 0, F.col("_b")).when(x < p_on, 1).when(x >= 10000 - p_off, 0)
+    w = Window.partitionBy("graph_id", "src", "dst").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)
+    on = grid.withColumn("_c", coin).withColumn("_s", F.last("_c", ignorenulls=True).over(w)).where("_s = 1")
+    return base, on.select(F.col("graph_id").alias("stream_id"), "t", "src", "dst", "src_label", "dst_label", F.lit("e0").alias("elabel"))

@@ -68,7 +68,7 @@ def dialogue(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _token_edges(df: DataFrame, ident: str, hard: bool) -> DataFrame:
-    words = df.select(F.col(ident).alias("graph_id"), F.filter(F.split(F.lower("text"), "[^a-z]+"), lambda x: F.length(x) > 0).alias("w")).where("size(w) > 1")
+    words = df.select(F.col(ident).alias("graph_id"), F.filter(F.split(F.lower("text"), "[^\\p{L}]+"), lambda x: F.length(x) > 0).alias("w")).where("size(w) > 1")
     pairs = words.select("graph_id", F.explode(F.arrays_zip(F.slice("w", F.lit(1), F.size("w") - 1).alias("x"), F.slice("w", F.lit(2), F.size("w") - 1).alias("y"))).alias("p"))
     e = pairs.select("graph_id", F.least("p.x", "p.y").alias("x"), F.greatest("p.x", "p.y").alias("y")).where("x <> y").distinct()
     label = (lambda c: F.substring(c, 1, 1)) if hard else F.col
@@ -80,8 +80,16 @@ def word(spark: SparkSession, sf_dir: str, table: str = "documents", hard: bool
     return canonicalize(_token_edges(read(spark, sf_dir, table), "doc_id" if table == "documents" else "item_id", hard))
 
 
-def similarity(spark: SparkSession, sf_dir: str, tau: float = 0.3, buckets: int = 16) -> DataFrame:
-    """Vectors in buckets of their identifier; an edge where the cosine is at least ``tau``: the density knob."""
+#: Vectors of a similarity graph on average, once there are more than 16 graphs of them.
+BUCKET_VECTORS = 128
+
+
+def similarity(spark: SparkSession, sf_dir: str, tau: float = 0.3) -> DataFrame:
+    """Vectors in buckets of their identifier; an edge where the cosine is at least ``tau``: the density knob.
+
+    The buckets grow in number with the table, so their size and the work a vector stay as they are.
+    """
+    buckets = max(16, read(spark, sf_dir, "embeddings").count() // BUCKET_VECTORS)
     norm = F.sqrt(F.aggregate("embedding", F.lit(0.0).cast("double"), lambda s, x: s + x.cast("double") * x.cast("double")))
     v = read(spark, sf_dir, "embeddings").select((F.col("vec_id") % buckets).alias("graph_id"), "vec_id", "embedding", F.col("label").cast("string").alias("label"), norm.alias("n"))
     a = v.select("graph_id", F.col("vec_id").alias("src"), F.col("embedding").alias("ea"), F.col("label").alias("src_label"), F.col("n").alias("na"))
@@ -90,10 +98,15 @@ def similarity(spark: SparkSession, sf_dir: str, tau: float = 0.3, buckets: int
     return canonicalize(a.join(b, "graph_id").where("src < dst").where(dot >= F.lit(tau) * F.col("na") * F.col("nb")).drop("ea", "eb", "na", "nb"))
 
 
+def name_key(name: F.Column) -> F.Column:
+    """A number for a name: the first 60 bits of its md5."""
+    return F.conv(F.substring(F.md5(name.cast("binary")), 1, 15), 16, 10).cast("long")
+
+
 def link(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages and the targets of their links; one graph a host."""
     p = read(spark, sf_dir, "pages").select("page_id", F.regexp_extract("url", "^[a-z]+://([^/]+)", 1).alias("host"), F.explode(F.regexp_extract_all("html", F.lit('href="([^"]+)"'), F.lit(1))).alias("target"))
-    e = p.where("host <> ''").select(F.xxhash64("host").alias("graph_id"), F.xxhash64(F.lit("page"), "page_id").alias("src"), F.xxhash64("target").alias("dst"), F.regexp_extract("host", "\\.([a-z]+)$", 1).alias("src_label"), F.concat(F.lit("to-"), F.substring(F.regexp_replace("target", "^[a-z]+://", ""), 1, 1)).alias("dst_label"))
+    e = p.where("host <> ''").select(name_key(F.col("host")).alias("graph_id"), name_key(F.concat(F.lit("page "), F.col("page_id").cast("string"))).alias("src"), name_key(F.col("target")).alias("dst"), F.regexp_extract("host", "\\.([a-z]+)$", 1).alias("src_label"), F.concat(F.lit("to-"), F.substring(F.regexp_replace("target", "^[a-z]+://", ""), 1, 1)).alias("dst_label"))
     return canonicalize(e)
 
 
