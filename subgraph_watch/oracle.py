@@ -76,11 +76,6 @@ def sig(p: str, keys: Sequence[str], lab2: str = "lab2") -> str:
     return f"SELECT {k(keys)}, root, root_label, depth, lab1, {lab2} AS lab2, count(*) AS cnt FROM {p} GROUP BY ALL"
 
 
-def whole(edges: str, least: int, most: int, n: int, seed: int = 1) -> list[Part]:
-    """Parts pk and pe: the patterns that ``workload.whole_graphs`` takes."""
-    return [("pk", f"SELECT graph_id FROM {edges} GROUP BY graph_id HAVING count(*) BETWEEN {least} AND {most} ORDER BY {keyed_sql(seed, 'graph_id')}, graph_id LIMIT {n}"), ("pe", f"SELECT * FROM {edges} SEMI JOIN pk USING (graph_id)")]
-
-
 def extracted(edges: str, a: str, keys: Sequence[str], size: int, n: int, seed: int = 1, levels: int | None = None) -> list[Part]:
     """Parts ending in pe: the patterns that ``workload.extract`` takes. The head of ``size`` edges lies within as many hops of its seed; ``levels``: fewer are enough."""
     ks, levels = k(keys), levels or max(2, size)

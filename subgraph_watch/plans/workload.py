@@ -66,12 +66,6 @@ def extract(edges: DataFrame, size: int, n: int, seed: int = 1, keys: Sequence[s
     return heads.join(numbered.select(*keys, "_p"), list(keys)).select(F.col("_p").alias("graph_id"), *row)
 
 
-def whole_graphs(edges: DataFrame, least: int, most: int, n: int, seed: int = 1, keys: Sequence[str] = KEYS) -> DataFrame:
-    """``n`` whole graphs of ``least`` to ``most`` edges as patterns (graph_id = the graph's own), those of the lowest keys."""
-    size = edges.groupBy(*keys).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n").between(least, most))
-    return edges.join(small(size.orderBy(keyed(seed, *keys), *keys).limit(n).select(*keys)), list(keys), "left_semi")
-
-
 def with_absent_label(patterns: DataFrame) -> DataFrame:
     """Patterns that nothing contains: the lowest vertex of each has a label that no data has."""
     low = patterns.groupBy("graph_id").agg(F.min("src").alias("_v"))
