@@ -163,7 +163,7 @@ def pattern_fragments(patterns: DataFrame, index: DataFrame, pattern_key: str =
     """(pattern key, feature, n): the connected fragments of the patterns, up to the index's largest, that ``index`` has."""
     known = {r["feature"] for r in small(index.select("feature").distinct()).collect()}
 
-    def parts(key, rows: pd.DataFrame) -> pd.DataFrame:
+    def parts(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         edges = [tuple(r) for r in rows[["src", "dst", "src_label", "dst_label"]].itertuples(index=False)]
         found, level, seen = set(), {frozenset([k]) for k in range(len(edges))}, set()
         while level:

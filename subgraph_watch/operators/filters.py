@@ -80,7 +80,7 @@ def subtree(paths: DataFrame, pattern_paths: DataFrame, candidates: DataFrame, k
     trees = {pid: list(grow(list(g["verts"]), list(g["labels"])).values()) for pid, g in pattern_paths.select(F.col(pattern_key).alias("p"), "verts", "labels").toPandas().groupby("p")}
     names = list(keys)
 
-    def check(key, cand: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
+    def check(key: tuple, cand: pd.DataFrame, own: pd.DataFrame) -> pd.DataFrame:
         kept = []
         if len(cand) and len(own):
             have = list(grow([list(v) for v in own["verts"]], list(own["labels"])).values())

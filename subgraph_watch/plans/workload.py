@@ -20,7 +20,7 @@ def _head(size: int, n_keys: int):
     Any head is connected: an edge's nearer end was reached by an edge before it.
     """
 
-    def head(key, g: pd.DataFrame) -> pd.DataFrame:
+    def head(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
         near: dict = {}
         for s, d in zip(g["src"], g["dst"]):
             near.setdefault(s, []).append(d)

@@ -142,7 +142,7 @@ def replay(changes: DataFrame, p: Patterns, depth: int = 3, method: str = "cover
 
     rules = Rules(p)
 
-    def run(key, rows: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         stream, since, out = Stream(rules, depth, method=method), {}, []
         for t, ops in rows.sort_values("t", kind="stable").groupby("t", sort=True):
             stream.apply([(r.op, int(r.u), int(r.v), r.u_label, r.v_label) for r in ops.itertuples(index=False)])

@@ -6,10 +6,11 @@ import pytest
 
 from pyspark.sql import functions as F
 
-from subgraph_watch.operators import baselines, exact, filters, graph, joins, pathtree, signature
+from subgraph_watch.operators import baselines, early, exact, filters, graph, joins, pathtree, signature, stream
 from subgraph_watch.plans import measures, workload
 from subgraph_watch.plans.api import Watch
 from subgraph_watch.plans.planner import GraphFacts, choose, hub_safe_signatures, signatures
+from subgraph_watch.session import settle
 
 from . import graphs as gr
 
@@ -181,7 +182,7 @@ def test_watch_and_sql_front(data):
     met = w.sql(e, "select distinct s.graph_id, p.sig_id from stream_sig s join pattern_sig p on s.root_label = p.root_label where sig_covers(s.sig, p.sig)")
     assert met.count() > 0
     assert choose(GraphFacts(10, 8.0, 9)).join == "cover" and choose(GraphFacts(10, 2.0, 3)).projection == "paths"
-    assert choose(GraphFacts(10**9, 1e6, 10**7)).projection == "walks"
+    assert choose(GraphFacts(10**9, 1e6, 10**7), path_budget=1e12).projection == "walks" and choose(GraphFacts(10**9, 1e6, 10**7)).projection == "last_hop"
 
 
 def test_table_function_and_bitmaps(spark, data):
@@ -201,3 +202,108 @@ def test_table_function_and_bitmaps(spark, data):
     assert sorted(map(tuple, bits.collect())) == sorted(map(tuple, plain.collect()))
     near = measures.approximate_symbols(s, p, ["graph_id"]).first()
     assert near["M"] > 0 and near["L"] > 0
+
+
+# --- engines, mining and small operators -------------------------------------------------------
+
+
+def test_early_stop_equals_waves_and_its_trace_adds_up(data):
+    graphs, patterns, e, q = data
+    s, p = signatures(e), joins.prepare(signatures(q))
+    want = {(g, k) for g, k in gr.candidates(graphs, patterns)}
+    for options in ({}, {"engine": "waves", "waves": 1}, {"peaks": False}, {"gate": False}, {"pick": "first"}):
+        assert {tuple(r) for r in joins.witness(s, p, **options).collect()} == want, options
+    for gate in (True, False):
+        rows = sorted(early.early_stop_trace(joins.fit(s, p), p, ("graph_id",), gate=gate).collect())
+        have = s.select("graph_id").distinct().count()
+        assert rows[0]["alive"] == have * len(patterns) and sum(r["died"] for r in rows) == have * len(patterns) - len(want)
+        assert all(a["alive"] - a["died"] == b["alive"] for a, b in zip(rows, rows[1:]))
+
+
+def test_stretches_are_whole_graphs(data, monkeypatch):
+    graphs, patterns, e, q = data
+    p = joins.prepare(signatures(q))
+    rows = joins.fit(signatures(e), p).select("graph_id", "root", "root_label", "axis_id", "cnt").orderBy("graph_id", "root").toArrow()
+    monkeypatch.setattr(early, "STRETCH", 7)
+    got = list(early._stretches(iter(rows.to_batches(max_chunksize=5)), 1))
+    assert sum(t.num_rows for t, _ in got) == rows.num_rows and len(got) > 3
+    ids = [set(t["graph_id"].to_pylist()) for t, _ in got]
+    assert sum(map(len, ids)) == len(set().union(*ids))
+    assert all(n.max() + 1 == len(i) for (_, n), i in zip(got, ids))
+
+
+def connected_subsets(graph, most):
+    level = {frozenset([k]) for k in range(len(graph))}
+    for _ in range(most):
+        yield from level
+        level = {s | {k} for s in level for k, e in enumerate(graph) if k not in s and {e[0], e[1]} & {v for j in s for v in graph[j][:2]}}
+
+
+def naive_index(graphs, most, least, gamma=None):
+    """Fragment -> graphs, level by level; a fragment counts when a part of one edge less is frequent."""
+    have = {}
+    for gi, g in enumerate(graphs):
+        for s in connected_subsets(g, most):
+            es = [g[k] for k in s]
+            code = baselines.canonical_code([x[:2] for x in es], {v: lab for a, b, la, lb in es for v, lab in ((a, la), (b, lb))})
+            have.setdefault((len(s), code), set()).add(gi)
+    return {code: ids for (size, code), ids in have.items() if len(ids) >= least(size)}
+
+
+def test_mined_index_against_all_fragments(spark):
+    graphs, patterns = gr.cases(seed=4, n=9)
+    e, q = gr.frame(spark, graphs), gr.frame(spark, patterns)
+    least = lambda size: {1: 1, 2: 2, 3: 3, 4: 4}[size]
+    index = settle(baselines.mine_fragments(e, 4, support=least))
+    got = {}
+    for r in index.collect():
+        got.setdefault(r["feature"], set()).add(r["graph_id"])
+    want = naive_index(graphs, 4, least)
+    # Level-wise growth finds a fragment through any frequent part of one edge less; with rising supports all parts of a frequent one are frequent.
+    assert got == want
+    pf = baselines.pattern_fragments(q, index)
+    held = {}
+    for r in pf.collect():
+        held.setdefault(r["graph_id"], set()).add(r["feature"])
+    every = [set(naive_index([p], 4, lambda _: 1)) & set(want) for p in patterns]
+    assert held == {k: v for k, v in enumerate(every) if v}
+    pairs = {(g, k) for g in range(len(graphs)) for k, need in enumerate(every) if all(g in want[f] for f in need)}
+    assert {tuple(r) for r in baselines.fragment_filter(index, pf, q).select("graph_id", "pattern_id").collect()} == pairs
+    fewer = {r["feature"] for r in baselines.mine_fragments(e, 4, support=least, gamma=1.5).collect()}
+    assert fewer < set(want) and {f for f in want if f.count("-") == 1} <= fewer
+
+
+def test_components_of_large_identifiers(spark):
+    big = 10**18
+    rows = [(k // 4, big + 3 * k, big + 3 * k + 1, "A", "B", "-") for k in range(40)] + [(9, -big, big, "A", "B", "-")]
+    got = {(r["graph_id"], r["vid"]): r["component"] for r in graph.components(spark.createDataFrame(rows, gr.EDGE)).collect()}
+    assert all(got[g, b] == got[g, a] == a for g, a, b, *_ in rows)
+
+
+def test_asof_buckets(spark):
+    spans = spark.createDataFrame([(1, 0, 1, "A", "B", "-", 0, 5), (1, 1, 2, "B", "A", "-", 3, 1 << 40), (2, 0, 1, "A", "B", "-", 200, 300)], "stream_id long, src long, dst long, src_label string, dst_label string, elabel string, valid_from long, valid_to long")
+    ticks = spark.createDataFrame([(1, 0), (1, 4), (1, 5), (1, 1000), (2, 199), (2, 299), (3, 1)], "stream_id long, t long")
+    got = {(r["stream_id"], r["t"], r["src"]) for r in stream.asof(spans, ticks, 8).collect()}
+    assert got == {(1, 0, 0), (1, 4, 0), (1, 4, 1), (1, 5, 1), (1, 1000, 1), (2, 299, 0)}
+    assert stream.asof(spans, ticks.where("false")).count() == 0
+
+
+def test_dense_form_and_maximal_branches(spark):
+    g = [(0, 1, "A", "B"), (1, 2, "B", "C")]
+    s = signatures(gr.frame(spark, [g]), 2)
+    ax = signature.axes(s)
+    order = [(r["depth"], r["lab1"], r["lab2"]) for r in ax.orderBy("axis_id").collect()]
+    got = {r["root"]: r["vec"] for r in signature.to_dense(signature.encode(s, ax), ax).collect()}
+    for v in range(3):
+        want = gr.signature(g, v, 2)
+        assert got[v] == [want.get(a, 0) for a in order]
+    b = pathtree.branches(pathtree.expand(graph.adjacency(gr.frame(spark, [g])), 2), maximal=True)
+    assert {(r["root"], r["labels"]) for r in b.collect()} == {(0, "A>B>C"), (1, "B>A"), (1, "B>C"), (2, "C>B>A")}
+
+
+def test_numbers_do_not_depend_on_the_size_limit(spark):
+    from subgraph_watch.session import numbered
+
+    df = spark.createDataFrame([(k * 7919 % 1000,) for k in range(1000)], "x long")
+    for limit in (10, 10_000):
+        assert all(r["n"] == r["x"] + 1 for r in numbered(df, ["x"], "n", limit).collect())
