@@ -7,7 +7,9 @@ import pytest
 
 import __spark_entry__ as entry
 from subgraph_watch import queries
-from subgraph_watch.operators import packed
+from subgraph_watch.operators import exact, filters, graph, joins, packed, pathtree
+from subgraph_watch.plans.planner import signatures
+from subgraph_watch.sources import tables
 
 from . import graphs as gr
 
@@ -50,3 +52,37 @@ def test_basket_edges_are_never_written(spark, monkeypatch, name):
     monkeypatch.setattr(queries, "settle", lambda df: pytest.fail("writes all edges"))
     plan = entry.queries()[name](spark, D)._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("RepartitionByExpression") == 1 and "verts" not in plan
+
+
+@with_tables
+@pytest.mark.parametrize("name", ["exact_verified", "cand_subtree", "depth_sweep", "static_effect"])
+def test_basket_searches_write_no_edges(spark, monkeypatch, name):
+    monkeypatch.setattr(queries, "settle", lambda df: pytest.fail("writes all edges"))
+    assert "verts" not in entry.queries()[name](spark, D)._jdf.queryExecution().optimizedPlan().toString()
+
+
+@pytest.mark.parametrize("check", ["contained", "trees_embed"])
+def test_checks_and_counts_equal_the_spark_forms(spark, check):
+    graphs, patterns = gr.cases(seed=8, n=8)
+    e, q = gr.frame(spark, graphs), gr.frame(spark, patterns)
+    cand = joins.cover(signatures(e), joins.prepare(signatures(q)))
+    want = exact.verify(cand, e, q) if check == "contained" else filters.subtree(pathtree.expand(graph.adjacency(e), 3), pathtree.expand(graph.adjacency(q), 3), cand)
+    assert pairs(packed.search(plain(spark, graphs), q, check=getattr(packed, check)(q))) == pairs(want)
+    if check == "contained":
+        got = packed.tally(plain(spark, graphs), {"signature": packed.Wanted.of(q, False)}, packed.Features(q), "method", "string")
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, queries._effect(e, q, ("graph_id",)).collect()))
+
+
+def test_similar_pairs_keep_the_buckets_of_the_sql(spark, tmp_path, monkeypatch):
+    """2,100 vectors and more used to fall into other buckets than the SQL's 16."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(2400, 8)).astype(np.float32)
+    x[7] = 0
+    spark.createDataFrame([(k, v.tolist(), k % 3) for k, v in enumerate(x)], "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    monkeypatch.setattr(tables, "BLOCK_VECTORS", 40)
+    want = {}
+    for g in range(16):
+        y = x[g::16].astype(float)
+        norm = np.sqrt((y * y).sum(axis=1))
+        want[g] = int(np.triu(y @ y.T >= 0.3 * norm[:, None] * norm[None, :], 1).sum())
+    assert {r["graph_id"]: r["n"] for r in queries.QUERIES["similarity_density"](spark, str(tmp_path)).collect()} == want
