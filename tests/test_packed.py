@@ -51,7 +51,7 @@ def test_basket_edges_are_never_written(spark, monkeypatch, name):
     """The edges of all graphs used to be checkpointed, and paths and signatures shuffled."""
     monkeypatch.setattr(queries, "settle", lambda df: pytest.fail("writes all edges"))
     plan = entry.queries()[name](spark, D)._jdf.queryExecution().optimizedPlan().toString()
-    assert plan.count("RepartitionByExpression") == 1 and "verts" not in plan
+    assert plan.count("RepartitionByExpression") == (name != "axes") and "verts" not in plan
 
 
 @with_tables
