@@ -7,7 +7,8 @@ import pytest
 
 import __spark_entry__ as entry
 from subgraph_watch import queries
-from subgraph_watch.operators import exact, filters, graph, joins, packed, pathtree
+from subgraph_watch.operators import exact, filters, graph, joins, many, packed, pathtree
+from subgraph_watch.plans import workload
 from subgraph_watch.plans.planner import signatures
 from subgraph_watch.sources import tables
 
@@ -86,3 +87,25 @@ def test_similar_pairs_keep_the_buckets_of_the_sql(spark, tmp_path, monkeypatch)
         norm = np.sqrt((y * y).sum(axis=1))
         want[g] = int(np.triu(y @ y.T >= 0.3 * norm[:, None] * norm[None, :], 1).sum())
     assert {r["graph_id"]: r["n"] for r in queries.QUERIES["similarity_density"](spark, str(tmp_path)).collect()} == want
+
+
+def test_very_many_patterns_equal_brute_force(spark, monkeypatch):
+    monkeypatch.setattr(many, "CHUNK", 3)
+    graphs, patterns = gr.cases(seed=6)
+    want = len(gr.candidates(graphs, patterns))
+    twice = [*patterns, *patterns]
+    got = packed.tally(plain(spark, graphs), {1: many.Many.of(gr.frame(spark, patterns).toArrow()), 2: many.Many.of(gr.frame(spark, twice).toArrow())})
+    assert {r["tag"]: r["candidates"] for r in got.collect()} == {1: want, 2: 2 * want}
+
+
+@with_tables
+def test_depth_sweep_takes_a_pattern_from_every_graph_of_its_set(spark, monkeypatch):
+    """It used to stop at 40 patterns."""
+    monkeypatch.setattr(queries, "EVERY", 10)
+    g = tables.basket_packed(spark, D)
+    p = workload.extract_every(g, queries.B_SIZE, 10)
+    sizes = tables.basket(spark, D).where("graph_id % 10 = 0").groupBy("graph_id").count().where("count >= 5")
+    assert sizes.count() > 100 and p.select("graph_id").distinct().count() == sizes.count()
+    want = packed.tally(g, {n: packed.Wanted.of(p, False, n) for n in (1, 2)}, name="depth").collect()
+    got = {r["depth"]: r["candidates"] for r in queries.QUERIES["depth_sweep"](spark, D).collect()}
+    assert {r["depth"]: r["candidates"] for r in want} == {n: got[n] for n in (1, 2)}
