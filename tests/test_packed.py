@@ -7,9 +7,10 @@ import pytest
 
 import __spark_entry__ as entry
 from subgraph_watch import queries
-from subgraph_watch.operators import exact, filters, graph, joins, many, packed, pathtree
+from subgraph_watch.operators import baselines, exact, filters, graph, joins, many, mined, packed, pathtree
 from subgraph_watch.plans import workload
 from subgraph_watch.plans.planner import signatures
+from subgraph_watch.session import settle
 from subgraph_watch.sources import tables
 
 from . import graphs as gr
@@ -109,3 +110,23 @@ def test_depth_sweep_takes_a_pattern_from_every_graph_of_its_set(spark, monkeypa
     want = packed.tally(g, {n: packed.Wanted.of(p, False, n) for n in (1, 2)}, name="depth").collect()
     got = {r["depth"]: r["candidates"] for r in queries.QUERIES["depth_sweep"](spark, D).collect()}
     assert {r["depth"]: r["candidates"] for r in want} == {n: got[n] for n in (1, 2)}
+
+
+@pytest.mark.parametrize("gamma,at_once", [(None, 1_000_000), (1.5, 1_000_000), (None, 3)])
+def test_mined_index_of_given_patterns_equals_that_of_all_fragments(spark, monkeypatch, gamma, at_once):
+    """With few embeddings at once, graphs are parted and searched one by one."""
+    monkeypatch.setattr(mined, "EMBEDDINGS", at_once)
+    graphs, patterns = gr.cases(seed=9, n=10)
+    e, q = gr.frame(spark, graphs), gr.frame(spark, patterns)
+    index = settle(baselines.mine_fragments(e, 5, 0.7, gamma=gamma))
+    want = baselines.fragment_filter(index, baselines.pattern_fragments(q, index), q)
+    found = pairs(mined.search(plain(spark, graphs), q, 5, 0.7, gamma))
+    assert found == pairs(want) and 0 < len(found) < len(graphs) * len(patterns)
+
+
+@with_tables
+@pytest.mark.parametrize("name", ["fragmined_filter", "fragmined_discriminative"])
+def test_mining_writes_no_embeddings(spark, monkeypatch, name):
+    """Every embedding of every fragment used to be checkpointed, level by level."""
+    monkeypatch.setattr(baselines, "settle", lambda df: pytest.fail("writes embeddings"))
+    assert entry.queries()[name](spark, D).count()
