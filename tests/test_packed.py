@@ -3,6 +3,7 @@
 import os
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 import __spark_entry__ as entry
@@ -130,3 +131,49 @@ def test_mining_writes_no_embeddings(spark, monkeypatch, name):
     """Every embedding of every fragment used to be checkpointed, level by level."""
     monkeypatch.setattr(baselines, "settle", lambda df: pytest.fail("writes embeddings"))
     assert entry.queries()[name](spark, D).count()
+
+
+@with_tables
+@pytest.mark.parametrize("name", ["cand_cover_dense", "stream_effect"])
+def test_contact_searches_write_no_edges(spark, monkeypatch, name):
+    """Edges and signatures of all ticks used to be checkpointed, and the dense grid shuffled."""
+    monkeypatch.setattr(queries, "settle", lambda df: pytest.fail("writes all edges"))
+    assert "verts" not in entry.queries()[name](spark, D)._jdf.queryExecution().optimizedPlan().toString()
+
+
+@with_tables
+def test_packed_contacts_are_the_edges(spark):
+    g = tables.proximity_packed(spark, D)
+
+    def emit(t, first, own):
+        rows = [(t.column(0)[first[k]].as_py(), t.column(1)[first[k]].as_py(), *e) for k in range(own.graphs) for e in own.edges_of(np.array([k]))[k]]
+        yield pa.record_batch([pa.array([r[c] for r in rows], pa.int64()) for c in range(4)], names=["stream_id", "t", "src", "dst"])
+
+    got = packed.over(g, emit, "stream_id long, t long, src long, dst long").collect()
+    want = tables.proximity(spark, D).select("stream_id", "t", "src", "dst").collect()
+    assert sorted(map(tuple, got)) == sorted(map(tuple, want)) and want
+
+
+def test_paths_by_ranges_of_roots(spark, monkeypatch):
+    """Paths of a whole stretch used to be held at once."""
+    graphs, patterns = gr.cases(seed=7)
+    want = sorted(gr.candidates(graphs, patterns))
+    monkeypatch.setattr(packed, "PATHS", 50.0)
+    q = gr.frame(spark, patterns)
+    w = packed.Wanted.of(q, False)
+    rows = gr.rows(graphs)
+    names = sorted({x for r in rows for x in r[3:5]})
+    g = packed.Graphs(packed.Edges(*[np.array([r[c] for r in rows]) for c in range(3)], *[np.array([names.index(r[c]) for r in rows]) for c in (3, 4)], names), len(graphs), w.known)
+    assert len(g.roots(3)) > 10
+    for join in (packed.by_cover, packed.by_dense_cover, packed.by_pairs):
+        assert sorted((int(x), p) for at, p in join(g, packed.whole(g, w), w) for x in at) == want
+    f = packed.Features(q)
+    few = f.answers(g.use(f.known))
+    g.use(w.known)
+    listed = [sorted(zip(*(x.tolist() for x in packed.whole(g, w)))) for _ in (monkeypatch.setattr(packed, "WALKS", 0), monkeypatch.setattr(packed, "WALKS", 1 << 60))]
+    monkeypatch.setattr(packed, "PATHS", 1e9)
+    monkeypatch.setattr(packed, "WALKS", 0)
+    assert len(g._dense(3)) > 3 and sorted(zip(*(x.tolist() for x in packed.whole(g, w)))) == listed[0] == listed[1]
+    g.use(f.known)
+    monkeypatch.setattr(packed, "PATHS", 1e9)
+    assert few == f.answers(g)
