@@ -177,3 +177,24 @@ def test_paths_by_ranges_of_roots(spark, monkeypatch):
     g.use(f.known)
     monkeypatch.setattr(packed, "PATHS", 1e9)
     assert few == f.answers(g)
+
+
+@with_tables
+def test_density_cross_is_the_joins_work_and_writes_nothing(spark, monkeypatch):
+    """Edges and signatures of each limit used to be checkpointed, and every path of dense buckets followed."""
+    e = settle(tables.similarity(spark, D, 0.1))
+    p = joins.prepare(signatures(workload.extract(e, 4, 10)))
+    s = settle(signatures(e))
+    gate = joins.gate_passed(joins.axis_stats(joins.fit(s, p)), p)
+    want = (0.1, e.count(), joins.cover(s, p).count(), workload.work(s, p, ("graph_id",)).agg({"encounters": "sum"}).first()[0], gate.count())
+    monkeypatch.setattr(queries, "settle", lambda df: pytest.fail("writes all edges"))
+    assert want in [tuple(r) for r in queries.QUERIES["density_cross"](spark, D).collect()]
+
+
+def test_similar_edges_at_the_limit():
+    rng = np.random.default_rng(4)
+    x = rng.integers(-1, 2, size=(40, 6)).astype(np.float32)  # many products are exactly 0
+    t = pa.table({"graph_id": pa.array([k // 20 for k in range(40)]), "vec_id": pa.array(range(40)), "embedding": pa.array(x.tolist(), pa.list_(pa.float32())), "label": pa.array(["1"] * 39 + [None])})
+    e = tables._similar_edges(t, np.arange(40) // 20, 0.0)
+    want = {(i, j) for i in range(40) for j in range(i + 1, 40) if i // 20 == j // 20 and float(x[i] @ x[j]) >= 0}
+    assert set(zip(e.src.tolist(), e.dst.tolist())) == want and len(e.src) == len(want) and set(e.dst_label[e.dst == 39]) == {-1}
