@@ -57,6 +57,34 @@ def test_basket_edges_are_never_written(spark, monkeypatch, name):
     assert plan.count("RepartitionByExpression") == (name != "axes") and "verts" not in plan
 
 
+@with_tables
+def test_the_exchange_writes_bundles_not_rows(spark, monkeypatch):
+    """A row an order and a line used to be written, and spilled again where partitions are few: 2.4 GB for half a GB of tables."""
+    plan = entry.queries()["basket_cover_peaks_gate"](spark, D)._jdf.queryExecution().optimizedPlan().toString()
+    exchange = next(x for x in plan.split("\n") if "RepartitionByExpression" in x)
+    assert "[bucket#" in exchange and plan.count("MapInArrow") == 2
+    rows = tables.basket_packed(spark, D).rows.toArrow()
+    monkeypatch.setattr(packed, "BUCKETS", 16)  # of a few hundred rows each
+    assert sum(len(x.as_py()) for b in packed._bundles(iter(rows.to_batches()), 1) for x in b.column(2)) < rows.nbytes / 2
+
+
+@pytest.mark.parametrize("bucket_bytes,least", [(1 << 40, 1), (1 << 40, 1 << 40), (3_000, 1), (3_000, 50)])
+def test_bundles_keep_every_row_of_whole_graphs(monkeypatch, bucket_bytes, least):
+    """With few bytes at a time, buckets go in parts; keys may be null, negative and of any size."""
+    monkeypatch.setattr(packed, "BUCKETS", 3)
+    monkeypatch.setattr(packed, "BUCKET_BYTES", bucket_bytes)
+    rng = np.random.default_rng(5)
+    keys = [None, 0, 1, -1, 7, (1 << 62) + 1, -(1 << 62)]
+    own = [(keys[a], keys[b], int(x), None if x % 5 == 0 else f"L{x % 3}", [0.5] * int(x % 4)) for a, b, x in rng.integers(0, [7, 7, 1000], (3000, 3))]
+    t = pa.table({"a": pa.array([r[0] for r in own], pa.int64()), "b": pa.array([r[1] for r in own], pa.int64()), "x": pa.array([r[2] for r in own], pa.int64()), "l": pa.array([r[3] for r in own], pa.string()), "v": pa.array([r[4] for r in own], pa.list_(pa.float32()))})
+    made = pa.Table.from_batches(packed._bundles(iter(t.to_batches(max_chunksize=40)), 2)).sort_by("bucket")
+    out = pa.Table.from_batches(packed._unbundled(iter(made.to_batches(max_chunksize=4)), t.schema, 2, least))
+    got = [(r["a"], r["b"], r["x"], r["l"], r["v"]) for r in out.to_pylist()]
+    assert sorted(map(repr, got)) == sorted(map(repr, own))
+    at = [r[:2] for r in got]
+    assert sum(x != y for x, y in zip(at, at[1:])) + 1 == len(set(at)) == 49  # a graph's rows stand together
+
+
 @with_tables
 @pytest.mark.parametrize("name", ["exact_verified", "cand_subtree", "depth_sweep", "static_effect"])
 def test_basket_searches_write_no_edges(spark, monkeypatch, name):
