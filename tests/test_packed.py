@@ -7,7 +7,7 @@ import pyarrow as pa
 import pytest
 
 import __spark_entry__ as entry
-from subgraph_watch import queries
+from subgraph_watch import queries, session
 from subgraph_watch.operators import baselines, exact, filters, graph, joins, many, mined, packed, pathtree
 from subgraph_watch.plans import workload
 from subgraph_watch.plans.planner import signatures
@@ -85,6 +85,22 @@ def test_bundles_keep_every_row_of_whole_graphs(monkeypatch, bucket_bytes, least
     assert sum(x != y for x, y in zip(at, at[1:])) + 1 == len(set(at)) == 49  # a graph's rows stand together
 
 
+@with_tables
+def test_lines_are_not_shuffled_for_their_parts(spark, monkeypatch):
+    """Lines used to be shuffled by part, and orders by customer, before they met by order."""
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        rows = tables.basket_packed(spark, D).rows
+        plan = rows._jdf.queryExecution().executedPlan().toString()
+        assert "hashpartitioning" not in plan and "SortMergeJoin" not in plan
+        monkeypatch.setattr(tables, "narrow", lambda df: session.narrow(df, 10))  # too many for a broadcast
+        other = tables.basket_packed(spark, D).rows
+        assert "hashpartitioning" in other._jdf.queryExecution().executedPlan().toString()
+        assert sorted(map(repr, rows.collect())) == sorted(map(repr, other.collect()))
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
 @with_tables
 @pytest.mark.parametrize("name", ["exact_verified", "cand_subtree", "depth_sweep", "static_effect"])
 def test_basket_searches_write_no_edges(spark, monkeypatch, name):
