@@ -8,7 +8,7 @@ import pytest
 
 import __spark_entry__ as entry
 from subgraph_watch import queries, session
-from subgraph_watch.operators import baselines, exact, filters, graph, joins, many, mined, packed, pathtree
+from subgraph_watch.operators import baselines, early, exact, filters, graph, joins, many, mined, packed, pathtree
 from subgraph_watch.plans import workload
 from subgraph_watch.plans.planner import signatures
 from subgraph_watch.session import settle
@@ -101,6 +101,16 @@ def test_lines_are_not_shuffled_for_their_parts(spark, monkeypatch):
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
 
 
+def test_vectors_share_the_answers_of_an_axis():
+    """Each vector used to gather the maxima of all its axes anew in every graph."""
+    counts = np.random.default_rng(2).integers(-1, 4, (6, 50))
+    known: dict = {}
+    for axes, least in ([1, 4], [2, 1]), ([4, 5], [1, 0]), ([], []):
+        a, c = np.array(axes, np.int64), np.array(least, np.int64)
+        assert (early.reaching(counts, a, c, known) == (counts[a] >= c[:, None]).all(axis=0)).all()
+    assert set(known) == {(1, 2), (4, 1), (5, 0)}
+
+
 @with_tables
 @pytest.mark.parametrize("name", ["exact_verified", "cand_subtree", "depth_sweep", "static_effect"])
 def test_basket_searches_write_no_edges(spark, monkeypatch, name):
