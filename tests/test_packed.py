@@ -2,6 +2,7 @@
 
 import os
 
+import duckdb
 import numpy as np
 import pyarrow as pa
 import pytest
@@ -145,6 +146,20 @@ def test_similar_pairs_keep_the_buckets_of_the_sql(spark, tmp_path, monkeypatch)
     assert {r["graph_id"]: r["n"] for r in queries.QUERIES["similarity_density"](spark, str(tmp_path)).collect()} == want
 
 
+@pytest.mark.parametrize("block", [1024, 7, 2])
+def test_similar_pairs_of_any_vectors_are_the_same_in_any_blocks(spark, tmp_path, monkeypatch, block):
+    """The number of blocks follows the table's size; vectors of unlike lengths, or with nulls, used to break off or to be counted by the block that they fell into."""
+    rng = np.random.default_rng(4)
+    rows = [(int(k) - 100, [None if x > 1.2 else 0.0 if x < -1.2 else float(x) for x in rng.normal(size=int(rng.integers(0, 6)))]) for k in range(400)]
+    rows += [(500, None), (516, [None]), (532, [0.0, None]), (548, [None, 0.0]), (564, [0.0]), (580, [float("nan")]), (596, [float("inf"), 1.0]), (612, [1.0]), (612, [2.0])]
+    spark.createDataFrame([(k, v, 1) for k, v in rows], "vec_id long, embedding array<float>, label int").coalesce(1).write.parquet(f"{tmp_path}/embeddings.parquet")
+    monkeypatch.setattr(tables, "BLOCK_VECTORS", block)
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW embeddings AS SELECT * FROM '{tmp_path}/embeddings.parquet/*.parquet'")
+    want = {int(r[0]): int(r[1]) for r in con.execute(queries.ORACLES["similarity_density"]).fetchall()}
+    assert {r["graph_id"]: r["n"] for r in queries.QUERIES["similarity_density"](spark, str(tmp_path)).collect()} == want and len(want) > 16
+
+
 def test_very_many_patterns_equal_brute_force(spark, monkeypatch):
     monkeypatch.setattr(many, "CHUNK", 3)
     graphs, patterns = gr.cases(seed=6)
