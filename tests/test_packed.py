@@ -202,6 +202,21 @@ def test_mining_writes_no_embeddings(spark, monkeypatch, name):
     assert entry.queries()[name](spark, D).count()
 
 
+@with_tables
+def test_discriminative_fragments_of_baskets_equal_mining_everything(spark):
+    """On real orders; both passes over them used to write a row an order and a line."""
+    g = tables.basket_packed(spark, D)
+    some = settle(g.ids.orderBy("graph_id").limit(60))
+    e = settle(tables.basket(spark, D, some))
+    q = settle(workload.extract(e, 4, 6))
+    index = settle(baselines.mine_fragments(e, 3, 0.2, gamma=2.0))
+    want = baselines.fragment_filter(index, baselines.pattern_fragments(q, index), q)
+    few = packed.Packed(g.rows.join(some, "graph_id", "left_semi"), g.keys, g.edges, g.only, some)
+    found = mined.search(few, q, 3, 0.2, 2.0)
+    assert pairs(found) == pairs(want) and pairs(want)
+    assert "RepartitionByExpression [bucket#" in found._jdf.queryExecution().optimizedPlan().toString()
+
+
 @with_tables
 @pytest.mark.parametrize("name", ["cand_cover_dense", "stream_effect"])
 def test_contact_searches_write_no_edges(spark, monkeypatch, name):
