@@ -217,6 +217,28 @@ def test_discriminative_fragments_of_baskets_equal_mining_everything(spark):
     assert "RepartitionByExpression [bucket#" in found._jdf.queryExecution().optimizedPlan().toString()
 
 
+@pytest.mark.parametrize("gamma", [None, 1.5])
+def test_mined_index_goes_through_the_graphs_once(spark, monkeypatch, gamma):
+    """The answer used to go through all graphs again after the counting. An edge that no graph has is not in the index, so no graph needs it."""
+    calls = []
+    monkeypatch.setattr(mined, "over", lambda *a, **k: calls.append(1) or packed.over(*a, **k))
+    monkeypatch.setattr(mined, "PAIRS", 5, raising=False)
+    monkeypatch.setattr(mined, "LOOKUP", 0, raising=False)
+    graphs, patterns = gr.cases(seed=9, n=10)
+    a, _, la, _ = graphs[0][0]
+    graphs[0].append((a, 99, la, "C"))  # the only one
+    patterns += [[(0, 1, la, "C")], [*patterns[0], (patterns[0][0][0], 99, patterns[0][0][2], "D")]]
+    e, q = gr.frame(spark, graphs), gr.frame(spark, patterns)
+    index = settle(baselines.mine_fragments(e, 5, 0.7, gamma=gamma))
+    want = pairs(baselines.fragment_filter(index, baselines.pattern_fragments(q, index), q))
+    assert (0, 9) in want and (1, 9) not in want
+    none = len(patterns)
+    found = mined.search(plain(spark, graphs), gr.frame(spark, [*patterns, [(0, 1, la, "D")]]), 5, 0.7, gamma)
+    assert pairs(found) == sorted([*want, *((g, none) for g in range(len(graphs)))]) and len(calls) == 1
+    found.collect()
+    assert "ReusedExchange" in found._jdf.queryExecution().executedPlan().toString()
+
+
 @with_tables
 @pytest.mark.parametrize("name", ["cand_cover_dense", "stream_effect"])
 def test_contact_searches_write_no_edges(spark, monkeypatch, name):
